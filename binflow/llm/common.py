@@ -74,6 +74,14 @@ def ragged_index(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     return np.repeat(starts - (ends - lengths), lengths) + np.arange(total)
 
 
+def hash_sample(df: DataFrame, rows: int, id_col: str) -> DataFrame:
+    """About ``rows`` rows (all, if there are fewer), chosen by the hash of the id alone: one count, then a filter."""
+    n = df.count()
+    if n <= rows:
+        return df
+    return df.where(F.pmod(F.xxhash64(id_col), F.lit(1 << 31)) < int((1 << 31) * rows / n))
+
+
 def tokenizer_path(name: str) -> str:
     """Default place of a public vocabulary file; every operator takes the path as a parameter."""
     from binflow import _tokenizer_assets
@@ -81,4 +89,4 @@ def tokenizer_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-__all__ = ["F", "cut", "ragged_index", "row_blocks", "shared_dir", "table", "tokenizer_path", "utf8_view"]
+__all__ = ["F", "cut", "hash_sample", "ragged_index", "row_blocks", "shared_dir", "table", "tokenizer_path", "utf8_view"]

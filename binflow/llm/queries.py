@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from . import packing, tokens
+from pyspark.sql import functions as F
+
+from . import language_id, packing, pii, secret_scan, tokens
 from .common import table, tokenizer_path
 
 
@@ -10,13 +12,29 @@ def op1_min_slack_packing(spark, sf_dir):
     return packing.pack(table(spark, sf_dir, "documents", "doc_id", "text"), tokenizer_path("byte_bpe_50k.json"))
 
 
+def op4_secret_scan(spark, sf_dir):
+    return secret_scan.scan(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op5_byte_bpe_roundtrip(spark, sf_dir):
     return tokens.encode_digests(table(spark, sf_dir, "documents", "doc_id", "text"), tokenizer_path("byte_bpe_50k.tiktoken"))
 
 
+def op6_language_id(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents", "doc_id", "text", "lang")
+    model = language_id.train(docs.where(~language_id.held_out()))
+    return language_id.identify(docs, model).withColumn("held_out", language_id.held_out()).select("doc_id", "held_out", "lang_pred", "score")
+
+
+def op9_pii_tagger(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    return pii.tag(docs, pii.train(docs))
+
+
 def op10_token_counts(spark, sf_dir):
     return tokens.count_tokens(table(spark, sf_dir, "documents", "doc_id", "text"), tokenizer_path("byte_bpe_50k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op1_min_slack_packing, op5_byte_bpe_roundtrip, op10_token_counts)}
+QUERIES = {f.__name__: f for f in (op1_min_slack_packing, op4_secret_scan, op5_byte_bpe_roundtrip, op6_language_id, op9_pii_tagger, op10_token_counts)}
 ORACLES: dict[str, str] = {}
+__all__ = ["F", "ORACLES", "QUERIES"]
