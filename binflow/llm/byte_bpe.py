@@ -197,7 +197,14 @@ class Vocabulary:
         self.keys = keys[order]
         self.priority = np.array([p for p, _ in pairs.values()], np.int64)[order]
         self.merged = np.array([m for _, m in pairs.values()], np.int32)[order]
-        self.pairs = pairs
+        self._pairs: dict[tuple[int, int], tuple[int, int]] | None = None
+
+    @property
+    def pairs(self) -> dict[tuple[int, int], tuple[int, int]]:
+        """The pairs as a dictionary; only long words need it, so it is built when the first one comes."""
+        if self._pairs is None:
+            self._pairs = {(k >> 20, k & 0xFFFFF): pm for k, pm in zip(self.keys.tolist(), zip(self.priority.tolist(), self.merged.tolist()))}
+        return self._pairs
 
     @staticmethod
     @lru_cache(maxsize=4)
@@ -327,7 +334,7 @@ NEVER = np.int64(1) << 30
 class Encoder:
     """A vocabulary with its cache of merged pieces. One lives in each Python worker."""
 
-    def __init__(self, vocabulary: Vocabulary, cache_size: int = 300_000):
+    def __init__(self, vocabulary: Vocabulary, cache_size: int = 150_000):
         self.v, self.limit = vocabulary, cache_size
         self._clear()
 

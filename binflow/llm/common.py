@@ -55,7 +55,7 @@ def utf8_view(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
-def row_blocks(offsets: np.ndarray, limit: int = 4 << 20):
+def row_blocks(offsets: np.ndarray, limit: int = 1 << 20):
     """Runs (first, last) of rows with at most ``limit`` bytes each; a longer row stands alone."""
     i, n = 0, len(offsets) - 1
     while i < n:

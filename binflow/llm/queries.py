@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import language_id, packing, pii, secret_scan, tokens
+from . import jaccard_join, language_id, packing, pii, secret_scan, tokens
 from .common import table, tokenizer_path
 
 
@@ -12,6 +12,10 @@ def op1_min_slack_packing(spark, sf_dir):
     return packing.pack(table(spark, sf_dir, "documents", "doc_id", "text"), tokenizer_path("byte_bpe_50k.json"))
 
 
+def op2_ngram_jaccard_join(spark, sf_dir):
+    return jaccard_join.join(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op4_secret_scan(spark, sf_dir):
     return secret_scan.scan(table(spark, sf_dir, "documents", "doc_id", "text"))
 
@@ -35,6 +39,6 @@ def op10_token_counts(spark, sf_dir):
     return tokens.count_tokens(table(spark, sf_dir, "documents", "doc_id", "text"), tokenizer_path("byte_bpe_50k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op1_min_slack_packing, op4_secret_scan, op5_byte_bpe_roundtrip, op6_language_id, op9_pii_tagger, op10_token_counts)}
+QUERIES = {f.__name__: f for f in (op1_min_slack_packing, op2_ngram_jaccard_join, op4_secret_scan, op5_byte_bpe_roundtrip, op6_language_id, op9_pii_tagger, op10_token_counts)}
 ORACLES: dict[str, str] = {}
 __all__ = ["F", "ORACLES", "QUERIES"]
