@@ -36,7 +36,7 @@ LOWER[65:91] += 32
 _rng = np.random.default_rng(20)
 BYTE_KEY = _rng.integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 STEP, JOIN = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
-COARSE = 16
+COARSE = 128
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -101,7 +101,7 @@ def count_vector(s: np.ndarray, groups: int) -> np.ndarray:
 def fine_groups(n: int) -> int:
     """Groups of the finer counts: about half the set's size, an eighth for large sets."""
     want = n // 2 if n <= 1024 else max(512, n // 8)
-    return max(COARSE, 1 << max(0, want - 1).bit_length())
+    return max(16, 1 << max(0, want - 1).bit_length())
 
 
 def reaches(overlap, total):
@@ -203,8 +203,8 @@ def sets_table(docs: DataFrame, wanted, bits: int, words: int) -> DataFrame:
                             pa.array([signature(s) for s in kept], pa.int64()),
                             pa.array([len(s) for s in kept], pa.int32()),
                             pa.array([s.tobytes() for s in kept], pa.binary()),
-                            pa.array([fine_bytes(s) for s in kept], pa.binary()),
-                            pa.array([count_vector(s, COARSE).astype(np.uint32).tobytes() for s in kept], pa.binary()),
+                            pa.array([narrow(count_vector(s, fine_groups(len(s)))) for s in kept], pa.binary()),
+                            pa.array([narrow(count_vector(s, COARSE)) for s in kept], pa.binary()),
                         ],
                         names=["doc_id", "sig", "n", "elements", "fine", "coarse"],
                     )
@@ -212,8 +212,8 @@ def sets_table(docs: DataFrame, wanted, bits: int, words: int) -> DataFrame:
     return docs.mapInArrow(run, "doc_id long, sig long, n int, elements binary, fine binary, coarse binary")
 
 
-def fine_bytes(s: np.ndarray) -> bytes:
-    v = count_vector(s, fine_groups(len(s)))
+def narrow(v: np.ndarray) -> bytes:
+    """Counts as bytes, one each where that is enough."""
     return v.astype(np.uint8).tobytes() if v.max() < 256 else b"\0" + v.astype(np.uint32).tobytes()  # odd length: wide counts
 
 
@@ -288,11 +288,14 @@ def overlap(a: np.ndarray, b: np.ndarray) -> int:
     return int((b[at] == a).sum())
 
 
-def local_links(sig: np.ndarray, n: np.ndarray, sets: list[np.ndarray], fine: list[np.ndarray]) -> list[tuple[int, int]]:
-    """Links that join up a group: pairs in the order of their bound, exact on the sets, those already connected skipped."""
+def local_links(sig: np.ndarray, n: np.ndarray, comp: np.ndarray, sets: list[np.ndarray], fine: list[np.ndarray]) -> list[tuple[int, int]]:
+    """Links that join up a group: pairs in the order of their bound, exact on the sets, those already connected
+    (``comp`` says how the group stands so far) skipped."""
     m = len(sig)
     order = np.argsort(n, kind="stable")
     forest, out = Forest(m), []
+    for i, j in enumerate(np.unique(comp, return_index=True)[1][np.unique(comp, return_inverse=True)[1]].tolist()):
+        forest.join(i, j)
     by_groups: dict[int, np.ndarray] = {}
 
     def folded(groups: int) -> np.ndarray:
@@ -331,8 +334,8 @@ def rtree_pairs(points: np.ndarray, n: np.ndarray, leaf: int = 16):
     for depth in range(len(levels) - 1, -1, -1):
         top, lo, hi = levels[depth]
         keep_a, keep_b = [], []
-        for s in range(0, len(a), 1 << 16):
-            x, y = a[s : s + (1 << 16)], b[s : s + (1 << 16)]
+        for s in range(0, len(a), 1 << 15):
+            x, y = a[s : s + (1 << 15)], b[s : s + (1 << 15)]
             ok = (DEN * hi[y] >= NUM * lo[x]) & (DEN * hi[x] >= NUM * lo[y])
             x, y = x[ok], y[ok]
             ok = reaches(np.minimum(top[x], top[y]).sum(1), lo[x] + lo[y])
@@ -364,7 +367,7 @@ def block_pairs(batches):
         if len(sig) < 2 or (comp == comp[0]).all():
             return None
         coarse = t.column(5).combine_chunks()
-        points = np.stack([np.frombuffer(coarse[int(i)].as_py(), np.uint32) for i in at]).astype(np.int64)
+        points = np.stack([fine_vector(coarse[int(i)].as_py()) for i in at]).astype(np.int32)
         a, b = rtree_pairs(points, n)
         ok = (comp[a] != comp[b]) & ((side[a] != side[b]) | (side[a] == 0))
         return np.minimum(sig[a[ok]], sig[b[ok]]), np.maximum(sig[a[ok]], sig[b[ok]])
@@ -431,27 +434,44 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
     sets = sets_table(docs, wanted, filter_bits, words)
     sets = cut(sets.join(best.select("sig", F.col("first_id").alias("doc_id")), ["sig", "doc_id"]).dropDuplicates(["sig"]).drop("doc_id"))
 
-    part = F.pmod(F.xxhash64("sig"), F.ceil(F.col("df") / group)).cast("long")
-    local = best.select("sig", "token", part.alias("part")).join(sets.select("sig", "n", "elements", "fine"), "sig").select("token", "part", "sig", "n", "elements", "fine")
-    local = local.repartition("token", "part").sortWithinPartitions("token", "part", "sig")
-
     def link(batches):
         for tables in grouped(batches, 2):
             if sum(t.num_rows for t in tables) < 2:
                 continue
             t = pa.Table.from_batches(tables)
-            sig, n = t.column(2).to_numpy(), t.column(3).to_numpy().astype(np.int64)
-            found = local_links(sig, n, [np.frombuffer(x, np.uint64) for x in t.column(4).to_pylist()], [fine_vector(x) for x in t.column(5).to_pylist()])
+            sig, comp, n = t.column(2).to_numpy(), t.column(3).to_numpy(), t.column(4).to_numpy().astype(np.int64)
+            if (comp == comp[0]).all():
+                continue
+            found = local_links(sig, n, comp, [np.frombuffer(x, np.uint64) for x in t.column(5).to_pylist()], [fine_vector(x) for x in t.column(6).to_pylist()])
             if found:
                 a, b = zip(*found)
                 yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
-    first = cut(local.mapInArrow(link, "a long, b long"))
+    def linked_locally(rows: DataFrame, deal: int) -> DataFrame:
+        """Links within groups of (token, part); another ``deal`` parts the texts of a token in another way."""
+        part = F.pmod(F.xxhash64("sig", F.lit(deal)), F.ceil(F.col("df") / group)).cast("long")
+        rows = rows.withColumn("part", part).join(sets.select("sig", "n", "elements", "fine"), "sig")
+        rows = rows.select("token", "part", "sig", "component", "n", "elements", "fine").repartition("token", "part").sortWithinPartitions("token", "part", "sig")
+        return rows.mapInArrow(link, "a long, b long")
+
+    def mixed_blocks(comp: DataFrame) -> DataFrame:
+        """(token, sig, df, component) of the blocks in which different components meet."""
+        every = shared.select("token", "sig", "df").join(comp.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
+        meet = every.groupBy("token").agg(F.min("component").alias("_lo"), F.max("component").alias("_hi")).where("_lo < _hi").select("token")
+        return every.join(meet, "token")
+
+    first = cut(linked_locally(best.select("sig", "token", "df", F.col("sig").alias("component")), 0))
     comp = cut(components(first))
+    for deal in (1, 2):  # every text once more, in another of its blocks where components meet, and dealt anew
+        rows = mixed_blocks(comp).where(F.col("df") > 8)
+        best = rows.groupBy("sig").agg(F.max(F.struct(F.floor(F.log2("df")).alias("size"), F.xxhash64("token", F.lit(deal)).alias("h"), "token", "df", "component")).alias("b"))
+        more = cut(linked_locally(best.select("sig", "b.token", "b.df", "b.component"), deal))
+        if more.isEmpty():
+            break
+        first = first.union(more)
+        comp = cut(components(first))
 
-    blocks = shared.select("token", "sig", "df").join(comp.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-    mixed_tokens = blocks.groupBy("token").agg(F.min("component").alias("_lo"), F.max("component").alias("_hi")).where("_lo < _hi").select("token")
-    blocks = blocks.join(mixed_tokens, "token").join(sets.select("sig", "n", "coarse"), "sig")
+    blocks = mixed_blocks(comp).join(sets.select("sig", "n", "coarse"), "sig")
     parts = F.ceil(F.col("df") / (split // 2)).cast("long")
     own = F.pmod(F.xxhash64("sig"), parts)
     blocks = blocks.withColumn("_parts", parts).withColumn("_own", own).withColumn("_other", F.explode(F.when(F.col("df") > split, F.sequence(F.lit(0), F.col("_parts") - 1)).otherwise(F.array(F.lit(0).cast("long")))))
