@@ -1,8 +1,9 @@
 """Exact Jaccard join on word shingles with count-vector R-trees.
 
 A text's set holds the hashes of its distinct shingles. Two sets can only reach the threshold if they share an
-element among the first n - ceil(t n) + 1 in a common total order; the order here puts frequent shingles last (found over the
-whole table; the order decides the cost, never the result). Texts that share such an element meet in blocks:
+element among the first n - ceil(t n) + 1 in a common total order. The order here is by hash, but shingles seen to repeat come last: those
+that occur again within a stretch of the table, and those that a first round by hash alone finds in two texts. They
+are held in a bit table of fixed size; as that is a function of the shingle, the order stays a common one, and decides the cost only. Texts that share such an element meet in blocks:
 
 1. every text takes part once, in the block of its most frequent shared element, where exact links are found locally
    and joined up at once (pairs already connected need no look);
@@ -124,8 +125,8 @@ def _sets_of(batches, words):
             yield batch.column(0).slice(i, j - i), shingle_sets(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], words)
 
 
-def profile(docs: DataFrame, words: int, batch_size: int = 1 << 21) -> DataFrame:
-    """Rows of two kinds: (doc_id, n, sig) of each text, and (token, n) of shingles frequent within a stretch."""
+def profile(docs: DataFrame, words: int, batch_size: int = 1 << 22) -> DataFrame:
+    """Rows of two kinds: (doc_id, n, sig) of each text, and (token, n) of shingles that occur again within a stretch."""
 
     def run(batches):
         held, size = [], 0
@@ -134,7 +135,7 @@ def profile(docs: DataFrame, words: int, batch_size: int = 1 << 21) -> DataFrame
             every = np.sort(np.concatenate(held))
             at = np.flatnonzero(np.r_[True, every[1:] != every[:-1]])
             n = np.diff(np.r_[at, len(every)])
-            keep = n >= max(4, len(held) // 500)
+            keep = n >= 2
             k = int(keep.sum())
             return pa.record_batch([pa.nulls(k, pa.int64()), pa.array(n[keep]), pa.nulls(k, pa.int64()), pa.array(every[at[keep]].view(np.int64))], names=["doc_id", "n", "sig", "token"])
 
@@ -153,38 +154,37 @@ def profile(docs: DataFrame, words: int, batch_size: int = 1 << 21) -> DataFrame
     return docs.mapInArrow(run, "doc_id long, n long, sig long, token long")
 
 
-def tokens_of(docs: DataFrame, hot, words: int) -> DataFrame:
-    """(token, sig, n): the first elements of every distinct set. Copies within a task give their rows once."""
+def tokens_of(docs: DataFrame, repeated, words: int) -> DataFrame:
+    """(token, sig): the first elements of every distinct set, in the order of (repeated, hash); ``repeated`` is a bit table
+    or None. Copies within a task give their rows once."""
 
     def run(batches):
-        rare_last, seen = hot.value, set()
+        last, seen = repeated.value if repeated else None, set()
         for _, sets in _sets_of(batches, words):
-            tokens, sigs, sizes = [], [], []
+            tokens, sigs = [], []
             for s in sets:
                 if not len(s) or (sig := signature(s)) in seen:
                     continue
                 if len(seen) < 200_000:  # only saves rows: repeated ones are dropped later
                     seen.add(sig)
                 p = prefix_length(len(s))
-                if len(rare_last):
-                    at = np.minimum(np.searchsorted(rare_last, s), len(rare_last) - 1)
-                    is_hot = rare_last[at] == s
-                    cold = s[~is_hot]
-                    t = cold[:p] if len(cold) >= p else np.r_[cold, s[is_hot][: p - len(cold)]]
+                if last is not None:
+                    late = in_table(last, s)
+                    cold = s[~late]
+                    t = cold[:p] if len(cold) >= p else np.r_[cold, s[late][: p - len(cold)]]
                 else:
                     t = s[:p]
                 tokens.append(t)
                 sigs.append(sig)
-                sizes.append(len(s))
             if tokens:
                 k = [len(t) for t in tokens]
-                yield pa.record_batch([pa.array(np.concatenate(tokens).view(np.int64)), pa.array(np.repeat(np.array(sigs, np.int64), k)), pa.array(np.repeat(np.array(sizes, np.int32), k))], names=["token", "sig", "n"])
+                yield pa.record_batch([pa.array(np.concatenate(tokens).view(np.int64)), pa.array(np.repeat(np.array(sigs, np.int64), k))], names=["token", "sig"])
 
-    return docs.mapInArrow(run, "token long, sig long, n int")
+    return docs.mapInArrow(run, "token long, sig long")
 
 
 def sets_table(docs: DataFrame, wanted, bits: int, words: int) -> DataFrame:
-    """(doc_id, sig, n, elements, fine, coarse) of the texts whose id passes the filter ``wanted``."""
+    """(sig, n, elements, fine, coarse) of the texts whose id passes the filter ``wanted``."""
 
     def run(batches):
         words_of_filter = wanted.value
@@ -193,23 +193,22 @@ def sets_table(docs: DataFrame, wanted, bits: int, words: int) -> DataFrame:
             keys = filter_slots(ids.fill_null(0).to_numpy(zero_copy_only=False), bits)
             hit = (words_of_filter[keys >> 6] >> (keys & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
             part = batch.filter(pa.array(hit))
-            for some, sets in _sets_of([part], words):
+            for _, sets in _sets_of([part], words):
                 keep = [i for i, s in enumerate(sets) if len(s)]
                 kept = [sets[i] for i in keep]
                 if keep:
                     yield pa.record_batch(
                         [
-                            some.take(pa.array(keep)),
                             pa.array([signature(s) for s in kept], pa.int64()),
                             pa.array([len(s) for s in kept], pa.int32()),
                             pa.array([s.tobytes() for s in kept], pa.binary()),
                             pa.array([narrow(count_vector(s, fine_groups(len(s)))) for s in kept], pa.binary()),
                             pa.array([narrow(count_vector(s, COARSE)) for s in kept], pa.binary()),
                         ],
-                        names=["doc_id", "sig", "n", "elements", "fine", "coarse"],
+                        names=["sig", "n", "elements", "fine", "coarse"],
                     )
 
-    return docs.mapInArrow(run, "doc_id long, sig long, n int, elements binary, fine binary, coarse binary")
+    return docs.mapInArrow(run, "sig long, n int, elements binary, fine binary, coarse binary")
 
 
 def narrow(v: np.ndarray) -> bytes:
@@ -234,12 +233,26 @@ def id_filter(ids: DataFrame, column: str, bits: int) -> np.ndarray:
             bit = (np.uint64(1) << (slot & 63).astype(np.uint64)).view(np.int64)
             yield pa.record_batch([pa.array(slot >> 6), pa.array(bit)], names=["word", "bit"])
 
-    got = ids.select(F.col(column).cast("long").alias("id")).mapInArrow(run, "word long, bit long").groupBy("word").agg(F.bit_or("bit").alias("bit")).toPandas()
+    return bit_table(ids.select(F.col(column).cast("long").alias("id")).mapInArrow(run, "word long, bit long"), bits)
+
+
+def bit_table(rows: DataFrame, bits: int) -> np.ndarray:
+    """2 ** bits bits from rows (word, bit); at most 2 ** (bits - 6) aggregated words reach the driver."""
+    got = rows.groupBy("word").agg(F.bit_or("bit").alias("bit")).toArrow()
     out = np.zeros(1 << (bits - 6), np.uint64)
-    out[got["word"].to_numpy()] = got["bit"].to_numpy().astype(np.int64).view(np.uint64)
+    out[got.column("word").to_numpy()] = got.column("bit").to_numpy().view(np.uint64)
     return out
 
 
+def token_table(tokens: DataFrame, bits: int) -> np.ndarray:
+    return bit_table(tokens.selectExpr(f"shiftrightunsigned(token & {(1 << bits) - 1}L, 6) AS word", "shiftleft(1L, cast(token & 63 AS int)) AS bit"), bits)
+
+
+def in_table(table: np.ndarray, tokens: np.ndarray) -> np.ndarray:
+    slot = tokens & np.uint64(64 * len(table) - 1)
+    return (table[(slot >> np.uint64(6)).astype(np.int64)] >> (slot & np.uint64(63)) & np.uint64(1)).astype(bool)
+
+
 def grouped(batches, keys: int):
     """Tables of rows with equal first ``keys`` columns, from batches in which equal keys stand together."""
     held: list[pa.RecordBatch] = []
@@ -263,6 +276,13 @@ def grouped(batches, keys: int):
         yield held
 
 
+def first_rows(t: pa.Table, key: int) -> pa.Table:
+    """One row for each value of column ``key``."""
+    values = t.column(key).to_numpy()
+    at = np.unique(values, return_index=True)[1]
+    return t if len(at) == len(values) else t.take(pa.array(np.sort(at)))
+
+
 class Forest:
     """Union-find over a small group."""
 
@@ -409,36 +429,38 @@ def _with(pairs: DataFrame, table: DataFrame, value: str) -> DataFrame:
     return pairs.join(x, "a").join(y, "b").select("a", "b", "na", "va", "nb", "vb")
 
 
-def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, group: int = 512, split: int = 4096, hot_limit: int = 500_000, filter_bits: int = 25) -> DataFrame:
+def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, group: int = 512, split: int = 4096, table_bits: int = 27, filter_bits: int = 25) -> DataFrame:
     """doc_id, n_shingles, component_id of every row.
 
     ``group``: texts per local group; ``split``: rows of a block beyond which it is dealt out in pairs of parts;
-    ``hot_limit``: most shingles put last in the order (8 bytes each are broadcast); ``filter_bits``: size of the id filter.
+    ``table_bits`` and ``filter_bits``: sizes of the bit tables of repeated shingles and of ids that are broadcast (a fuller
+    table costs work, not links).
     """
     spark = df.sparkSession
     sc = spark.sparkContext
     docs = df.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"cast(`{text_col}` as string) as text")
     seen = cut(profile(docs, words))
     texts = seen.where("token is null").select("doc_id", "n", "sig")
-    frequent = seen.where("token is not null").groupBy("token").agg(F.sum("n").alias("n")).where("n >= 64").orderBy(F.desc("n"), "token").limit(hot_limit).select("token").toPandas()
-    hot = sc.broadcast(np.sort(frequent["token"].to_numpy().astype(np.int64).view(np.uint64)))
+    again = seen.where("token is not null").select("token")
+    once = tokens_of(docs, None, words).selectExpr("token", "cast(sig & 2147483647 AS int) AS mark")
+    once = once.groupBy("token").agg(F.min("mark").alias("_lo"), F.max("mark").alias("_hi")).where("_lo < _hi").select("token")
+    repeated = sc.broadcast(token_table(again.union(once), table_bits))
 
     per_token = Window.partitionBy("token")
-    shared = tokens_of(docs, hot, words).withColumn("_lo", F.min("sig").over(per_token)).withColumn("_hi", F.max("sig").over(per_token)).withColumn("df", F.count("*").over(per_token))
-    shared = cut(shared.where("_lo < _hi").select("token", "sig", "n", "df").distinct())
+    shared = tokens_of(docs, repeated, words).withColumn("_lo", F.min("sig").over(per_token)).withColumn("_hi", F.max("sig").over(per_token)).withColumn("df", F.count("*").over(per_token))
+    shared = cut(shared.where("_lo < _hi").select("token", "sig", "df").distinct())
 
     members = texts.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("first_id"))
     best = shared.groupBy("sig").agg(F.max(F.struct("df", "token")).alias("_b")).select("sig", F.col("_b.token").alias("token"), F.col("_b.df").alias("df"))
     best = cut(best.join(members, "sig"))
     wanted = sc.broadcast(id_filter(best, "first_id", filter_bits))
-    sets = sets_table(docs, wanted, filter_bits, words)
-    sets = cut(sets.join(best.select("sig", F.col("first_id").alias("doc_id")), ["sig", "doc_id"]).dropDuplicates(["sig"]).drop("doc_id"))
+    sets = cut(sets_table(docs, wanted, filter_bits, words))  # what the filter lets through besides finds no partner in the joins below
 
     def link(batches):
         for tables in grouped(batches, 2):
             if sum(t.num_rows for t in tables) < 2:
                 continue
-            t = pa.Table.from_batches(tables)
+            t = first_rows(pa.Table.from_batches(tables), 2)
             sig, comp, n = t.column(2).to_numpy(), t.column(3).to_numpy(), t.column(4).to_numpy().astype(np.int64)
             if (comp == comp[0]).all():
                 continue
@@ -484,7 +506,7 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
         F.when(whole | (F.col("_own") == F.col("_other")), 0).when(F.col("_own") < F.col("_other"), 1).otherwise(2).alias("side"),
     )
     pairs = cut(blocks.repartition("token", "part").sortWithinPartitions("token", "part", "sig").mapInArrow(block_pairs, "a long, b long").distinct())
-    near = cut(_with(pairs, sets, "fine").mapInArrow(_check, "a long, b long"))
+    near = cut(_with(pairs, sets, "fine").mapInArrow(_check, "a long, b long").distinct())
     second = _with(near, sets, "elements").mapInArrow(_verify, "a long, b long")
     links = cut(first.union(second))
     comp = components(links)
