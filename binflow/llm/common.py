@@ -74,6 +74,15 @@ def ragged_index(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     return np.repeat(starts - (ends - lengths), lengths) + np.arange(total)
 
 
+def carried(df: DataFrame, keep: list[str]):
+    """(aliased columns to select, their schema, how to select them back): columns that ride along through an Arrow step
+    under names of their own, so that they clash with nothing."""
+    kinds = {f.name: f.dataType.simpleString() for f in df.schema.fields}
+    names = [f"_carried{i}" for i in range(len(keep))]
+    columns = [F.col(f"`{c}`").alias(n) for c, n in zip(keep, names)]
+    return columns, "".join(f", {n} {kinds[c]}" for c, n in zip(keep, names)), [F.col(n).alias(c) for c, n in zip(keep, names)]
+
+
 def hash_sample(df: DataFrame, rows: int, id_col: str) -> DataFrame:
     """About ``rows`` rows (all, if there are fewer), chosen by the hash of the id alone: one count, then a filter."""
     n = df.count()
@@ -89,4 +98,4 @@ def tokenizer_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-__all__ = ["F", "cut", "hash_sample", "ragged_index", "row_blocks", "shared_dir", "table", "tokenizer_path", "utf8_view"]
+__all__ = ["F", "carried", "cut", "hash_sample", "ragged_index", "row_blocks", "shared_dir", "table", "tokenizer_path", "utf8_view"]

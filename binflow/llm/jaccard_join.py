@@ -516,3 +516,26 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
     of_sig = cut(roots.join(smallest, "component").select("sig", "component_id"))
     linked = texts.where("sig is not null").join(of_sig, "sig").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return linked.unionByName(texts.where("sig is null").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
+
+
+def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", filter_bits: int = 25, **options) -> DataFrame:
+    """The rows of ``df`` without near duplicates: of each component the row of the smallest id stays.
+
+    The ids to go are held in a bit table. Rows it doesn't name stay where they are; only those it names are joined with the
+    ids to go, which lets the few it names wrongly stay too. So texts that stay are not shuffled.
+    """
+    gone = cut(join(df, id_col, text_col, **options).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct())
+    named = df.sparkSession.sparkContext.broadcast(id_filter(gone, "_gone", filter_bits))
+
+    def split(batches):
+        table = named.value
+        for batch in batches:
+            ids = batch.column(batch.schema.get_field_index(id_col))
+            slot = filter_slots(ids.fill_null(0).to_numpy(zero_copy_only=False), filter_bits)
+            hit = (table[slot >> 6] >> (slot & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
+            yield pa.record_batch([*batch.columns, pa.array(hit)], names=[*batch.schema.names, "_named"])
+
+    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)
+    marked = cut(df.mapInArrow(split, fields + ", _named boolean"))
+    stay = marked.where("not _named").select(*df.columns)
+    return stay.unionByName(marked.where("_named").join(gone, F.col(id_col) == F.col("_gone"), "left_anti").select(*df.columns))

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .byte_bpe import CONT, LETTER, classes
-from .common import hash_sample, ragged_index, row_blocks, utf8_view
+from .common import carried, hash_sample, ragged_index, row_blocks, utf8_view
 
 BUCKETS = 1 << 15
 # First codepoint of consecutive script ranges, by name.
@@ -183,9 +183,11 @@ def train(df: DataFrame, sample: int = 3000, id_col: str = "doc_id", text_col: s
     return Model(languages, table[:, :BUCKETS], table[:, BUCKETS:], **options)
 
 
-def identify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", spans: bool = False, block: int = 16 << 20) -> DataFrame:
-    """doc_id, lang_pred, score; with ``spans`` also runs of one language as (start byte of the first word, language)."""
-    schema = "doc_id long, lang_pred string, score double" + ", spans array<struct<start:long,lang:string>>" * spans
+def identify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", spans: bool = False, keep: list[str] | None = None, block: int = 16 << 20) -> DataFrame:
+    """doc_id, lang_pred, score; with ``spans`` also runs of one language as (start byte of the first word, language).
+    Columns named in ``keep`` ride along."""
+    ride, ride_schema, back = carried(df, keep or [])
+    schema = "doc_id long, lang_pred string, score double" + ", spans array<struct<start:long,lang:string>>" * spans + ride_schema
     shared = df.sparkSession.sparkContext.broadcast(model)  # languages x buckets: of fixed size
 
     def run(batches):
@@ -204,9 +206,11 @@ def identify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
                         new = a + np.flatnonzero(np.r_[True, labels[a + 1 : b] != labels[a : b - 1]]) if b > a else []
                         found.append([{"start": int(starts[x] - base[k]), "lang": m.languages[labels[x]]} for x in new] if m.languages else [])
                     cols.append(pa.array(found, pa.list_(pa.struct([("start", pa.int64()), ("lang", pa.string())]))))
-                yield pa.record_batch(cols, names=["doc_id", "lang_pred", "score"] + ["spans"] * spans)
+                cols += [batch.column(k).slice(i, j - i) for k in range(2, batch.num_columns)]
+                yield pa.record_batch(cols, names=["doc_id", "lang_pred", "score"] + ["spans"] * spans + batch.schema.names[2:])
 
-    return df.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"cast(`{text_col}` as string) as text").mapInArrow(run, schema)
+    out = df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *ride).mapInArrow(run, schema)
+    return out.select(*["doc_id", "lang_pred", "score"] + ["spans"] * spans, *back) if keep else out
 
 
 def held_out(id_col: str = "doc_id", folds: int = 3, fold: int = 1):

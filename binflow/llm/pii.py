@@ -21,7 +21,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import hash_sample
+from .common import carried, hash_sample
 
 KINDS = ("email", "ip", "card", "phone")
 # The contract's base patterns (the address is read outwards from its at sign).
@@ -358,9 +358,12 @@ def added_spans(texts: list[str], bases: list[list[tuple[int, int, int]]], tagge
     return out
 
 
-def tag(df: DataFrame, tagger: Tagger, id_col: str = "doc_id", text_col: str = "text", redact: bool = False) -> DataFrame:
-    """doc_id, counts of base spans by kind, base_sha256, spans; with ``redact`` also the text with spans replaced."""
-    schema = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string" + ", redacted string" * redact
+def tag(df: DataFrame, tagger: Tagger, id_col: str = "doc_id", text_col: str = "text", redact: bool = False, keep: list[str] | None = None) -> DataFrame:
+    """doc_id, counts of base spans by kind, base_sha256, spans; with ``redact`` also the text with spans replaced. Columns
+    named in ``keep`` ride along."""
+    ride, ride_schema, back = carried(df, keep or [])
+    schema = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string" + ", redacted string" * redact + ride_schema
+    names = ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans"] + ["redacted"] * redact
     nothing, params, hidden = hashlib.sha256(b"").hexdigest(), tagger.p, tagger.h
 
     def run(batches):
@@ -395,6 +398,7 @@ def tag(df: DataFrame, tagger: Tagger, id_col: str = "doc_id", text_col: str = "
                     mask[list(changed)] = True
                     column = pc.replace_with_mask(column.cast(pa.string()), pa.array(mask), pa.array([changed[i] for i in sorted(changed)], pa.string()))
                 cols.append(pc.if_else(pc.is_valid(batch.column(1)), column.cast(pa.string()), pa.scalar(None, pa.string())))
-            yield pa.record_batch(cols, names=[x.split()[0] for x in schema.split(", ")])
+            yield pa.record_batch([*cols, *batch.columns[2:]], names=names + batch.schema.names[2:])
 
-    return df.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"cast(`{text_col}` as string) as text").mapInArrow(run, schema)
+    out = df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *ride).mapInArrow(run, schema)
+    return out.select(*names, *back) if keep else out
