@@ -450,11 +450,14 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
     shared = tokens_of(docs, repeated, words).withColumn("_lo", F.min("sig").over(per_token)).withColumn("_hi", F.max("sig").over(per_token)).withColumn("df", F.count("*").over(per_token))
     shared = cut(shared.where("_lo < _hi").select("token", "sig", "df").distinct())
 
+    repeated.destroy()  # what was made with it is written
+
     members = texts.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("first_id"))
     best = shared.groupBy("sig").agg(F.max(F.struct("df", "token")).alias("_b")).select("sig", F.col("_b.token").alias("token"), F.col("_b.df").alias("df"))
     best = cut(best.join(members, "sig"))
     wanted = sc.broadcast(id_filter(best, "first_id", filter_bits))
     sets = cut(sets_table(docs, wanted, filter_bits, words))  # what the filter lets through besides finds no partner in the joins below
+    wanted.destroy()
 
     def link(batches):
         for tables in grouped(batches, 2):
@@ -476,16 +479,17 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
         rows = rows.select("token", "part", "sig", "component", "n", "elements", "fine").repartition("token", "part").sortWithinPartitions("token", "part", "sig")
         return rows.mapInArrow(link, "a long, b long")
 
-    def mixed_blocks(comp: DataFrame) -> DataFrame:
-        """(token, sig, df, component) of the blocks in which different components meet."""
-        every = shared.select("token", "sig", "df").join(comp.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
+    def mixed_blocks(comp: DataFrame, alone: bool = True) -> DataFrame:
+        """(token, sig, df, component) of the blocks in which different components meet; without ``alone`` only texts that have
+        a link take part."""
+        every = shared.select("token", "sig", "df").join(comp.withColumnRenamed("node", "sig"), "sig", "left" if alone else "inner").withColumn("component", F.coalesce("component", "sig"))
         meet = every.groupBy("token").agg(F.min("component").alias("_lo"), F.max("component").alias("_hi")).where("_lo < _hi").select("token")
         return every.join(meet, "token")
 
     first = cut(linked_locally(best.select("sig", "token", "df", F.col("sig").alias("component")), 0))
     comp = cut(components(first))
-    for deal in (1, 2):  # every text once more, in another of its blocks where components meet, and dealt anew
-        rows = mixed_blocks(comp).where(F.col("df") > 8)
+    for deal in (1, 2):  # linked texts once more, in another of their blocks where components meet, and dealt anew
+        rows = mixed_blocks(comp, alone=False)
         best = rows.groupBy("sig").agg(F.max(F.struct(F.floor(F.log2("df")).alias("size"), F.xxhash64("token", F.lit(deal)).alias("h"), "token", "df", "component")).alias("b"))
         more = cut(linked_locally(best.select("sig", "b.token", "b.df", "b.component"), deal))
         if more.isEmpty():
