@@ -334,7 +334,7 @@ NEVER = np.int64(1) << 30
 class Encoder:
     """A vocabulary with its cache of merged pieces. One lives in each Python worker."""
 
-    def __init__(self, vocabulary: Vocabulary, cache_size: int = 150_000):
+    def __init__(self, vocabulary: Vocabulary, cache_size: int = 100_000):
         self.v, self.limit = vocabulary, cache_size
         self._clear()
 

@@ -55,6 +55,14 @@ def utf8_view(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
+def tidy(batches):
+    """The same batches; memory that Arrow keeps for later is given back after each."""
+    for batch in batches:
+        yield batch
+        del batch
+        pa.default_memory_pool().release_unused()
+
+
 def row_blocks(offsets: np.ndarray, limit: int = 1 << 20):
     """Runs (first, last) of rows with at most ``limit`` bytes each; a longer row stands alone."""
     i, n = 0, len(offsets) - 1
@@ -98,4 +106,4 @@ def tokenizer_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-__all__ = ["F", "carried", "cut", "hash_sample", "ragged_index", "row_blocks", "shared_dir", "table", "tokenizer_path", "utf8_view"]
+__all__ = ["F", "carried", "cut", "hash_sample", "ragged_index", "row_blocks", "shared_dir", "table", "tidy", "tokenizer_path", "utf8_view"]

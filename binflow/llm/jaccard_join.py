@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut, ragged_index, row_blocks, utf8_view
+from .common import cut, ragged_index, row_blocks, tidy, utf8_view
 from .components import components
 
 NUM, DEN = 4, 5  # threshold 0.8
@@ -119,13 +119,13 @@ def fine_overlap(a: np.ndarray, b: np.ndarray) -> int:
 
 def _sets_of(batches, words):
     """(ids, set of each text) of Arrow batches (id, text)."""
-    for batch in batches:
+    for batch in tidy(batches):
         data, offsets = utf8_view(batch.column(1))
         for i, j in row_blocks(offsets):
             yield batch.column(0).slice(i, j - i), shingle_sets(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], words)
 
 
-def profile(docs: DataFrame, words: int, batch_size: int = 1 << 22) -> DataFrame:
+def profile(docs: DataFrame, words: int, batch_size: int = 1 << 21) -> DataFrame:
     """Rows of two kinds: (doc_id, n, sig) of each text, and (token, n) of shingles that occur again within a stretch."""
 
     def run(batches):
@@ -188,7 +188,7 @@ def sets_table(docs: DataFrame, wanted, bits: int, words: int) -> DataFrame:
 
     def run(batches):
         words_of_filter = wanted.value
-        for batch in batches:
+        for batch in tidy(batches):
             ids = batch.column(0)
             keys = filter_slots(ids.fill_null(0).to_numpy(zero_copy_only=False), bits)
             hit = (words_of_filter[keys >> 6] >> (keys & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
@@ -533,7 +533,7 @@ def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", filt
 
     def split(batches):
         table = named.value
-        for batch in batches:
+        for batch in tidy(batches):
             ids = batch.column(batch.schema.get_field_index(id_col))
             slot = filter_slots(ids.fill_null(0).to_numpy(zero_copy_only=False), filter_bits)
             hit = (table[slot >> 6] >> (slot & 63).astype(np.uint64) & np.uint64(1)).astype(bool)

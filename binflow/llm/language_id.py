@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .byte_bpe import CONT, LETTER, classes
-from .common import carried, hash_sample, ragged_index, row_blocks, utf8_view
+from .common import carried, hash_sample, ragged_index, row_blocks, tidy, utf8_view
 
 BUCKETS = 1 << 15
 # First codepoint of consecutive script ranges, by name.
@@ -183,7 +183,7 @@ def train(df: DataFrame, sample: int = 3000, id_col: str = "doc_id", text_col: s
     return Model(languages, table[:, :BUCKETS], table[:, BUCKETS:], **options)
 
 
-def identify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", spans: bool = False, keep: list[str] | None = None, block: int = 16 << 20) -> DataFrame:
+def identify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", spans: bool = False, keep: list[str] | None = None, block: int = 4 << 20) -> DataFrame:
     """doc_id, lang_pred, score; with ``spans`` also runs of one language as (start byte of the first word, language).
     Columns named in ``keep`` ride along."""
     ride, ride_schema, back = carried(df, keep or [])
@@ -192,7 +192,7 @@ def identify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str
 
     def run(batches):
         m = shared.value
-        for batch in batches:
+        for batch in tidy(batches):
             _, offsets = utf8_view(batch.column(1))
             for i, j in row_blocks(offsets, block):
                 column = batch.column(1).slice(i, j - i)

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .byte_bpe import encoder
-from .common import cut, row_blocks, utf8_view
+from .common import cut, row_blocks, tidy, utf8_view
 
 SALTS = 256
 
@@ -87,7 +87,7 @@ def cut_pieces(df: DataFrame, path: str, capacity: int = 2048, eos: int = 1, kee
 
     def run(batches):
         e = encoder(path)
-        for batch in batches:
+        for batch in tidy(batches):
             data, offsets = utf8_view(batch.column(1))
             keys = batch.column(0)
             for i, j in row_blocks(offsets):

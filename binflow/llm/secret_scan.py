@@ -24,6 +24,8 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
+from .common import tidy
+
 KINDS = ("assign", "access", "hex")
 # The contract's base patterns.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
@@ -163,7 +165,7 @@ def scan(df: DataFrame, max_layer: int = 8 << 20, id_col: str = "doc_id", text_c
     nothing = hashlib.sha256(b"").hexdigest()
 
     def run(batches):
-        for batch in batches:
+        for batch in tidy(batches):
             n, text = batch.num_rows, pc.fill_null(batch.column(1), "")
             gates = {k: np.asarray(pc.match_substring_regex(text, p)) for k, p in GATES.items()}
             counts, digest, spans = np.zeros((3, n), np.int64), [nothing] * n, [""] * n

@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .byte_bpe import encoder, whole_tokens
-from .common import row_blocks, utf8_view
+from .common import row_blocks, tidy, utf8_view
 
 
 def _two(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -26,7 +26,7 @@ def encode_documents(df: DataFrame, path: str, id_col: str = "doc_id", text_col:
 
     def run(batches):
         e = encoder(path)
-        for batch in batches:
+        for batch in tidy(batches):
             data, offsets = utf8_view(batch.column(1))
             for i, j in row_blocks(offsets):
                 ids, at = e.encode(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
@@ -48,7 +48,7 @@ def encode_digests(df: DataFrame, path: str, id_col: str = "doc_id", text_col: s
 
     def run(batches):
         e = encoder(path)
-        for batch in batches:
+        for batch in tidy(batches):
             data, offsets = utf8_view(batch.column(1))
             for i, j in row_blocks(offsets):
                 ids, at = e.encode(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
@@ -72,7 +72,7 @@ def count_tokens(df: DataFrame, path: str, limit: int = 512, id_col: str = "doc_
 
     def run(batches):
         e, whole = encoder(path), whole_tokens(path)
-        for batch in batches:
+        for batch in tidy(batches):
             data, offsets = utf8_view(batch.column(1))
             for i, j in row_blocks(offsets):
                 n = e.counts(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], whole)
