@@ -4,9 +4,10 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 import zipfile
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _shipped: set[str] = set()
 
@@ -37,3 +38,22 @@ def ship(spark: SparkSession) -> SparkSession:
                         z.write(full, os.path.relpath(full, os.path.dirname(here)))
         sc.addPyFile(path)
     return spark
+
+
+def shared_dir(spark: SparkSession) -> str:
+    """The folder all executors share (``spark.checkpoint.dir``); a folder of our own only where that is unset."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
+    return (root or f"file://{tempfile.gettempdir()}/binflow-shared").rstrip("/")
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """Materialises ``df`` reliably (Parquet in the shared folder) and forgets its lineage."""
+    path = f"{shared_dir(df.sparkSession)}/cut-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
+    """One of the given tables, pruned to ``columns``."""
+    df = ship(spark).read.parquet(f"{sf_dir}/{name}.parquet")
+    return df.select(*columns) if columns else df
