@@ -1,6 +1,6 @@
 """Registered queries of the ranking engine."""
 
-from . import ranking  # noqa: F401
+from . import ranking, relational, traffic  # noqa: F401
 from .registry import ORACLES, QUERIES
 
 __all__ = ["ORACLES", "QUERIES"]

@@ -208,7 +208,7 @@ def _(spark, d):
     from ..sources.files import write_blocks
 
     path = write_blocks(G.order_part(spark, d), WIDTH)
-    return spark.read.parquet(path).where("block_id = 2").groupBy("block_id").agg(F.count("*").alias("m"))
+    return spark.read.parquet(path).where("block_id = 2").groupBy(F.col("block_id").cast("long").alias("block_id")).agg(F.count("*").alias("m"))
 
 
 # --- direction of delivery
@@ -247,7 +247,7 @@ def _(spark, d):
     g, out = G.order_part(spark, d), None
     for p in (1, 10, 100):
         m = g.edges.join(g.vertices().where(f"vid % 100 < {p}").withColumnRenamed("vid", "src"), "src", "left_semi").agg(F.count("*").alias("pb_messages"))
-        row = m.select(F.lit(p).alias("percent"), "pb_messages", F.lit(g.edges.count()).alias("cb_edges"))
+        row = m.select(F.lit(p).alias("percent"), "pb_messages", F.lit(g.edges.count()).cast("long").alias("cb_edges"))
         out = row if out is None else out.unionByName(row)
     return out
 
