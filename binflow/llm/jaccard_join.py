@@ -5,8 +5,8 @@ element among the first n - ceil(t n) + 1 in a common total order. The order her
 that occur again within a stretch of the table, and those that a first round by hash alone finds in two texts. They
 are held in a bit table of fixed size; as that is a function of the shingle, the order stays a common one, and decides the cost only. Texts that share such an element meet in blocks:
 
-1. every text takes part once, in the block of its most frequent shared element, where exact links are found locally
-   and joined up at once (pairs already connected need no look);
+1. every text that meets another takes part once, at the home named by its first repeated shingle, where exact links are
+   found locally and joined up at once (pairs already connected need no look);
 2. in all blocks, pairs from different components are searched by an R-tree over count vectors: shingles are hashed into
    groups, the counts per group are a point, and the sum of the smaller coordinates bounds the overlap, for two
    tree nodes by their maxima, for two points by themselves; survivors are verified on finer counts, then on the sets.
@@ -183,11 +183,11 @@ def tokens_of(docs: DataFrame, repeated, words: int) -> DataFrame:
     return docs.mapInArrow(run, "token long, sig long")
 
 
-def sets_table(docs: DataFrame, wanted, bits: int, words: int) -> DataFrame:
-    """(sig, n, elements, fine, coarse) of the texts whose id passes the filter ``wanted``."""
+def sets_table(docs: DataFrame, wanted, repeated, bits: int, words: int) -> DataFrame:
+    """(sig, n, home, elements, fine, coarse) of the texts whose id passes the filter ``wanted``."""
 
     def run(batches):
-        words_of_filter = wanted.value
+        words_of_filter, table = wanted.value, repeated.value
         for batch in tidy(batches):
             ids = batch.column(0)
             keys = filter_slots(ids.fill_null(0).to_numpy(zero_copy_only=False), bits)
@@ -201,14 +201,15 @@ def sets_table(docs: DataFrame, wanted, bits: int, words: int) -> DataFrame:
                         [
                             pa.array([signature(s) for s in kept], pa.int64()),
                             pa.array([len(s) for s in kept], pa.int32()),
+                            pa.array(np.array([home_of(table, s) for s in kept], np.uint64).view(np.int64)),
                             pa.array([s.tobytes() for s in kept], pa.binary()),
                             pa.array([narrow(count_vector(s, fine_groups(len(s)))) for s in kept], pa.binary()),
                             pa.array([narrow(count_vector(s, COARSE)) for s in kept], pa.binary()),
                         ],
-                        names=["sig", "n", "elements", "fine", "coarse"],
+                        names=["sig", "n", "home", "elements", "fine", "coarse"],
                     )
 
-    return docs.mapInArrow(run, "sig long, n int, elements binary, fine binary, coarse binary")
+    return docs.mapInArrow(run, "sig long, n int, home long, elements binary, fine binary, coarse binary")
 
 
 def narrow(v: np.ndarray) -> bytes:
@@ -253,6 +254,12 @@ def in_table(table: np.ndarray, tokens: np.ndarray) -> np.ndarray:
     return (table[(slot >> np.uint64(6)).astype(np.int64)] >> (slot & np.uint64(63)) & np.uint64(1)).astype(bool)
 
 
+def home_of(table: np.ndarray, s: np.ndarray) -> np.uint64:
+    """The first repeated element of a set (else its first): near-equal sets mostly have the same one."""
+    late = in_table(table, s)
+    return s[late.argmax()]
+
+
 def grouped(batches, keys: int):
     """Tables of rows with equal first ``keys`` columns, from batches in which equal keys stand together."""
     held: list[pa.RecordBatch] = []
@@ -308,10 +315,10 @@ def overlap(a: np.ndarray, b: np.ndarray) -> int:
     return int((b[at] == a).sum())
 
 
-def local_links(sig: np.ndarray, n: np.ndarray, comp: np.ndarray, sets: list[np.ndarray], fine: list[np.ndarray]) -> list[tuple[int, int]]:
+def local_links(n: np.ndarray, comp: np.ndarray, sets: list[np.ndarray], fine: list[np.ndarray]) -> list[tuple[int, int]]:
     """Links that join up a group: pairs in the order of their bound, exact on the sets, those already connected
     (``comp`` says how the group stands so far) skipped."""
-    m = len(sig)
+    m = len(n)
     order = np.argsort(n, kind="stable")
     forest, out = Forest(m), []
     for i, j in enumerate(np.unique(comp, return_index=True)[1][np.unique(comp, return_inverse=True)[1]].tolist()):
@@ -337,7 +344,7 @@ def local_links(sig: np.ndarray, n: np.ndarray, comp: np.ndarray, sets: list[np.
         for j in others[good][np.argsort(-bound[good], kind="stable")].tolist():
             if forest.root(i) != forest.root(j) and reaches(overlap(sets[i], sets[j]), int(n[i] + n[j])):
                 forest.join(i, j)
-                out.append((int(sig[i]), int(sig[j])))
+                out.append((int(i), int(j)))
     return out
 
 
@@ -436,30 +443,36 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
     ``table_bits`` and ``filter_bits``: sizes of the bit tables of repeated shingles and of ids that are broadcast (a fuller
     table costs work, not links).
     """
-    spark = df.sparkSession
-    sc = spark.sparkContext
+    sc = df.sparkSession.sparkContext
     docs = df.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"cast(`{text_col}` as string) as text")
     seen = cut(profile(docs, words))
     texts = seen.where("token is null").select("doc_id", "n", "sig")
+    members = texts.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("first_id"))
+
+    # shingles that repeat, and the texts that meet under the order that puts them last
     again = seen.where("token is not null").select("token")
-    once = tokens_of(docs, None, words).selectExpr("token", "cast(sig & 2147483647 AS int) AS mark")
-    once = once.groupBy("token").agg(F.min("mark").alias("_lo"), F.max("mark").alias("_hi")).where("_lo < _hi").select("token")
+    once = tokens_of(docs, None, words).select("token").groupBy("token").agg(F.count("*").alias("_n")).where("_n > 1").select("token")
     repeated = sc.broadcast(token_table(again.union(once), table_bits))
-
     per_token = Window.partitionBy("token")
     shared = tokens_of(docs, repeated, words).withColumn("_lo", F.min("sig").over(per_token)).withColumn("_hi", F.max("sig").over(per_token)).withColumn("df", F.count("*").over(per_token))
     shared = cut(shared.where("_lo < _hi").select("token", "sig", "df").distinct())
+    wanted = sc.broadcast(id_filter(shared.select("sig").distinct().join(members, "sig"), "first_id", filter_bits))
+    sets = cut(sets_table(docs, wanted, repeated, filter_bits, words))  # what the filter lets through besides finds no partner below
+    repeated.destroy()  # what was made with them is written
+    wanted.destroy()
 
-    repeated.destroy()  # what was made with it is written
+    # 1. local links: each set once, at its home
+    crowded = sets.groupBy("home").agg(F.count("*").alias("_n")).where(F.col("_n") > group)
+    homes = cut(crowded)
+    n_homes = homes.count()
+    homes = F.broadcast(homes) if n_homes <= 100_000 else homes
 
-    members = texts.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("first_id"))
-    best = shared.groupBy("sig").agg(F.max(F.struct("df", "token")).alias("_b")).select("sig", F.col("_b.token").alias("token"), F.col("_b.df").alias("df"))
-    best = cut(best.join(members, "sig"))
-    wanted = sc.broadcast(id_filter(best, "first_id", filter_bits))
-    sets = cut(sets_table(docs, wanted, filter_bits, words))  # what the filter lets through besides finds no partner in the joins below
-    wanted.destroy()
+    def dealt(rows: DataFrame, deal: int) -> DataFrame:
+        part = F.when(F.col("_n").isNull(), F.lit(0).cast("long")).otherwise(F.pmod(F.xxhash64("sig", F.lit(deal)), F.ceil(F.col("_n") / group)).cast("long"))
+        rows = rows.withColumn("part", part).select("home", "part", "sig", "component", "n", "elements", "fine")
+        return rows.repartition("home", "part").sortWithinPartitions("home", "part", "sig")
 
-    def link(batches):
+    def local(batches, only_new: bool):
         for tables in grouped(batches, 2):
             if sum(t.num_rows for t in tables) < 2:
                 continue
@@ -467,41 +480,35 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
             sig, comp, n = t.column(2).to_numpy(), t.column(3).to_numpy(), t.column(4).to_numpy().astype(np.int64)
             if (comp == comp[0]).all():
                 continue
-            found = local_links(sig, n, comp, [np.frombuffer(x, np.uint64) for x in t.column(5).to_pylist()], [fine_vector(x) for x in t.column(6).to_pylist()])
-            if found:
-                a, b = zip(*found)
-                yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
-
-    def linked_locally(rows: DataFrame, deal: int) -> DataFrame:
-        """Links within groups of (token, part); another ``deal`` parts the texts of a token in another way."""
-        part = F.pmod(F.xxhash64("sig", F.lit(deal)), F.ceil(F.col("df") / group)).cast("long")
-        rows = rows.withColumn("part", part).join(sets.select("sig", "n", "elements", "fine"), "sig")
-        rows = rows.select("token", "part", "sig", "component", "n", "elements", "fine").repartition("token", "part").sortWithinPartitions("token", "part", "sig")
-        return rows.mapInArrow(link, "a long, b long")
-
-    def mixed_blocks(comp: DataFrame, alone: bool = True) -> DataFrame:
-        """(token, sig, df, component) of the blocks in which different components meet; without ``alone`` only texts that have
-        a link take part."""
-        every = shared.select("token", "sig", "df").join(comp.withColumnRenamed("node", "sig"), "sig", "left" if alone else "inner").withColumn("component", F.coalesce("component", "sig"))
-        meet = every.groupBy("token").agg(F.min("component").alias("_lo"), F.max("component").alias("_hi")).where("_lo < _hi").select("token")
-        return every.join(meet, "token")
-
-    first = cut(linked_locally(best.select("sig", "token", "df", F.col("sig").alias("component")), 0))
-    comp = cut(components(first))
-    for deal in (1, 2):  # linked texts once more, in another of their blocks where components meet, and dealt anew
-        rows = mixed_blocks(comp, alone=False)
-        best = rows.groupBy("sig").agg(F.max(F.struct(F.floor(F.log2("df")).alias("size"), F.xxhash64("token", F.lit(deal)).alias("h"), "token", "df", "component")).alias("b"))
-        more = cut(linked_locally(best.select("sig", "b.token", "b.df", "b.component"), deal))
-        if more.isEmpty():
-            break
-        first = first.union(more)
-        comp = cut(components(first))
-
-    blocks = mixed_blocks(comp).join(sets.select("sig", "n", "coarse"), "sig")
+            links = local_links(n, comp, [np.frombuffer(x, np.uint64) for x in t.column(5).to_pylist()], [fine_vector(x) for x in t.column(6).to_pylist()])
+            if not links:
+                continue
+            i, j = np.array(links).T
+            if only_new:
+                yield pa.record_batch([pa.array(comp[i]), pa.array(comp[j])], names=["a", "b"])
+                continue
+            forest = Forest(len(sig))  # rows are in the order of sig, so a root is the smallest of its component
+            for x, y in links:
+                forest.join(x, y)
+            at = np.unique(np.r_[i, j])
+            yield pa.record_batch([pa.array(sig[at]), pa.array(sig[[forest.root(x) for x in at.tolist()]])], names=["sig", "component"])
+
+    alone = sets.withColumn("component", F.col("sig"))
+    comp = cut(dealt(alone.join(homes, "home", "left"), 0).mapInArrow(lambda batches: local(batches, False), "sig long, component long"))
+    if n_homes:  # crowded homes were dealt out: deal them anew, so that the components of their parts meet
+        rows = sets.join(homes, "home").join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig"))
+        met = cut(dealt(rows, 1).mapInArrow(lambda batches: local(batches, True), "a long, b long"))
+        if not met.isEmpty():
+            comp = cut(_merged(sets.select("sig").distinct().join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig")), components(met)).where("sig <> component"))
+
+    # 2. pairs from different components in all blocks
+    every = shared.join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig"))
+    meet = every.groupBy("token").agg(F.min("component").alias("_lo"), F.max("component").alias("_hi")).where("_lo < _hi").select("token")
+    blocks = every.join(meet, "token").join(sets.select("sig", "n", "coarse"), "sig")
     parts = F.ceil(F.col("df") / (split // 2)).cast("long")
-    own = F.pmod(F.xxhash64("sig"), parts)
-    blocks = blocks.withColumn("_parts", parts).withColumn("_own", own).withColumn("_other", F.explode(F.when(F.col("df") > split, F.sequence(F.lit(0), F.col("_parts") - 1)).otherwise(F.array(F.lit(0).cast("long")))))
     whole = F.col("df") <= split
+    blocks = blocks.withColumn("_parts", parts).withColumn("_own", F.pmod(F.xxhash64("sig"), parts))
+    blocks = blocks.withColumn("_other", F.explode(F.when(whole, F.array(F.lit(0).cast("long"))).otherwise(F.sequence(F.lit(0).cast("long"), F.col("_parts") - 1))))
     low, high = F.least("_own", "_other"), F.greatest("_own", "_other")
     blocks = blocks.select(
         "token",
@@ -511,22 +518,42 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
     )
     pairs = cut(blocks.repartition("token", "part").sortWithinPartitions("token", "part", "sig").mapInArrow(block_pairs, "a long, b long").distinct())
     near = cut(_with(pairs, sets, "fine").mapInArrow(_check, "a long, b long").distinct())
-    second = _with(near, sets, "elements").mapInArrow(_verify, "a long, b long")
-    links = cut(first.union(second))
-    comp = components(links)
-
-    roots = members.join(comp.withColumnRenamed("node", "sig"), "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-    smallest = roots.groupBy("component").agg(F.min("first_id").alias("component_id"))
-    of_sig = cut(roots.join(smallest, "component").select("sig", "component_id"))
+    links = cut(_with(near, _only(sets, near, filter_bits - 2), "elements").mapInArrow(_verify, "a long, b long"))
+    ends = [links.join(comp.select(F.col("sig").alias(x), F.col("component").alias(f"c{x}")), x, "left").select(F.coalesce(f"c{x}", x).alias(f"c{x}"), "a", "b") for x in ("a", "b")]
+    final = members.join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig"))
+    if not links.isEmpty():
+        final = _merged(final, components(ends[0].join(ends[1], ["a", "b"]).select(F.col("ca").alias("a"), F.col("cb").alias("b"))))
+
+    smallest = final.groupBy("component").agg(F.min("first_id").alias("component_id"))
+    of_sig = cut(final.join(smallest, "component").select("sig", "component_id"))
     linked = texts.where("sig is not null").join(of_sig, "sig").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return linked.unionByName(texts.where("sig is null").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
 
 
+def _merged(rows: DataFrame, comp: DataFrame) -> DataFrame:
+    """``rows`` with a component column whose values are joined up by ``comp`` (node, component)."""
+    joined = rows.join(comp.select(F.col("node").alias("component"), F.col("component").alias("_joined")), "component", "left")
+    return joined.withColumn("component", F.coalesce("_joined", "component")).select(*rows.columns)
+
+
+def _only(sets: DataFrame, pairs: DataFrame, bits: int) -> DataFrame:
+    """The sets that pairs name (and a few others): only they are moved to be compared."""
+    named = sets.sparkSession.sparkContext.broadcast(id_filter(pairs.select(F.col("a").alias("sig")).union(pairs.select("b")), "sig", bits))
+
+    def run(batches):
+        table = named.value
+        for batch in batches:
+            slot = filter_slots(batch.column(0).to_numpy(), bits)
+            yield batch.filter(pa.array((table[slot >> 6] >> (slot & 63).astype(np.uint64) & np.uint64(1)).astype(bool)))
+
+    return sets.select("sig", "n", "elements").mapInArrow(run, "sig long, n int, elements binary")
+
+
 def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", filter_bits: int = 25, **options) -> DataFrame:
     """The rows of ``df`` without near duplicates: of each component the row of the smallest id stays.
 
     The ids to go are held in a bit table. Rows it doesn't name stay where they are; only those it names are joined with the
-    ids to go, which lets the few it names wrongly stay too. So texts that stay are not shuffled.
+    ids to go, which lets the few it names wrongly stay too. So texts that stay are not shuffled, and the table is scanned once for each of the two.
     """
     gone = cut(join(df, id_col, text_col, **options).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct())
     named = df.sparkSession.sparkContext.broadcast(id_filter(gone, "_gone", filter_bits))
@@ -540,6 +567,6 @@ def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", filt
             yield pa.record_batch([*batch.columns, pa.array(hit)], names=[*batch.schema.names, "_named"])
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema.fields)
-    marked = cut(df.mapInArrow(split, fields + ", _named boolean"))
+    marked = df.mapInArrow(split, fields + ", _named boolean")
     stay = marked.where("not _named").select(*df.columns)
     return stay.unionByName(marked.where("_named").join(gone, F.col(id_col) == F.col("_gone"), "left_anti").select(*df.columns))
