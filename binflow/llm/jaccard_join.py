@@ -184,7 +184,7 @@ def tokens_of(docs: DataFrame, repeated, words: int) -> DataFrame:
 
 
 def sets_table(docs: DataFrame, wanted, repeated, bits: int, words: int) -> DataFrame:
-    """(sig, n, home, elements, fine, coarse) of the texts whose id passes the filter ``wanted``."""
+    """(sig, n, home, other_home, elements, fine, coarse) of the texts whose id passes the filter ``wanted``."""
 
     def run(batches):
         words_of_filter, table = wanted.value, repeated.value
@@ -201,15 +201,15 @@ def sets_table(docs: DataFrame, wanted, repeated, bits: int, words: int) -> Data
                         [
                             pa.array([signature(s) for s in kept], pa.int64()),
                             pa.array([len(s) for s in kept], pa.int32()),
-                            pa.array(np.array([home_of(table, s) for s in kept], np.uint64).view(np.int64)),
+                            *map(pa.array, np.array([homes_of(table, s) for s in kept], np.uint64).view(np.int64).T.copy()),
                             pa.array([s.tobytes() for s in kept], pa.binary()),
                             pa.array([narrow(count_vector(s, fine_groups(len(s)))) for s in kept], pa.binary()),
                             pa.array([narrow(count_vector(s, COARSE)) for s in kept], pa.binary()),
                         ],
-                        names=["sig", "n", "home", "elements", "fine", "coarse"],
+                        names=["sig", "n", "home", "other_home", "elements", "fine", "coarse"],
                     )
 
-    return docs.mapInArrow(run, "sig long, n int, home long, elements binary, fine binary, coarse binary")
+    return docs.mapInArrow(run, "sig long, n int, home long, other_home long, elements binary, fine binary, coarse binary")
 
 
 def narrow(v: np.ndarray) -> bytes:
@@ -254,10 +254,10 @@ def in_table(table: np.ndarray, tokens: np.ndarray) -> np.ndarray:
     return (table[(slot >> np.uint64(6)).astype(np.int64)] >> (slot & np.uint64(63)) & np.uint64(1)).astype(bool)
 
 
-def home_of(table: np.ndarray, s: np.ndarray) -> np.uint64:
-    """The first repeated element of a set (else its first): near-equal sets mostly have the same one."""
+def homes_of(table: np.ndarray, s: np.ndarray) -> tuple[np.uint64, np.uint64]:
+    """The first and the last repeated element of a set (else its first and last): near-equal sets mostly share one of them."""
     late = in_table(table, s)
-    return s[late.argmax()]
+    return s[late.argmax()], s[len(s) - 1 - late[::-1].argmax()]
 
 
 def grouped(batches, keys: int):
@@ -462,14 +462,12 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
     wanted.destroy()
 
     # 1. local links: each set once, at its home
-    crowded = sets.groupBy("home").agg(F.count("*").alias("_n")).where(F.col("_n") > group)
-    homes = cut(crowded)
-    n_homes = homes.count()
-    homes = F.broadcast(homes) if n_homes <= 100_000 else homes
-
-    def dealt(rows: DataFrame, deal: int) -> DataFrame:
-        part = F.when(F.col("_n").isNull(), F.lit(0).cast("long")).otherwise(F.pmod(F.xxhash64("sig", F.lit(deal)), F.ceil(F.col("_n") / group)).cast("long"))
-        rows = rows.withColumn("part", part).select("home", "part", "sig", "component", "n", "elements", "fine")
+    def dealt(rows: DataFrame, key: str, salt: int) -> DataFrame:
+        """Rows clustered by (home, part); a home of more than ``group`` texts is dealt out in parts."""
+        crowded = cut(rows.groupBy(key).agg(F.count("*").alias("_n")).where(F.col("_n") > group))
+        crowded = F.broadcast(crowded) if crowded.count() <= 100_000 else crowded
+        part = F.when(F.col("_n").isNull(), F.lit(0).cast("long")).otherwise(F.pmod(F.xxhash64("sig", F.lit(salt)), F.ceil(F.col("_n") / group)).cast("long"))
+        rows = rows.join(crowded, key, "left").select(F.col(key).alias("home"), part.alias("part"), "sig", "component", "n", "elements", "fine")
         return rows.repartition("home", "part").sortWithinPartitions("home", "part", "sig")
 
     def local(batches, only_new: bool):
@@ -493,13 +491,12 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
             at = np.unique(np.r_[i, j])
             yield pa.record_batch([pa.array(sig[at]), pa.array(sig[[forest.root(x) for x in at.tolist()]])], names=["sig", "component"])
 
-    alone = sets.withColumn("component", F.col("sig"))
-    comp = cut(dealt(alone.join(homes, "home", "left"), 0).mapInArrow(lambda batches: local(batches, False), "sig long, component long"))
-    if n_homes:  # crowded homes were dealt out: deal them anew, so that the components of their parts meet
-        rows = sets.join(homes, "home").join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-        met = cut(dealt(rows, 1).mapInArrow(lambda batches: local(batches, True), "a long, b long"))
-        if not met.isEmpty():
-            comp = cut(_merged(sets.select("sig").distinct().join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig")), components(met)).where("sig <> component"))
+    comp = cut(dealt(sets.withColumn("component", F.col("sig")), "home", 0).mapInArrow(lambda batches: local(batches, False), "sig long, component long"))
+    # linked texts once more at their other home, dealt anew, so that components of one family meet
+    rows = cut(_only(sets, comp.select("sig"), filter_bits - 2, "other_home", "fine").join(comp, "sig"))
+    met = cut(dealt(rows, "other_home", 1).mapInArrow(lambda batches: local(batches, True), "a long, b long"))
+    if not met.isEmpty():
+        comp = cut(_merged(comp, components(met)))
 
     # 2. pairs from different components in all blocks
     every = shared.join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig"))
@@ -518,7 +515,7 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
     )
     pairs = cut(blocks.repartition("token", "part").sortWithinPartitions("token", "part", "sig").mapInArrow(block_pairs, "a long, b long").distinct())
     near = cut(_with(pairs, sets, "fine").mapInArrow(_check, "a long, b long").distinct())
-    links = cut(_with(near, _only(sets, near, filter_bits - 2), "elements").mapInArrow(_verify, "a long, b long"))
+    links = cut(_with(near, _only(sets, near.select(F.col("a").alias("sig")).union(near.select("b")), filter_bits - 2), "elements").mapInArrow(_verify, "a long, b long"))
     ends = [links.join(comp.select(F.col("sig").alias(x), F.col("component").alias(f"c{x}")), x, "left").select(F.coalesce(f"c{x}", x).alias(f"c{x}"), "a", "b") for x in ("a", "b")]
     final = members.join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig"))
     if not links.isEmpty():
@@ -536,9 +533,9 @@ def _merged(rows: DataFrame, comp: DataFrame) -> DataFrame:
     return joined.withColumn("component", F.coalesce("_joined", "component")).select(*rows.columns)
 
 
-def _only(sets: DataFrame, pairs: DataFrame, bits: int) -> DataFrame:
-    """The sets that pairs name (and a few others): only they are moved to be compared."""
-    named = sets.sparkSession.sparkContext.broadcast(id_filter(pairs.select(F.col("a").alias("sig")).union(pairs.select("b")), "sig", bits))
+def _only(sets: DataFrame, sigs: DataFrame, bits: int, *more: str) -> DataFrame:
+    """The sets of the given signatures (and a few others): only they are moved to be compared."""
+    named = sets.sparkSession.sparkContext.broadcast(id_filter(sigs, "sig", bits))
 
     def run(batches):
         table = named.value
@@ -546,7 +543,8 @@ def _only(sets: DataFrame, pairs: DataFrame, bits: int) -> DataFrame:
             slot = filter_slots(batch.column(0).to_numpy(), bits)
             yield batch.filter(pa.array((table[slot >> 6] >> (slot & 63).astype(np.uint64) & np.uint64(1)).astype(bool)))
 
-    return sets.select("sig", "n", "elements").mapInArrow(run, "sig long, n int, elements binary")
+    kept = sets.select("sig", "n", "elements", *more)
+    return kept.mapInArrow(run, kept.schema)
 
 
 def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", filter_bits: int = 25, **options) -> DataFrame:
