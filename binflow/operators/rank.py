@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from ..functions.bins import bin_count, bin_of, offset_in, shift_of
-from ..session import cut
+from ..session import cut, pinned
 from ..sources.graphs import Graph
 
 SCALE = 1 << 40
@@ -68,29 +68,39 @@ def sent(scores: DataFrame, arith: str) -> DataFrame:
     return scores.where("outdeg > 0").select(F.col("vid").alias("src"), contribution(arith).alias("contrib"))
 
 
-def pull(g: Graph, iterations: int = 10, damping: float = 0.85, arith: str = "float", broadcast_bytes: int = BROADCAST_BYTES, **more) -> DataFrame:
+Sums = Callable[[DataFrame], DataFrame]
+
+
+def pull_sums(g: Graph, arith: str = "float", broadcast_bytes: int = BROADCAST_BYTES) -> Sums:
     """Every destination gathers its in-neighbours' contributions. Edges are clustered by destination once; the
     contributions are broadcast while they fit a checked size (then sums need no exchange), else joined by source."""
-    edges = g.edges.repartition(F.col("dst"))
-    small = g.n * 16 <= broadcast_bytes
+    edges, small = pinned(g.edges, "dst"), g.n * 16 <= broadcast_bytes
 
     def sums(scores):
         c = sent(scores, arith)
         return edges.join(F.broadcast(c) if small else c.hint("shuffle_hash"), "src").groupBy("dst").agg(F.sum("contrib").alias("total"))
 
-    return iterate(g, sums, iterations, arith, damping, **more)
+    return sums
 
 
-def push(g: Graph, iterations: int = 10, damping: float = 0.85, arith: str = "float", combine: bool = True, **more) -> DataFrame:
+def push_sums(g: Graph, arith: str = "float", combine: bool = True) -> Sums:
     """Every source scatters to its destinations' sums. With ``combine`` (the engine's own habit) partial sums are formed where
     the messages arise; without, every message moves."""
-    edges = g.edges.repartition(F.col("src"))
+    edges = pinned(g.edges, "src")
 
     def sums(scores):
         messages = edges.join(sent(scores, arith).hint("merge"), "src").select("dst", "contrib")
         return (messages if combine else messages.repartition(F.col("dst"))).groupBy("dst").agg(F.sum("contrib").alias("total"))
 
-    return iterate(g, sums, iterations, arith, damping, **more)
+    return sums
+
+
+def pull(g: Graph, iterations: int = 10, damping: float = 0.85, arith: str = "float", broadcast_bytes: int = BROADCAST_BYTES, **more) -> DataFrame:
+    return iterate(g, pull_sums(g, arith, broadcast_bytes), iterations, arith, damping, **more)
+
+
+def push(g: Graph, iterations: int = 10, damping: float = 0.85, arith: str = "float", combine: bool = True, **more) -> DataFrame:
+    return iterate(g, push_sums(g, arith, combine), iterations, arith, damping, **more)
 
 
 def one_step(g: Graph, arith: str = "float", damping: float = 0.85) -> DataFrame:
@@ -109,16 +119,16 @@ def blocks(g: Graph, width: int, direction: str = "push", storage: str = "edgeli
         key = F.concat_ws("-", bin_of("src", grid[0]), bin_of("dst", grid[1]))
     else:
         key = bin_of("dst" if direction == "push" else "src", width)
-    e = g.edges.select(key.alias("block_id"), "src", "dst").repartition(F.col("block_id"))
+    e = g.edges.select(key.alias("block_id"), "src", "dst")
     if storage == "csr":
         return e.groupBy("block_id", "src").agg(F.array_sort(F.collect_list("dst")).alias("nbrs"))
     return e
 
 
-def blocked(g: Graph, width: int, iterations: int = 10, direction: str = "push", storage: str = "edgelist", grid: tuple[int, int] | None = None, damping: float = 0.85, arith: str = "float", **more) -> DataFrame:
+def blocked_sums(g: Graph, width: int, direction: str = "push", storage: str = "edgelist", grid: tuple[int, int] | None = None, arith: str = "float") -> Sums:
     """Cache blocking: the graph is cut into blocks and every block reads the contributions anew. Destination blocks own
     their sums; source and grid blocks leave partial sums that are added up."""
-    layout = cut(blocks(g, width, direction, storage, grid))
+    layout = pinned(blocks(g, width, direction, storage, grid), "block_id")
 
     def sums(scores):
         c = sent(scores, arith)
@@ -128,7 +138,11 @@ def blocked(g: Graph, width: int, iterations: int = 10, direction: str = "push",
             return part.select("dst", "total")
         return part.groupBy("dst").agg(F.sum("total").alias("total"))
 
-    return iterate(g, sums, iterations, arith, damping, **more)
+    return sums
+
+
+def blocked(g: Graph, width: int, iterations: int = 10, direction: str = "push", storage: str = "edgelist", grid: tuple[int, int] | None = None, damping: float = 0.85, arith: str = "float", **more) -> DataFrame:
+    return iterate(g, blocked_sums(g, width, direction, storage, grid, arith), iterations, arith, damping, **more)
 
 
 def blocked_in_turn(g: Graph, width: int, scores: DataFrame, arith: str = "float") -> DataFrame:
@@ -158,10 +172,14 @@ def drain_salted(bins: DataFrame, parts: int) -> DataFrame:
     return bins.withColumn("_part", part).groupBy("bin_id", "dst", "_part").agg(F.sum("contrib").alias("contrib")).groupBy("bin_id", "dst").agg(F.sum("contrib").alias("total"))
 
 
-def binned(g: Graph, width: int, iterations: int = 10, damping: float = 0.85, arith: str = "float", partitions: int | None = None, **more) -> DataFrame:
+def binned_sums(g: Graph, width: int, arith: str = "float", partitions: int | None = None) -> Sums:
     """Propagation blocking: messages are binned by destination range, then each bin is drained."""
-    edges = g.edges.repartition(F.col("src"))
-    return iterate(g, lambda s: drain(fill(edges, s, width, arith, partitions)).select("dst", "total"), iterations, arith, damping, **more)
+    edges = pinned(g.edges, "src")
+    return lambda scores: drain(fill(edges, scores, width, arith, partitions)).select("dst", "total")
+
+
+def binned(g: Graph, width: int, iterations: int = 10, damping: float = 0.85, arith: str = "float", partitions: int | None = None, **more) -> DataFrame:
+    return iterate(g, binned_sums(g, width, arith, partitions), iterations, arith, damping, **more)
 
 
 def slot_plan(g: Graph, width: int) -> DataFrame:
@@ -202,23 +220,29 @@ def land(payload: DataFrame, landing: DataFrame, width: int) -> DataFrame:
     return sums.select((F.shiftleft(F.col("bin_id").cast("long"), shift_of(width)) + F.col("off")).alias("dst"), "total")
 
 
-def binned_fixed(g: Graph, width: int, iterations: int = 10, damping: float = 0.85, arith: str = "float", wire: str | None = None, capture: bool = False, **more) -> DataFrame:
+def fixed_sums(g: Graph, width: int, arith: str = "float", wire: str | None = None, capture: bool = False) -> Sums:
     """Deterministic propagation blocking: slots are fixed, destinations are stored once with the bins, and each
     iteration moves packed arrays of contributions only (``wire="float"`` halves them, at single precision)."""
     plan = cut((captured_plan if capture else slot_plan)(g, width))
-    routes, landing = plan.select("chunk_id", "bin_id", "src_off"), plan.select("bin_id", "chunk_id", "dst_off")
+    routes = pinned(plan.select("chunk_id", "bin_id", "src_off"), "chunk_id")
+    landing = pinned(plan.select("bin_id", "chunk_id", "dst_off"), "bin_id")
+    parts = int(g.spark.conf.get("spark.sql.shuffle.partitions"))
 
     def sums(scores):
-        payload = emit(routes, pack(scores, width, arith, wire)).repartition(F.col("bin_id"))
+        payload = emit(routes, pack(scores, width, arith, wire)).repartition(parts, "bin_id")
         return land(payload, landing, width)
 
-    return iterate(g, sums, iterations, arith, damping, **more)
+    return sums
+
+
+def binned_fixed(g: Graph, width: int, iterations: int = 10, damping: float = 0.85, arith: str = "float", wire: str | None = None, capture: bool = False, **more) -> DataFrame:
+    return iterate(g, fixed_sums(g, width, arith, wire, capture), iterations, arith, damping, **more)
 
 
 def until(g: Graph, tol: float = 1e-6, most: int = 100, damping: float = 0.85) -> tuple[DataFrame, int, float]:
     """(scores, rounds, last change): rounds until the scores' summed absolute change is at most ``tol``. The change is
     observed while the scores are written, so a round is one job."""
-    edges, scores = cut(g.edges.repartition(F.col("src"))), cut(start(g))
+    edges, scores = pinned(g.edges, "src"), cut(start(g))
     for i in range(1, most + 1):
         sums = edges.join(sent(scores, "float"), "src").groupBy("dst").agg(F.sum("contrib").alias("total"))
         new = apply_sums(scores, sums, g, "float", damping).join(scores.select("vid", F.col("score").alias("_old")), "vid")
@@ -240,3 +264,13 @@ STRATEGIES: dict[str, Callable[..., DataFrame]] = {
     "pb": binned,
     "dpb": binned_fixed,
 }
+
+SUMS: dict[str, Callable[..., Sums]] = {
+    "pull": lambda g, width, **o: pull_sums(g, **o),
+    "push": lambda g, width, **o: push_sums(g, **o),
+    "push_uncombined": lambda g, width, **o: push_sums(g, combine=False, **o),
+    "cb": blocked_sums,
+    "pb": binned_sums,
+    "dpb": fixed_sums,
+    "dpb_single": lambda g, width, **o: fixed_sums(g, width, wire="float", **o),
+}

@@ -57,3 +57,13 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
     """One of the given tables, pruned to ``columns``."""
     df = ship(spark).read.parquet(f"{sf_dir}/{name}.parquet")
     return df.select(*columns) if columns else df
+
+
+def pinned(df: DataFrame, *keys: str) -> DataFrame:
+    """A layout: ``df`` clustered by ``keys`` and checkpointed reliably. The checkpoint keeps the clustering, so later joins and
+    sums on the keys need no exchange, and an executor that is lost costs no recomputation."""
+    spark = df.sparkSession
+    if not spark.sparkContext.getCheckpointDir():
+        spark.sparkContext.setCheckpointDir(shared_dir(spark))
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    return (df.repartition(parts, *keys) if keys else df).checkpoint()
