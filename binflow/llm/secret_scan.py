@@ -30,7 +30,6 @@ KINDS = ("assign", "access", "hex")
 # The contract's base patterns.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
-HEX = re.compile(r"[0-9a-f]+")
 HEX_LONG = re.compile(r"[0-9a-f]{16,}")
 
 URL_RUN = re.compile(r"[^\s%]*(?:%[0-9A-Fa-f]{2}[^\s%]*)+")
@@ -56,25 +55,31 @@ def _readable(text: str) -> bool:
     return bool(text) and sum(c.isprintable() or c in "\t\r\n" for c in text) >= 0.95 * len(text)
 
 
-def _open(raw: bytes, max_layer: int) -> str | None:
-    """The text in decoded bytes, after opening one compressed wrapping if there is one."""
+def _unpacked(raw: bytes, max_layer: int) -> bytes | None:
+    """What a compressed wrapping holds; None if there is none, it is broken, or it unfolds too far."""
     try:
         if raw[:2] == b"\x1f\x8b" or raw[:1] == b"\x78" and len(raw) > 2 and (raw[0] * 256 + raw[1]) % 31 == 0:
-            d = zlib.decompressobj(47)
-            data = d.decompress(raw, max_layer)
-            if d.unconsumed_tail or not d.eof:
-                return None
-        elif raw[:3] == b"BZh":
+            z = zlib.decompressobj(47)
+            data = z.decompress(raw, max_layer)
+            return data if z.eof and not z.unconsumed_tail else None
+        if raw[:3] == b"BZh":
             d = bz2.BZ2Decompressor()
             data = d.decompress(raw, max_layer)
-            if not d.eof:
-                return None
-        else:
-            data = raw
-        text = data.decode("utf-8")
+            return data if d.eof else None
     except (zlib.error, OSError, ValueError, EOFError):
-        return None
-    return text if _readable(text) else None
+        pass
+    return None
+
+
+def _open(raw: bytes, max_layer: int) -> str | None:
+    """The text in decoded bytes, compressed or plain (bytes that only begin like a compressed wrapping are plain)."""
+    for data in (_unpacked(raw, max_layer), raw):
+        try:
+            if data is not None and _readable(text := data.decode("utf-8")):
+                return text
+        except ValueError:
+            pass
+    return None
 
 
 def layers(text: str, max_layer: int):
