@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
-from pyspark.sql.types import StructType
+from pyspark.sql.types import DoubleType, LongType, StructField, StructType
 
 from .bins import ADD, FACTOR, PRIME, shift_of
 
@@ -39,7 +39,8 @@ def land_dense(payload: DataFrame, landing: DataFrame, width: int) -> DataFrame:
         at = np.flatnonzero(seen)
         return pa.table({"dst": at + first, "total": sums[at]})
 
-    return payload.groupBy("bin_id").cogroup(landing.groupBy("bin_id")).applyInArrow(slice_sums, "dst long, total double")
+    own = landing.select(*[F.col(c).alias(c) for c in landing.columns])  # both sides may come from one plan
+    return payload.groupBy("bin_id").cogroup(own.groupBy("bin_id")).applyInArrow(slice_sums, "dst long, total double")
 
 
 def fill_packed(messages: DataFrame, width: int, batch: int = 4096) -> DataFrame:
@@ -59,24 +60,28 @@ def fill_packed(messages: DataFrame, width: int, batch: int = 4096) -> DataFrame
     return messages.select("dst", "contrib").mapInArrow(run, "bin_id long, dsts array<long>, contribs array<double>")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def cosine(a: pd.Series, b: pd.Series) -> pd.Series:
     """Cosine of two array columns."""
     return pd.Series([float(np.dot(x, y) / np.sqrt(np.dot(x, x) * np.dot(y, y))) for x, y in zip(a, b)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def softmax_sum(v: pd.Series) -> float:
     """A user-defined associative combine: log of the sum of exponentials."""
     m = v.max()
     return float(m + np.log(np.exp(v - m).sum()))
 
 
+def _longs(*names: str) -> StructType:
+    return StructType([StructField(n, LongType()) for n in names])
+
+
 def _mix(x: int, add: int) -> int:
     return pow((x * FACTOR + add) % PRIME, 5, PRIME)
 
 
-@F.udtf(returnType="src: bigint, dst: bigint")
+@F.udtf(returnType=_longs("src", "dst"))
 class RmatEdges:
     """rmat_edges(scale, k, seed): the generator as a table function, the same edges as ``graphs.kronecker``."""
 
@@ -90,7 +95,7 @@ class RmatEdges:
             yield d, s
 
 
-@F.udtf(returnType="n: bigint, k: bigint, c: bigint")
+@F.udtf(returnType=_longs("n", "k", "c"))
 class SweepGrid:
     """sweep_grid(largest exponent, largest degree, cache): points of a sweep."""
 

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame, Observation, Window
 from pyspark.sql import functions as F
 
 from ..functions.bins import bin_count, bin_of, offset_in, shift_of
-from ..session import cut, pinned
+from ..session import cut, layout_partitions, pinned
 from ..sources.graphs import Graph
 
 SCALE = 1 << 40
@@ -226,7 +226,7 @@ def fixed_sums(g: Graph, width: int, arith: str = "float", wire: str | None = No
     plan = cut((captured_plan if capture else slot_plan)(g, width))
     routes = pinned(plan.select("chunk_id", "bin_id", "src_off"), "chunk_id")
     landing = pinned(plan.select("bin_id", "chunk_id", "dst_off"), "bin_id")
-    parts = int(g.spark.conf.get("spark.sql.shuffle.partitions"))
+    parts = layout_partitions(g.spark)
 
     def sums(scores):
         payload = emit(routes, pack(scores, width, arith, wire)).repartition(parts, "bin_id")

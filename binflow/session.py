@@ -65,5 +65,10 @@ def pinned(df: DataFrame, *keys: str) -> DataFrame:
     spark = df.sparkSession
     if not spark.sparkContext.getCheckpointDir():
         spark.sparkContext.setCheckpointDir(shared_dir(spark))
+    return (df.repartition(layout_partitions(spark), *keys) if keys else df).checkpoint()
+
+
+def layout_partitions(spark: SparkSession) -> int:
+    """The shuffle partitions that are set; where the engine's own default stands, no more than four for each core."""
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    return (df.repartition(parts, *keys) if keys else df).checkpoint()
+    return min(parts, 4 * spark.sparkContext.defaultParallelism) if parts == 200 else parts

@@ -66,7 +66,7 @@ def test_trends_of_the_sweeps(spark):
         r = graph_traffic(G.uniform(spark, n, k), c=c).first()
         return {s: r[f"{s}_lines"] / r["m"] for s in ("pull", "cb", "dpb")}
 
-    small, large = per_edge(256, 16), per_edge(8192, 16)
+    small, large = per_edge(256, 16), per_edge(16384, 16)  # 64 blocks: more than 2k + 2
     assert abs(small["dpb"] - large["dpb"]) < 0.02 and large["pull"] > 3 * small["pull"] and large["cb"] > small["cb"]
     assert small["pull"] < small["dpb"] and large["dpb"] < min(large["pull"], large["cb"])
     sparse, dense = per_edge(4096, 4), per_edge(4096, 64)

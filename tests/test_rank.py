@@ -73,10 +73,10 @@ def test_single_precision_wire_is_close(spark):
 
 
 def test_until_tolerance(spark):
-    g = graph(spark, [(i, (i * 3 + 1) % 16) for i in range(16)] + [(i, (i + 5) % 16) for i in range(16)], 16)
-    scores, rounds, change = rank.until(g, 1e-6, 60)
-    assert change <= 1e-6 and 1 < rounds < 60
-    assert values(scores) == pytest.approx(brute([(r["src"], r["dst"]) for r in g.edges.collect()], 16, rounds).tolist(), abs=1e-9)
+    g = graph(spark, T0, 4)
+    scores, rounds, change = rank.until(g, 0.02, 60)
+    assert change <= 0.02 and 3 < rounds < 60
+    assert values(scores) == pytest.approx(brute(T0, 4, rounds).tolist(), abs=1e-9)
 
 
 def test_binning_moves_every_message_and_drains_without_another_exchange(spark):

@@ -39,13 +39,13 @@ def test_append_mode_reports_closed_windows_only(spark, sf, folder, tmp_path):
 
 def test_late_rows_are_dropped(spark, tmp_path):
     rows = lambda *m: pd.DataFrame({"event_id": range(len(m)), "ts": pd.to_datetime("2024-01-01") + pd.to_timedelta(list(m), "min"), "user_id": [1] * len(m), "event_type": ["a"] * len(m), "value": [0.0] * len(m), "props": ["{}"] * len(m)})
-    for k, part in enumerate((rows(0, 10, 300), rows(310, 5), rows(900))):  # minute 5 comes after minute 300
+    for k, part in enumerate((rows(0, 10, 300), rows(310), rows(320, 5), rows(900))):  # minute 5 comes when the watermark is at 270
         part["ts"] = part["ts"].astype("datetime64[us]")
         (tmp_path / "in").mkdir(exist_ok=True)
         part.to_parquet(f"{tmp_path}/in/{k}.parquet")
     e = S.timed(S.read_events(spark, f"{tmp_path}/in", 1), "30 minutes")
     got = drained(e.groupBy(F.window("ts", "1 hour")).count(), "append", "late", tmp_path)
-    assert sorted(got["count"]) == [2, 2]
+    assert sorted(got["count"]) == [2, 3]
 
 
 def test_duplicates_within_the_watermark(spark, folder, tmp_path):
