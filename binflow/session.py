@@ -10,6 +10,8 @@ import zipfile
 from pyspark.sql import DataFrame, SparkSession
 
 _shipped: set[str] = set()
+#: Rows in a batch that goes to a Python worker.
+ARROW_ROWS = 2000
 
 
 def build_session(master: str = "local[8]", partitions: int = 8, **conf: str) -> SparkSession:
@@ -24,7 +26,8 @@ def build_session(master: str = "local[8]", partitions: int = 8, **conf: str) ->
 
 
 def ship(spark: SparkSession) -> SparkSession:
-    """Gives the executors' Python workers this package (once an application), as ``--py-files`` would."""
+    """Gives the executors' Python workers this package (once an application), as ``--py-files`` would, and Arrow batches of a
+    size fit for texts, unless the session sets one."""
     sc = spark.sparkContext
     if sc.applicationId not in _shipped:
         _shipped.add(sc.applicationId)
@@ -37,6 +40,8 @@ def ship(spark: SparkSession) -> SparkSession:
                         full = os.path.join(top, name)
                         z.write(full, os.path.relpath(full, os.path.dirname(here)))
         sc.addPyFile(path)
+    if spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch") == "10000":  # the engine's default: too many rows where rows are texts
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(ARROW_ROWS))
     return spark
 
 

@@ -160,11 +160,12 @@ def vector_neighbours(spark: SparkSession, d: str, k: int = 16, block: int = 102
     """(src, dst, cos): each vector's k most similar ones, ties to the smaller id. Vectors meet in pairs of blocks."""
     v = table(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
     dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
+    v = cut(v.withColumn("s", dot("e", "e")))  # each vector's own product once
     blocks = max(1, -(-v.count() // block))
     at = F.pmod(F.col("vec_id"), F.lit(blocks))
-    left = v.select(F.col("vec_id").alias("src"), F.col("e").alias("a"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("_b"))
-    right = v.select(F.col("vec_id").alias("dst"), F.col("e").alias("b"), at.alias("_b"))
-    near = left.join(right, "_b").where("src <> dst").select("src", "dst", F.round(dot("a", "b") / F.sqrt(dot("a", "a") * dot("b", "b")), 9).alias("cos"))
+    left = v.select(F.col("vec_id").alias("src"), F.col("e").alias("a"), F.col("s").alias("aa"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("_b"))
+    right = v.select(F.col("vec_id").alias("dst"), F.col("e").alias("b"), F.col("s").alias("bb"), at.alias("_b"))
+    near = left.join(right, "_b").where("src <> dst").select("src", "dst", F.round(dot("a", "b") / F.sqrt(F.col("aa") * F.col("bb")), 9).alias("cos"))
     best = Window.partitionBy("src").orderBy(F.desc("cos"), "dst")
     return near.withColumn("_r", F.row_number().over(best)).where(F.col("_r") <= k).drop("_r")
 
