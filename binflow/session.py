@@ -70,7 +70,12 @@ def pinned(df: DataFrame, *keys: str) -> DataFrame:
     spark = df.sparkSession
     if not spark.sparkContext.getCheckpointDir():
         spark.sparkContext.setCheckpointDir(shared_dir(spark))
-    return (df.repartition(layout_partitions(spark), *keys) if keys else df).checkpoint()
+    adaptive = spark.conf.get("spark.sql.adaptive.enabled")
+    spark.conf.set("spark.sql.adaptive.enabled", "false")  # an adaptive plan would not tell how its rows are clustered
+    try:
+        return (df.repartition(layout_partitions(spark), *keys) if keys else df).checkpoint()
+    finally:
+        spark.conf.set("spark.sql.adaptive.enabled", adaptive)
 
 
 def layout_partitions(spark: SparkSession) -> int:

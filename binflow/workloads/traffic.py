@@ -292,7 +292,7 @@ def _(spark, d):
     return _union(graph_traffic(g) for g in (G.uniform(spark, 4096, 16), G.kronecker(spark, 12)))
 
 
-SIZES, DEGREES = (256, 1024, 4096, 16384), (2, 8, 16, 36, 64)
+SIZES, DEGREES, DENSE_N = (256, 1024, 4096, 16384), (2, 8, 16, 24, 36, 64), 1 << 14  # 64 blocks: the model's break-even is k = 31
 
 
 def _sweep_sql(points):
@@ -305,8 +305,8 @@ def _sweep(spark, points):
 
 
 query("sweep_vertices", _sweep_sql([(n, 16) for n in SIZES]))(lambda spark, d: _sweep(spark, [(n, 16) for n in SIZES]))
-query("sweep_degree", _sweep_sql([(4096, k) for k in DEGREES]))(lambda spark, d: _sweep(spark, [(4096, k) for k in DEGREES]))
-query("degree_cutoff", f"SELECT max(k) AS cutoff FROM ({_sweep_sql([(4096, k) for k in DEGREES])}) WHERE dpb < cb")(lambda spark, d: _sweep(spark, [(4096, k) for k in DEGREES]).where("dpb < cb").agg(F.max("k").alias("cutoff")))
+query("sweep_degree", _sweep_sql([(DENSE_N, k) for k in DEGREES]))(lambda spark, d: _sweep(spark, [(DENSE_N, k) for k in DEGREES]))
+query("degree_cutoff", f"SELECT max(k) AS cutoff FROM ({_sweep_sql([(DENSE_N, k) for k in DEGREES])}) WHERE dpb < cb")(lambda spark, d: _sweep(spark, [(DENSE_N, k) for k in DEGREES]).where("dpb < cb").agg(F.max("k").alias("cutoff")))
 
 
 # --- graphs as such

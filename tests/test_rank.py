@@ -93,12 +93,11 @@ def test_a_pinned_layout_needs_no_exchange(spark):
     from binflow.session import pinned
 
     g = graph(spark, T0, 4)
-    spark.conf.set("spark.sql.adaptive.enabled", "false")
-    try:
-        plan = pinned(g.edges, "dst").groupBy("dst").count()._jdf.queryExecution().executedPlan().toString()
-    finally:
-        spark.conf.set("spark.sql.adaptive.enabled", "true")
-    assert "Exchange" not in plan
+    edges = pinned(g.edges, "dst")
+    assert spark.conf.get("spark.sql.adaptive.enabled") == "true"
+    assert "Exchange" not in edges.groupBy("dst").count()._jdf.queryExecution().executedPlan().toString()
+    joined = edges.join(spark.range(4).withColumnRenamed("id", "dst").hint("merge"), "dst")._jdf.queryExecution().executedPlan().toString()
+    assert joined.count("Exchange hashpartitioning") == 1
 
 
 def test_salted_drain_equals_plain(spark):
