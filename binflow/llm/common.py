@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 
@@ -56,11 +57,17 @@ def utf8_view(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 
 def tidy(batches):
-    """The same batches; memory that Arrow keeps for later is given back after each."""
+    """The same batches; memory that Arrow and the C library keep for later is given back after each."""
+    try:
+        trim = ctypes.CDLL(None).malloc_trim
+    except (OSError, AttributeError):  # another C library
+        trim = None
     for batch in batches:
         yield batch
         del batch
         pa.default_memory_pool().release_unused()
+        if trim:
+            trim(0)
 
 
 def row_blocks(offsets: np.ndarray, limit: int = 1 << 20):
