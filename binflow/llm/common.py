@@ -70,7 +70,7 @@ def tidy(batches):
             trim(0)
 
 
-def row_blocks(offsets: np.ndarray, limit: int = 1 << 20):
+def row_blocks(offsets: np.ndarray, limit: int = 2 << 20):
     """Runs (first, last) of rows with at most ``limit`` bytes each; a longer row stands alone."""
     i, n = 0, len(offsets) - 1
     while i < n:
