@@ -1,8 +1,8 @@
 """Secret scan with a recursive decoding worklist.
 
-Every whole text is scanned by the base rules. Then each stretch that looks encoded (URL escapes, Unicode escapes,
-base64, compressed bytes inside base64) is unwrapped into a layer of its own; a layer is scanned and
-searched for further layers until none is new. Layers seen before are not taken up again, so a cycle ends.
+Every whole text is scanned by the base rules. Then it is unwrapped into layers: the whole text with its URL escapes
+undone, the same with Unicode escapes (so a plain key and its escaped value meet), and each base64 run, also over line
+breaks, with compressed bytes inside; a layer is scanned and searched for further layers until none is new. Layers seen before are not taken up again, so a cycle ends.
 Every character of a layer carries the span of the original text it came from, and hits are reported there.
 
 Null and empty texts have no spans. Repeated rows give repeated rows. Spans count code points, end exclusive.
@@ -13,7 +13,6 @@ not concerned). Other columns than the two named ones never enter the plan.
 from __future__ import annotations
 
 import base64
-import binascii
 import bz2
 import hashlib
 import re
@@ -32,14 +31,20 @@ ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x2
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX_LONG = re.compile(r"[0-9a-f]{16,}")
 
-URL_RUN = re.compile(r"[^\s%]*(?:%[0-9A-Fa-f]{2}[^\s%]*)+")
+ASSIGN_ANY = re.compile(f"(?=({ASSIGN.pattern}))", re.I | re.A)
+
+HAS_PERCENT = re.compile(r"%[0-9A-Fa-f]{2}")
+PERCENT = re.compile(rb"%[0-9A-Fa-f]{2}")
 ESCAPE = re.compile(r"\\u([0-9A-Fa-f]{4})|\\U([0-9A-Fa-f]{8})|\\x([0-9A-Fa-f]{2})|&#([0-9]{1,7});|&#[xX]([0-9A-Fa-f]{1,6});")
 B64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
+B64_LINE = re.compile(r"[A-Za-z0-9+/_-]+")
+WRAPPED = re.compile(r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{4,}+(?:[ \t]*\r?\n[ \t]*[A-Za-z0-9+/_-]++)++")
+ZLIB_HEAD = re.compile(r"e[A-P]")
 
 # One pass of the buffer each; a text no gate opens for cannot hold a span or a layer.
 GATES = {
     "base": r"(?i)password|passwd|secret|token|api_?key|AKIA[A-Z0-9]{14}|[0-9a-f]{16}",
-    "layer": r"%[0-9A-Fa-f]{2}|\\[uUx][0-9A-Fa-f]{2}|&#|[A-Za-z0-9+/_-]{16}",
+    "layer": r"%[0-9A-Fa-f]{2}|\\[uUx][0-9A-Fa-f]{2}|&#|[A-Za-z0-9+/_-]{16}|[A-Za-z0-9+/_-]{4}[ \t]*\r?\n[ \t]*[A-Za-z0-9+/_-]",
 }
 
 
@@ -82,63 +87,104 @@ def _open(raw: bytes, max_layer: int) -> str | None:
     return None
 
 
-def layers(text: str, max_layer: int):
-    """(layer text, start and end in ``text`` of each of its characters) for every encoded stretch."""
-    if "%" in text:
-        for m in URL_RUN.finditer(text):
-            raw, at = bytearray(), []
-            i, end = m.start(), m.end()
-            while i < end:
-                if text[i] == "%" and i + 2 < end + 1 and re.fullmatch("[0-9A-Fa-f]{2}", text[i + 1 : i + 3]):
-                    raw.append(int(text[i + 1 : i + 3], 16))
-                    at.append((i, i + 3))
-                    i += 3
-                else:
-                    piece = text[i].encode("utf-8", "surrogatepass")
-                    raw += piece
-                    at += [(i, i + 1)] * len(piece)
-                    i += 1
-            try:
-                found = raw.decode("utf-8")
-            except ValueError:
-                continue
-            size = np.array([len(c.encode()) for c in found], np.int64)
-            first = np.cumsum(size) - size
-            spans = np.array(at, np.int64)
-            yield found, spans[first, 0], spans[first + size - 1, 1]
-    if "\\" in text or "&#" in text:
-        for run in re.finditer(r"\S+", text):
-            if not ESCAPE.search(run[0]):
-                continue
-            out, a, b, last = [], [], [], run.start()
-            for m in ESCAPE.finditer(text, run.start(), run.end()):
-                for i in range(last, m.start()):
-                    out.append(text[i]), a.append(i), b.append(i + 1)
-                code = int(m[4]) if m[4] else int(m[1] or m[2] or m[3] or m[5], 16)
-                if code < 0x110000 and not 0xD800 <= code < 0xE000:
-                    out.append(chr(code)), a.append(m.start()), b.append(m.end())
-                last = m.end()
-            for i in range(last, run.end()):
-                out.append(text[i]), a.append(i), b.append(i + 1)
-            yield "".join(out), np.array(a, np.int64), np.array(b, np.int64)
+def _sizes(text: str) -> np.ndarray:
+    """Bytes of each character; a byte that is no UTF-8 stands as one escaped surrogate."""
+    code = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+    return np.where((code >= 0xDC80) & (code <= 0xDCFF), 1, 1 + (code >= 0x80).astype(np.int64) + (code >= 0x800) + (code >= 0x10000))
+
+
+def _placed(raw: bytes, start: np.ndarray, end: np.ndarray):
+    """The text of bytes, with start and end of each character from those of the bytes; no byte is left out."""
+    found = raw.decode("utf-8", "surrogateescape")
+    size = _sizes(found)
+    first = np.cumsum(size) - size
+    return found, start[first], end[first + size - 1]
+
+
+def _percent(text: str):
+    """(bytes, start, end of each) of the whole text with its URL escapes undone."""
+    raw = text.encode("utf-8", "surrogateescape")
+    at = np.array([m.start() for m in PERCENT.finditer(raw)], np.int64)
+    start = np.repeat(np.arange(len(text)), _sizes(text))
+    data, end, keep = np.frombuffer(raw, np.uint8).copy(), start + 1, np.ones(len(raw), bool)
+    data[at] = [int(raw[i + 1 : i + 3], 16) for i in at.tolist()]
+    end[at] = start[at + 2] + 1
+    keep[at + 1] = keep[at + 2] = False
+    return data[keep].tobytes(), start[keep], end[keep]
+
+
+def _unescaped(text: str):
+    """(text, start, end of each character) of the whole text with its Unicode and character escapes undone."""
+    code = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32).copy()
+    start = np.arange(len(text))
+    end, keep = start + 1, np.ones(len(text), bool)
+    for m in ESCAPE.finditer(text):
+        i, value = m.start(), int(m[4]) if m[4] else int(m[1] or m[2] or m[3] or m[5], 16)
+        keep[i + 1 : m.end()] = False
+        keep[i] = value < 0x110000 and not 0xD800 <= value < 0xE000
+        if keep[i]:
+            code[i], end[i] = value, m.end()
+    return code[keep].tobytes().decode("utf-32-le", "surrogatepass"), start[keep], end[keep]
+
+
+def _base64_bodies(text: str):
+    """(characters, their places) of each base64 run alone, and of runs joined over single line breaks.
+
+    A joined run may begin or end with a line that does not belong to it: it is also read from the first line of each
+    alignment on, from lines that begin like zlib, and without its last line.
+    """
     for m in B64.finditer(text):
-        body = m[0].rstrip("=").replace("-", "+").replace("_", "/")
-        if len(body) % 4 == 1 or body.islower() or body.isupper():
+        body = m[0].rstrip("=")
+        yield body, np.arange(m.start(), m.start() + len(body))
+    for m in WRAPPED.finditer(text):
+        lines = [(x.start(), x[0]) for x in B64_LINE.finditer(text, m.start(), m.end())]
+        body = "".join(x for _, x in lines)
+        if len(body) < 16:
             continue
-        try:
-            raw = base64.b64decode(body + "=" * (-len(body) % 4), validate=True)
-        except (binascii.Error, ValueError):
+        place = np.concatenate([np.arange(i, i + len(x)) for i, x in lines])
+        before, alignments = 0, set()
+        for _, x in lines[:-1]:
+            if before % 4 not in alignments or ZLIB_HEAD.match(x):
+                alignments.add(before % 4)
+                for end in (len(body), len(body) - len(lines[-1][1])):
+                    if end - before >= 16:
+                        yield body[before:end], place[before:end]
+            before += len(x)
+
+
+def layers(text: str, max_layer: int):
+    """(layer text, start and end in ``text`` of each of its characters): the whole text with the escapes of one type undone,
+    and every base64 run."""
+    if "%" in text and HAS_PERCENT.search(text):
+        yield _placed(*_percent(text))
+    if ("\\" in text or "&#" in text) and ESCAPE.search(text):
+        yield _unescaped(text)
+    for body, place in _base64_bodies(text):
+        if body.islower() or body.isupper():
             continue
+        body = body[: len(body) - (len(body) % 4 == 1)].replace("-", "+").replace("_", "/")
+        raw = base64.b64decode(body + "=" * (-len(body) % 4))
         found = _open(raw, max_layer)
         if found is None:
             continue
         if raw == found.encode():  # plain: a character comes from its own groups of four
-            size = np.array([len(c.encode()) for c in found], np.int64)
-            first = np.cumsum(size) - size
-            yield found, m.start() + first // 3 * 4, np.minimum(m.start() + ((first + size - 1) // 3 + 1) * 4, m.end())
+            group = np.arange(len(raw)) // 3 * 4
+            yield _placed(raw, place[group], place[np.minimum(group + 3, len(body) - 1)] + 1)
         else:
             n = len(found)
-            yield found, np.full(n, m.start()), np.full(n, m.end())
+            yield found, np.full(n, place[0]), np.full(n, place[-1] + 1)
+
+
+def layer_spans(text: str, start: np.ndarray, end: np.ndarray) -> list[tuple[int, int, int]]:
+    """Base spans, and assignments with a decoded character that a shorter match before them had swallowed."""
+    out = base_spans(text)
+    taken = [(s, e) for s, k, e in out if k == 0]
+    for m in ASSIGN_ANY.finditer(text):
+        s, e = m.span(1)
+        if len(m[3]) >= 12 and (end[s:e] - start[s:e] > 1).any() and not any(s < y and x < e for x, y in taken):
+            taken.append((s, e))
+            out.append((s, 0, e))
+    return out
 
 
 def all_spans(text: str, base: list[tuple[int, int, int]], max_layer: int = 8 << 20) -> list[tuple[int, int, int]]:
@@ -155,7 +201,7 @@ def all_spans(text: str, base: list[tuple[int, int, int]], max_layer: int = 8 <<
             if mark in seen or inner == layer:
                 continue
             seen.add(mark)
-            found |= {(int(a[s]), k, int(b[e - 1])) for s, k, e in base_spans(inner)}
+            found |= {(int(a[s]), k, int(b[e - 1])) for s, k, e in layer_spans(inner, a, b)}
             work.append((inner, a, b))
     return sorted(found)
 

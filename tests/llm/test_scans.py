@@ -155,3 +155,28 @@ def test_pii_rows_and_redaction(spark, tagger):
     assert rows[1]["redacted"] is None and rows[2]["redacted"] == "" and rows[6]["redacted"] == "clean"
     assert rows[3]["redacted"] == "<email>, <phone>" and rows[5]["redacted"].endswith(" <email>")
     assert pii.tag(df.where("false"), tagger).count() == 0
+
+
+@pytest.mark.parametrize(
+    "t, span",
+    [
+        ("password = my%2Dsecret%2Dtoken%2D1234", (0, 37)),
+        ('{"api_key": "\\u0061\\u0062cdefghijklmnop"}', (2, 39)),
+        ("token: password%3A%20abcdefghijkl", (7, 33)),
+        ("secret : &#97;bcdefghijkl", (0, 25)),
+        ("%E9 password = abc%64efghijkl", (4, 29)),
+    ],
+)
+def test_a_plain_key_meets_its_escaped_value(t, span):
+    assert (span[0], 0, span[1]) in secret_scan.all_spans(t, secret_scan.base_spans(t))
+
+
+@pytest.mark.parametrize("width", [12, 20, 76])
+@pytest.mark.parametrize("before", ["", "line_before\n", "x: "])
+def test_base64_over_line_breaks(width, before):
+    plain = "some words that come first, so that lines break " + SECRET
+    noise = "".join(random.Random(3).choices("ghijkl mnopq", k=300))
+    for raw in (plain.encode(), zlib.compress((noise + SECRET + noise).encode()) if before in ("", "x: ") else plain.encode()):
+        body = base64.b64encode(raw).decode()
+        t = before + "\n".join(body[i : i + width] for i in range(0, len(body), width)) + "\nlast words"
+        assert any(k == 0 and s >= len(before) for s, k, _ in secret_scan.all_spans(t, secret_scan.base_spans(t)))
