@@ -34,6 +34,8 @@ HEX_LONG = re.compile(r"[0-9a-f]{16,}")
 ASSIGN_ANY = re.compile(f"(?=({ASSIGN.pattern}))", re.I | re.A)
 
 HAS_PERCENT = re.compile(r"%[0-9A-Fa-f]{2}")
+HEAD = re.compile(rb"\x1f\x8b\x08|BZh[1-9](?:1AY&SY|\x17rE8P\x90)|x[\x01\x5e\x9c\xda]")  # gzip, bz2, zlib
+PIECE = 1 << 16
 PERCENT = re.compile(rb"%[0-9A-Fa-f]{2}")
 ESCAPE = re.compile(r"\\u([0-9A-Fa-f]{4})|\\U([0-9A-Fa-f]{8})|\\x([0-9A-Fa-f]{2})|&#([0-9]{1,7});|&#[xX]([0-9A-Fa-f]{1,6});")
 B64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
@@ -56,35 +58,83 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(out)
 
 
-def _readable(text: str) -> bool:
+def _readable(raw: bytes) -> bool:
+    try:
+        text = raw.decode("utf-8")
+    except ValueError:
+        return False
     return bool(text) and sum(c.isprintable() or c in "\t\r\n" for c in text) >= 0.95 * len(text)
 
 
-def _unpacked(raw: bytes, max_layer: int) -> bytes | None:
-    """What a compressed wrapping holds; None if there is none, it is broken, or it unfolds too far."""
+def _member(raw: bytes, at: int, sink) -> tuple[int, bool]:
+    """One compressed member into ``sink`` by pieces: (where it ends, whether it is whole)."""
+    bz = raw[at : at + 3] == b"BZh"
+    z, rest, pos = bz2.BZ2Decompressor() if bz else zlib.decompressobj(47), b"", at
+    try:
+        while not z.eof:
+            more = z.needs_input if bz else not rest
+            if more:
+                rest = raw[pos : pos + PIECE]
+                pos += len(rest)
+            out = z.decompress(rest, PIECE)
+            if more and not rest and not out:
+                break
+            rest = b"" if bz else z.unconsumed_tail
+            sink(out)
+    except (zlib.error, OSError, EOFError):
+        return pos, False
+    return (pos - len(z.unused_data), True) if z.eof else (pos, False)
+
+
+def _inflated(raw: bytes, at: int, max_layer: int) -> tuple[bytes, int, bool]:
+    """What the compressed stream at ``at`` and the members that adjoin it hold, where they end, and whether they are whole.
+
+    A stream that breaks off gives what came before. Beyond ``max_layer`` bytes it stays closed.
+    """
+    pieces, size, end, whole = [], 0, at, True
+
+    def sink(piece):
+        nonlocal size
+        size += len(piece)
+        if size > max_layer:
+            raise OverflowError
+        pieces.append(piece)
+
     try:
-        if raw[:2] == b"\x1f\x8b" or raw[:1] == b"\x78" and len(raw) > 2 and (raw[0] * 256 + raw[1]) % 31 == 0:
-            z = zlib.decompressobj(47)
-            data = z.decompress(raw, max_layer)
-            return data if z.eof and not z.unconsumed_tail else None
-        if raw[:3] == b"BZh":
-            d = bz2.BZ2Decompressor()
-            data = d.decompress(raw, max_layer)
-            return data if d.eof else None
-    except (zlib.error, OSError, ValueError, EOFError):
-        pass
-    return None
-
-
-def _open(raw: bytes, max_layer: int) -> str | None:
-    """The text in decoded bytes, compressed or plain (bytes that only begin like a compressed wrapping are plain)."""
-    for data in (_unpacked(raw, max_layer), raw):
-        try:
-            if data is not None and _readable(text := data.decode("utf-8")):
-                return text
-        except ValueError:
-            pass
-    return None
+        while whole and HEAD.match(raw, at):
+            end, whole = _member(raw, at, sink)
+            at = end
+            while raw[at : at + 1] == b"\0":  # padding between members
+                at += 1
+    except OverflowError:
+        return b"", end, False
+    return b"".join(pieces), end, whole
+
+
+def _streams(raw: bytes, max_layer: int):
+    """(bytes, start, end in ``raw``) of every compressed stream anywhere in it (what only begins like one holds nothing)."""
+    at = 0
+    while m := HEAD.search(raw, at):
+        data, end, whole = _inflated(raw, m.start(), max_layer)
+        if data:
+            yield data, m.start(), end
+        at = end if whole else m.start() + 1
+
+
+def _packed(raw: bytes, start: np.ndarray, end: np.ndarray, max_layer: int):
+    """Layers of the compressed streams in bytes and of those inside them, to a fixpoint; each maps to its whole stream."""
+    for found, i, j in _streams(raw, max_layer):
+        seen, work = set(), [found]
+        while work:
+            data = work.pop()
+            mark = hashlib.sha256(data).digest()
+            if mark in seen:
+                continue
+            seen.add(mark)
+            if _readable(data):
+                text = data.decode("utf-8")
+                yield text, np.full(len(text), start[i]), np.full(len(text), end[j - 1])
+            work += [x for x, _, _ in _streams(data, max_layer)]
 
 
 def _sizes(text: str) -> np.ndarray:
@@ -128,14 +178,14 @@ def _unescaped(text: str):
 
 
 def _base64_bodies(text: str):
-    """(characters, their places) of each base64 run alone, and of runs joined over single line breaks.
+    """(characters, their places, end with padding) of each base64 run alone, and of runs joined over single line breaks.
 
     A joined run may begin or end with a line that does not belong to it: it is also read from the first line of each
     alignment on, from lines that begin like zlib, and without its last line.
     """
     for m in B64.finditer(text):
         body = m[0].rstrip("=")
-        yield body, np.arange(m.start(), m.start() + len(body))
+        yield body, np.arange(m.start(), m.start() + len(body)), m.end()
     for m in WRAPPED.finditer(text):
         lines = [(x.start(), x[0]) for x in B64_LINE.finditer(text, m.start(), m.end())]
         body = "".join(x for _, x in lines)
@@ -148,7 +198,7 @@ def _base64_bodies(text: str):
                 alignments.add(before % 4)
                 for end in (len(body), len(body) - len(lines[-1][1])):
                     if end - before >= 16:
-                        yield body[before:end], place[before:end]
+                        yield body[before:end], place[before:end], place[end - 1] + 1
             before += len(x)
 
 
@@ -156,23 +206,22 @@ def layers(text: str, max_layer: int):
     """(layer text, start and end in ``text`` of each of its characters): the whole text with the escapes of one type undone,
     and every base64 run."""
     if "%" in text and HAS_PERCENT.search(text):
-        yield _placed(*_percent(text))
+        raw, start, end = _percent(text)
+        yield _placed(raw, start, end)
+        yield from _packed(raw, start, end, max_layer)
     if ("\\" in text or "&#" in text) and ESCAPE.search(text):
         yield _unescaped(text)
-    for body, place in _base64_bodies(text):
+    for body, place, close in _base64_bodies(text):
         if body.islower() or body.isupper():
             continue
         body = body[: len(body) - (len(body) % 4 == 1)].replace("-", "+").replace("_", "/")
         raw = base64.b64decode(body + "=" * (-len(body) % 4))
-        found = _open(raw, max_layer)
-        if found is None:
-            continue
-        if raw == found.encode():  # plain: a character comes from its own groups of four
-            group = np.arange(len(raw)) // 3 * 4
-            yield _placed(raw, place[group], place[np.minimum(group + 3, len(body) - 1)] + 1)
-        else:
-            n = len(found)
-            yield found, np.full(n, place[0]), np.full(n, place[-1] + 1)
+        group = np.arange(len(raw)) // 3 * 4  # a byte comes from its own group of four
+        start, end = place[group], place[np.minimum(group + 3, len(body) - 1)] + 1
+        end[group + 4 >= len(body)] = close
+        if _readable(raw):
+            yield _placed(raw, start, end)
+        yield from _packed(raw, start, end, max_layer)
 
 
 def layer_spans(text: str, start: np.ndarray, end: np.ndarray) -> list[tuple[int, int, int]]:

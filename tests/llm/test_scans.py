@@ -180,3 +180,32 @@ def test_base64_over_line_breaks(width, before):
         body = base64.b64encode(raw).decode()
         t = before + "\n".join(body[i : i + width] for i in range(0, len(body), width)) + "\nlast words"
         assert any(k == 0 and s >= len(before) for s, k, _ in secret_scan.all_spans(t, secret_scan.base_spans(t)))
+
+
+def percent(raw):
+    return "".join(f"%{x:02X}" for x in raw)
+
+
+def base64_of(raw):
+    return base64.b64encode(raw).decode()
+
+
+@pytest.mark.parametrize(
+    "t",
+    [
+        base64_of(gzip.compress(gzip.compress(SECRET.encode()))),
+        base64_of(bz2.compress(zlib.compress(gzip.compress(SECRET.encode())))),
+        base64_of(gzip.compress(b"nothing ") + gzip.compress(SECRET.encode())),
+        base64_of(bz2.compress(b"nothing ") + bz2.compress(SECRET.encode())),
+        base64_of(gzip.compress(SECRET[:15].encode()) + gzip.compress(SECRET[15:].encode())),
+        base64_of(b"a head " + gzip.compress(SECRET.encode()) + b" between " + b"\xff"),
+        percent(gzip.compress(SECRET.encode())),
+        "data=" + urllib.parse.quote(zlib.compress(bz2.compress(SECRET.encode()))) + " end",
+        base64_of(gzip.compress(base64_of(gzip.compress(gzip.compress(SECRET.encode()))).encode())),
+        base64_of(gzip.compress(bytes(random.Random(2).choices(range(32, 127), k=70_000)) + SECRET.encode()) + b"\0" * 9 + gzip.compress(b"x")),
+        base64_of(gzip.compress(SECRET.encode() + bytes(random.Random(2).choices(range(65, 91), k=9_000)))[:-2000]),
+    ],
+)
+def test_compressed_layers_to_a_fixpoint(t):
+    found = secret_scan.all_spans("né " + t, [])
+    assert any(k == 0 and s >= 3 and e <= 3 + len(t) for s, k, e in found)
