@@ -6,8 +6,9 @@ breaks, with compressed bytes inside; a layer is scanned and searched for furthe
 Every character of a layer carries the span of the original text it came from, and hits are reported there.
 
 Null and empty texts have no spans. Repeated rows give repeated rows. Spans count code points, end exclusive.
-A compressed layer that unfolds to more than ``max_layer`` bytes is left closed (a guard against bombs; base spans are
-not concerned). Other columns than the two named ones never enter the plan.
+Bytes that are no UTF-8 are kept and the rest of their layer is read. A compressed layer is scanned whole, in overlapping
+windows; one that unfolds beyond 8 MiB lies in a mapped temporary file meanwhile. A caller may leave layers beyond
+``max_layer`` bytes closed (a guard against bombs; base spans are not concerned). Other columns than the two named ones never enter the plan.
 """
 
 from __future__ import annotations
@@ -15,8 +16,11 @@ from __future__ import annotations
 import base64
 import bz2
 import hashlib
+import mmap
 import re
+import tempfile
 import zlib
+from itertools import product
 
 import numpy as np
 import pyarrow as pa
@@ -35,7 +39,10 @@ ASSIGN_ANY = re.compile(f"(?=({ASSIGN.pattern}))", re.I | re.A)
 
 HAS_PERCENT = re.compile(r"%[0-9A-Fa-f]{2}")
 HEAD = re.compile(rb"\x1f\x8b\x08|BZh[1-9](?:1AY&SY|\x17rE8P\x90)|x[\x01\x5e\x9c\xda]")  # gzip, bz2, zlib
-PIECE = 1 << 16
+PIECE, HELD, WINDOW, OVERLAP = 1 << 16, 8 << 20, 1 << 20, 4096
+RUN_END = re.compile(rb"[^A-Za-z0-9+/_=%\\&#;\s-]")
+WORTH = re.compile(rb"(?i:password|passwd|secret|token|api_?key|%[0-9a-f]{2}|\\[ux]|&#)|AKIA[A-Z0-9]{14}|[0-9a-f]{16}|[A-Za-z0-9+/_-]{16}|[A-Za-z0-9+/_-]{4}[ \t]*\r?\n[ \t]*[A-Za-z0-9+/_-]")
+WIDE = re.compile(rb"(?:[\x20-\x7e]\0){4}|(?:\0[\x20-\x7e]){4}")  # UTF-16 of plain characters
 PERCENT = re.compile(rb"%[0-9A-Fa-f]{2}")
 ESCAPE = re.compile(r"\\u([0-9A-Fa-f]{4})|\\U([0-9A-Fa-f]{8})|\\x([0-9A-Fa-f]{2})|&#([0-9]{1,7});|&#[xX]([0-9A-Fa-f]{1,6});")
 B64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
@@ -58,14 +65,6 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return sorted(out)
 
 
-def _readable(raw: bytes) -> bool:
-    try:
-        text = raw.decode("utf-8")
-    except ValueError:
-        return False
-    return bool(text) and sum(c.isprintable() or c in "\t\r\n" for c in text) >= 0.95 * len(text)
-
-
 def _member(raw: bytes, at: int, sink) -> tuple[int, bool]:
     """One compressed member into ``sink`` by pieces: (where it ends, whether it is whole)."""
     bz = raw[at : at + 3] == b"BZh"
@@ -86,32 +85,65 @@ def _member(raw: bytes, at: int, sink) -> tuple[int, bool]:
     return (pos - len(z.unused_data), True) if z.eof else (pos, False)
 
 
-def _inflated(raw: bytes, at: int, max_layer: int) -> tuple[bytes, int, bool]:
+def _inflated(raw, at: int, max_layer: int | None):
     """What the compressed stream at ``at`` and the members that adjoin it hold, where they end, and whether they are whole.
 
-    A stream that breaks off gives what came before. Beyond ``max_layer`` bytes it stays closed.
+    A stream that breaks off gives what came before. Beyond HELD bytes it goes to a mapped temporary file; beyond
+    ``max_layer`` bytes, if that is given, it stays closed.
     """
-    pieces, size, end, whole = [], 0, at, True
-
-    def sink(piece):
-        nonlocal size
-        size += len(piece)
-        if size > max_layer:
-            raise OverflowError
-        pieces.append(piece)
-
-    try:
-        while whole and HEAD.match(raw, at):
-            end, whole = _member(raw, at, sink)
-            at = end
-            while raw[at : at + 1] == b"\0":  # padding between members
-                at += 1
-    except OverflowError:
-        return b"", end, False
-    return b"".join(pieces), end, whole
-
-
-def _streams(raw: bytes, max_layer: int):
+    size, end, whole = 0, at, True
+    with tempfile.SpooledTemporaryFile(HELD) as out:
+
+        def sink(piece):
+            nonlocal size
+            size += len(piece)
+            if max_layer is not None and size > max_layer:
+                raise OverflowError
+            out.write(piece)
+
+        try:
+            while whole and HEAD.match(raw, at):
+                end, whole = _member(raw, at, sink)
+                at = end
+                while raw[at : at + 1] == b"\0":  # padding between members
+                    at += 1
+        except OverflowError:
+            return b"", end, False
+        if size > HELD:
+            out.flush()
+            return mmap.mmap(out.fileno(), 0, access=mmap.ACCESS_READ), end, whole
+        out.seek(0)
+        return out.read(), end, whole
+
+
+def _windows(data):
+    """Start and end of overlapping parts of bytes; no part ends inside a run of encoded characters."""
+    at = 0
+    while True:
+        m = RUN_END.search(data, at + WINDOW)
+        end = m.start() if m else len(data)
+        yield max(0, at - OVERLAP), end
+        if end >= len(data):
+            return
+        at = end
+
+
+def _readings(raw: bytes):
+    """(text, first and last byte of each character): as UTF-8, every other byte kept as itself, and as UTF-16 where that shows."""
+    if WORTH.search(raw):
+        found = raw.decode("utf-8", "surrogateescape")
+        size = _sizes(found)
+        last = np.cumsum(size) - 1
+        yield found, last - size + 1, last
+    if WIDE.search(raw):
+        for order, shift in product(("utf-16-le", "utf-16-be"), (0, 1)):
+            code = np.frombuffer(raw, "<u2" if order == "utf-16-le" else ">u2", (len(raw) - shift) // 2, shift).astype("<u4")
+            code = np.where((code >= 0xD800) & (code < 0xE000), np.uint32(0xFFFD), code)
+            first = np.arange(len(code)) * 2 + shift
+            yield code.astype("<u4").tobytes().decode("utf-32-le"), first, first + 1
+
+
+def _streams(raw: bytes, max_layer: int | None):
     """(bytes, start, end in ``raw``) of every compressed stream anywhere in it (what only begins like one holds nothing)."""
     at = 0
     while m := HEAD.search(raw, at):
@@ -121,7 +153,7 @@ def _streams(raw: bytes, max_layer: int):
         at = end if whole else m.start() + 1
 
 
-def _packed(raw: bytes, start: np.ndarray, end: np.ndarray, max_layer: int):
+def _packed(raw: bytes, start: np.ndarray, end: np.ndarray, max_layer: int | None):
     """Layers of the compressed streams in bytes and of those inside them, to a fixpoint; each maps to its whole stream."""
     for found, i, j in _streams(raw, max_layer):
         seen, work = set(), [found]
@@ -131,9 +163,9 @@ def _packed(raw: bytes, start: np.ndarray, end: np.ndarray, max_layer: int):
             if mark in seen:
                 continue
             seen.add(mark)
-            if _readable(data):
-                text = data.decode("utf-8")
-                yield text, np.full(len(text), start[i]), np.full(len(text), end[j - 1])
+            for x, y in _windows(data):
+                for text, _, _ in _readings(data[x:y]):
+                    yield text, np.full(len(text), start[i]), np.full(len(text), end[j - 1])
             work += [x for x, _, _ in _streams(data, max_layer)]
 
 
@@ -143,14 +175,6 @@ def _sizes(text: str) -> np.ndarray:
     return np.where((code >= 0xDC80) & (code <= 0xDCFF), 1, 1 + (code >= 0x80).astype(np.int64) + (code >= 0x800) + (code >= 0x10000))
 
 
-def _placed(raw: bytes, start: np.ndarray, end: np.ndarray):
-    """The text of bytes, with start and end of each character from those of the bytes; no byte is left out."""
-    found = raw.decode("utf-8", "surrogateescape")
-    size = _sizes(found)
-    first = np.cumsum(size) - size
-    return found, start[first], end[first + size - 1]
-
-
 def _percent(text: str):
     """(bytes, start, end of each) of the whole text with its URL escapes undone."""
     raw = text.encode("utf-8", "surrogateescape")
@@ -202,25 +226,24 @@ def _base64_bodies(text: str):
             before += len(x)
 
 
-def layers(text: str, max_layer: int):
+def layers(text: str, max_layer: int | None):
     """(layer text, start and end in ``text`` of each of its characters): the whole text with the escapes of one type undone,
     and every base64 run."""
     if "%" in text and HAS_PERCENT.search(text):
         raw, start, end = _percent(text)
-        yield _placed(raw, start, end)
+        for found, first, last in _readings(raw):
+            yield found, start[first], end[last]
         yield from _packed(raw, start, end, max_layer)
     if ("\\" in text or "&#" in text) and ESCAPE.search(text):
         yield _unescaped(text)
     for body, place, close in _base64_bodies(text):
-        if body.islower() or body.isupper():
-            continue
         body = body[: len(body) - (len(body) % 4 == 1)].replace("-", "+").replace("_", "/")
         raw = base64.b64decode(body + "=" * (-len(body) % 4))
         group = np.arange(len(raw)) // 3 * 4  # a byte comes from its own group of four
         start, end = place[group], place[np.minimum(group + 3, len(body) - 1)] + 1
         end[group + 4 >= len(body)] = close
-        if _readable(raw):
-            yield _placed(raw, start, end)
+        for found, first, last in _readings(raw):
+            yield found, start[first], end[last]
         yield from _packed(raw, start, end, max_layer)
 
 
@@ -236,7 +259,7 @@ def layer_spans(text: str, start: np.ndarray, end: np.ndarray) -> list[tuple[int
     return out
 
 
-def all_spans(text: str, base: list[tuple[int, int, int]], max_layer: int = 8 << 20) -> list[tuple[int, int, int]]:
+def all_spans(text: str, base: list[tuple[int, int, int]], max_layer: int | None = None) -> list[tuple[int, int, int]]:
     """Base spans and those found in layers, mapped to ``text``."""
     found, seen, work = set(base), {hashlib.sha256(text.encode("utf-8", "surrogatepass")).digest()}, [(text, None, None)]
     while work:
@@ -259,7 +282,7 @@ def joined(spans) -> str:
     return ",".join(f"{KINDS[k]}:{s}:{e}" for s, k, e in spans)
 
 
-def scan(df: DataFrame, max_layer: int = 8 << 20, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def scan(df: DataFrame, max_layer: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_assign, n_access, n_hex (of the base rules), base_sha256, spans."""
     schema = "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string"
     nothing = hashlib.sha256(b"").hexdigest()

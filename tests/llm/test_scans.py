@@ -209,3 +209,34 @@ def base64_of(raw):
 def test_compressed_layers_to_a_fixpoint(t):
     found = secret_scan.all_spans("né " + t, [])
     assert any(k == 0 and s >= 3 and e <= 3 + len(t) for s, k, e in found)
+
+
+@pytest.mark.parametrize(
+    "t",
+    [
+        base64_of(bytes(range(128, 256)) + SECRET.encode() + bytes(range(128, 256))),
+        base64_of(("é" * 40 + " " + SECRET + " ü").encode("latin-1")),
+        base64_of(SECRET.encode("utf-16")),
+        base64_of(SECRET.encode("utf-16-be")),
+        base64_of(b"\x07" + SECRET.encode("utf-16-le")),
+        base64_of(gzip.compress(b"\x00\xff\x01" * 500 + SECRET.encode() + b"\xfe" * 500)),
+        "%E9%FF " + urllib.parse.quote(SECRET, safe=""),
+        percent(SECRET.encode("utf-16-le")),
+        "a_line_before_it\n" + "\n".join(base64_of(b"some words " + SECRET.encode())[i : i + 12] for i in range(0, 48, 12)),
+    ],
+)
+def test_bytes_that_are_no_text_do_not_hide_the_rest(t):
+    assert any(k == 0 for _, k, _ in secret_scan.all_spans("né " + t, []))
+
+
+def test_base64_of_one_case():
+    t = base64_of(b"004" * 6)
+    assert t.isupper() and (0, 2, len(t)) in secret_scan.all_spans(t, [])
+
+
+@pytest.mark.parametrize("filler", [b" some words, ", b"\n", b"abcdefgh"])
+def test_large_compressed_layers_are_scanned_whole(filler):
+    n = (9 << 20) // len(filler)
+    for raw in (filler * n + b" " + SECRET.encode(), b"x" + filler * (n // 9) + b" " + base64_of(SECRET.encode()).encode() + b" " + filler * n):
+        t = base64_of(gzip.compress(gzip.compress(raw)))
+        assert (0, 0, len(t)) in secret_scan.all_spans(t, [])
