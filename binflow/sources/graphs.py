@@ -119,18 +119,30 @@ def co_supplier(spark: SparkSession, d: str) -> Graph:
 
 def doc_tokens(spark: SparkSession, d: str) -> DataFrame:
     """Distinct (doc_id, token) of the shorter documents."""
-    t = table(spark, d, "documents").where("n_chars < 3000").select("doc_id", F.explode(F.split("text", " ")).alias("token"))
+    return _tokens(table(spark, d, "documents").where("n_chars < 3000"))
+
+
+def _tokens(documents: DataFrame) -> DataFrame:
+    t = documents.select("doc_id", F.explode(F.split("text", " ")).alias("token"))
     return t.where("token <> ''").distinct()
 
 
 def doc_token(spark: SparkSession, d: str) -> Graph:
-    """Documents and their tokens, both ways; tokens are numbered past the documents in their order."""
-    pairs = doc_tokens(spark, d)
+    """The shorter documents and their tokens, both ways; tokens are numbered past the documents in their order."""
+    return _doc_token(spark, d, doc_tokens(spark, d), "doc_token")
+
+
+def doc_token_whole(spark: SparkSession, d: str) -> Graph:
+    """The same of all documents."""
+    return _doc_token(spark, d, _tokens(table(spark, d, "documents")), "doc_token_whole")
+
+
+def _doc_token(spark: SparkSession, d: str, pairs: DataFrame, name: str) -> Graph:
     docs = table(spark, d, "documents").count()
     names = dense_labels(pairs.select("token").distinct(), "token")
     n = docs + pairs.agg(F.count_distinct("token")).first()[0]
     e = pairs.join(names, "token").select(F.col("doc_id").alias("a"), (F.col("label") + docs).alias("b"))
-    return Graph("doc_token", both_ways(e), n, True)
+    return Graph(name, both_ways(e), n, True)
 
 
 def page_tokens(spark: SparkSession, d: str) -> DataFrame:

@@ -31,6 +31,8 @@ GRAPHS: dict[str, tuple[str, str]] = {  # name -> (common tables ending in edges
     "turn_chain": ("labelled AS (SELECT conv_id, turn, row_number() OVER (ORDER BY conv_id, turn) - 1 AS label FROM conversations), edges AS MATERIALIZED (SELECT * FROM (SELECT label AS src, lead(label) OVER (PARTITION BY conv_id ORDER BY turn) AS dst FROM labelled) WHERE dst IS NOT NULL)", "(SELECT count(*) FROM conversations)"),
 }
 
+DOC_TOKEN_WHOLE = (GRAPHS["doc_token"][0].replace(" WHERE n_chars < 3000", ""), GRAPHS["doc_token"][1])
+
 
 def uniform_graph(n: int, k: int, seed: int = 0) -> tuple[str, str]:
     a, b = (f"{mixed_sql(f'2 * range + {j}', add=11 + seed)} % {n}" for j in (0, 1))

@@ -9,7 +9,7 @@ from ..functions import bins
 from ..operators import layout, propagate, rank, spmv
 from ..session import table
 from ..sources import graphs as G
-from .oracle import rank_sql, rounds, with_graph
+from .oracle import DOC_TOKEN_WHOLE, rank_sql, rounds, with_graph
 from .registry import query
 
 ROUNDS, WIDTH = 3, 2048
@@ -25,6 +25,8 @@ for _s in rank.STRATEGIES:
 for _s in ("pull", "pb", "dpb"):
     for _k, _g in SHORT.items():
         query(f"rank_{_s}__{_k}", rank_sql(_g, ROUNDS))(_rank(_s, _g))
+for _s in ("pull", "pb", "dpb"):
+    query(f"rank_{_s}__g2b_whole", rank_sql(DOC_TOKEN_WHOLE, ROUNDS))(lambda spark, d, s=_s: rank.STRATEGIES[s](G.doc_token_whole(spark, d), WIDTH, iterations=ROUNDS, arith="fixed"))
 query("rank_one_step", rank_sql("order_part", 1))(lambda spark, d: rank.one_step(G.order_part(spark, d), "fixed"))
 
 

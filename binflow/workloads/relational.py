@@ -9,7 +9,7 @@ from ..operators import layout, rank
 from ..session import table
 from ..sources import graphs as G
 from ..streaming import edges as S
-from .oracle import rounds, with_graph
+from .oracle import DOC_TOKEN_WHOLE, rounds, with_graph
 from .registry import query
 
 
@@ -70,6 +70,9 @@ for _n in ("co_part", "doc_token", "page_links", "vector_similarity", "order_his
     query(f"{_n}_edges", with_graph(_n, "SELECT src, dst FROM edges"))(lambda spark, d, n=_n: G.SUITE[n](spark, d).edges)
 
 
+query("doc_token_edges_whole", with_graph(DOC_TOKEN_WHOLE, "SELECT src, dst FROM edges"))(lambda spark, d: G.doc_token_whole(spark, d).edges)
+
+
 @query("events_json_key_graph", "SELECT user_id AS src, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events WHERE event_type IN (SELECT min(event_type) FROM events) GROUP BY 1, 2")
 def _(spark, d):
     e = table(spark, d, "events")

@@ -9,7 +9,7 @@ from ..functions import bins
 from ..operators import layout, rank
 from ..plans import counted, model, published
 from ..sources import graphs as G
-from .oracle import GRAPHS, kronecker_graph, misses_sql, uniform_graph, with_graph
+from .oracle import DOC_TOKEN_WHOLE, GRAPHS, kronecker_graph, misses_sql, uniform_graph, with_graph
 from .registry import query
 
 # Model points: name, n, k, b, c, r (the first is the blueprint's check point).
@@ -318,20 +318,23 @@ def _(spark, d):
     return g.edges.agg(F.count("*").alias("m"), F.count_distinct("src").alias("touched")).select(F.lit(g.n).cast("long").alias("n"), "m", F.round(F.col("m") / g.n, 6).alias("k"), "touched")
 
 
-def _stats_sql(g):
-    return with_graph(g, f"SELECT '{g}' AS graph, n, (SELECT count(*) FROM edges) AS m, n - (SELECT count(DISTINCT src) FROM edges) AS dangling, (SELECT max(c) FROM (SELECT count(*) AS c FROM edges GROUP BY src)) AS max_outdeg FROM gn")
+def _stats_sql(g, of=None):
+    return with_graph(of or g, f"SELECT '{g}' AS graph, n, (SELECT count(*) FROM edges) AS m, n - (SELECT count(DISTINCT src) FROM edges) AS dangling, (SELECT max(c) FROM (SELECT count(*) AS c FROM edges GROUP BY src)) AS max_outdeg FROM gn")
 
 
-@query("suite_stats", " UNION ALL ".join(f"SELECT * FROM ({_stats_sql(g)})" for g in GRAPHS))
-def _(spark, d):
+def _suite_stats(spark, d, suite):
     rows = []
-    for name, f in G.SUITE.items():
+    for name, f in suite.items():
         g = f(spark, d)
         o = g.out_degrees().agg(F.coalesce(F.sum("outdeg"), F.lit(0)).alias("m"), F.count("*").alias("s"), F.max("outdeg").alias("max_outdeg"))
         rows.append(o.select(F.lit(name).alias("graph"), F.lit(g.n).cast("long").alias("n"), "m", (F.lit(g.n) - F.col("s")).alias("dangling"), "max_outdeg"))
     return _union(rows)
 
 
+query("suite_stats", " UNION ALL ".join(f"SELECT * FROM ({_stats_sql(g)})" for g in GRAPHS))(lambda spark, d: _suite_stats(spark, d, G.SUITE))
+query("suite_stats_whole", " UNION ALL ".join(f"SELECT * FROM ({_stats_sql(g, DOC_TOKEN_WHOLE if g == 'doc_token' else None)})" for g in GRAPHS))(lambda spark, d: _suite_stats(spark, d, G.SUITE | {"doc_token": G.doc_token_whole}))
+
+
 @query("degrees", with_graph("order_history", "SELECT range AS vid, coalesce(o, 0) AS outdeg, coalesce(i, 0) AS indeg FROM range((SELECT n FROM gn)) LEFT JOIN (SELECT src, count(*) AS o FROM edges GROUP BY 1) ON src = range LEFT JOIN (SELECT dst, count(*) AS i FROM edges GROUP BY 1) ON dst = range"))
 def _(spark, d):
     return layout.degrees(G.order_history(spark, d))
@@ -342,6 +345,11 @@ def _(spark, d):
     return G.doc_token(spark, d).out_degrees().groupBy(F.floor(F.log2("outdeg")).alias("bucket")).agg(F.count("*").alias("vertices"))
 
 
+@query("degree_histogram_whole", with_graph(DOC_TOKEN_WHOLE, "SELECT CAST(floor(log2(c)) AS BIGINT) AS bucket, count(*) AS vertices FROM (SELECT count(*) AS c FROM edges GROUP BY src) GROUP BY 1"))
+def _(spark, d):
+    return G.doc_token_whole(spark, d).out_degrees().groupBy(F.floor(F.log2("outdeg")).alias("bucket")).agg(F.count("*").alias("vertices"))
+
+
 @query("diagonal_spread", " UNION ALL ".join(f"SELECT * FROM ({with_graph(g, f'''SELECT '{g}' AS graph, count(*) AS m, round(avg(abs(src - dst)), 6) AS mean_distance, max(abs(src - dst)) AS max_distance, CAST(sum(CASE WHEN abs(src - dst) < 16 THEN 1 ELSE 0 END) AS BIGINT) AS within_line FROM edges''')})" for g in ("order_history", "order_history_nat", "order_history_rnd")))
 def _(spark, d):
     return _union(layout.diagonal_spread(G.SUITE[g](spark, d)).select(F.lit(g).alias("graph"), "*") for g in ("order_history", "order_history_nat", "order_history_rnd"))
