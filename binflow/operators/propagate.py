@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from itertools import count
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -22,32 +23,33 @@ def propagate(edges: DataFrame, state: DataFrame, message: Column, combine: str
     return m.repartition(F.col("bin_id")).groupBy("bin_id", "dst").agg(COMBINE[combine]("m").alias("value")).select("dst", "value")
 
 
-def relax(g: Graph, first: DataFrame, message: Column, rounds: int, edges: DataFrame | None = None, stop_early: bool = True) -> DataFrame:
-    """(vid, value): repeated min-supersteps from ``first`` (vid, value), only changed vertices sending each time."""
+def relax(g: Graph, first: DataFrame, message: Column, rounds: int | None, edges: DataFrame | None = None, stop_early: bool = True) -> DataFrame:
+    """(vid, value): repeated min-supersteps from ``first`` (vid, value), only changed vertices sending each time; without a
+    number of rounds until nothing changes (messages that get ever smaller around a cycle never end)."""
     edges = g.edges if edges is None else edges
     state, front = first, first
-    for i in range(rounds):
+    for i in count() if rounds is None else range(rounds):
         got = propagate(edges, state, message, "min", frontier=front.select("vid"))
         new = state.join(got.withColumnRenamed("dst", "vid"), "vid", "full").select("vid", F.col("value").alias("_o") if False else state["value"].alias("_o"), got["value"].alias("_n"))
         new = cut(new.select("vid", F.least("_o", "_n").alias("value"), F.coalesce(F.col("_n") < F.col("_o"), F.col("_n").isNotNull()).alias("changed")))
         state, front = new.select("vid", "value"), new.where("changed")
-        if stop_early and i + 1 < rounds and front.isEmpty():
+        if (rounds is None or stop_early and i + 1 < rounds) and front.isEmpty():
             break
     return state
 
 
-def min_labels(g: Graph, rounds: int) -> DataFrame:
+def min_labels(g: Graph, rounds: int | None) -> DataFrame:
     """Smallest vertex id within ``rounds`` hops against the edges (components of a symmetric graph, run to the end)."""
     return relax(g, g.vertices().select("vid", F.col("vid").alias("value")), F.col("value"), rounds)
 
 
-def hops(g: Graph, source: int, rounds: int) -> DataFrame:
+def hops(g: Graph, source: int, rounds: int | None) -> DataFrame:
     """Number of edges from a source, as far as ``rounds`` reach."""
     first = g.spark.range(source, source + 1).select(F.col("id").alias("vid"), F.lit(0).cast("long").alias("value"))
     return relax(g, first, F.col("value") + 1, rounds)
 
 
-def distances(g: Graph, weighted: DataFrame, source: int, rounds: int) -> DataFrame:
+def distances(g: Graph, weighted: DataFrame, source: int, rounds: int | None) -> DataFrame:
     """Least sum of weights from a source over at most ``rounds`` edges. ``weighted``: src, dst, w."""
     first = g.spark.range(source, source + 1).select(F.col("id").alias("vid"), F.lit(0).cast("long").alias("value"))
     return relax(g, first, F.col("value") + F.col("w"), rounds, weighted)

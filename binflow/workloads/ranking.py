@@ -268,7 +268,7 @@ def _walk(start: str, step: str, graph: str = "order_history", least: int = 4) -
 def _(spark, d):
     g = G.turn_chain(spark, d)
     both = G.Graph(g.name, G.both_ways(g.edges, "src", "dst"), g.n, True)
-    return propagate.min_labels(both, 8)
+    return propagate.min_labels(both, None)
 
 
 @query("propagate_hops", _walk("SELECT CAST(0 AS BIGINT) AS vid, CAST(0 AS BIGINT) AS value", "value + 1", "order_part").replace("FROM ed JOIN", "FROM edges JOIN"))
@@ -282,6 +282,17 @@ def _(spark, d):
     return propagate.distances(g, g.edges.withColumn("w", 1 + (F.col("src") + F.col("dst")) % 7), 0, 4)
 
 
+@query("propagate_hops_whole")
+def _(spark, d):
+    return propagate.hops(G.order_part(spark, d), 0, None)
+
+
+@query("propagate_weighted_dist_whole")
+def _(spark, d):
+    g = G.order_part(spark, d)
+    return propagate.distances(g, g.edges.withColumn("w", 1 + (F.col("src") + F.col("dst")) % 7), 0, None)
+
+
 # --- products
 
 

@@ -16,3 +16,30 @@ def test_whole_documents_against_sql(spark, sf, duck, name):
 def test_long_documents_are_in_the_graph(spark, sf, duck):
     want = duck.sql("SELECT count(*) FROM (SELECT DISTINCT doc_id, unnest(string_split(text, ' ')) AS token FROM documents) WHERE token <> ''").fetchall()[0][0]
     assert G.doc_token_whole(spark, sf).edges.count() == 2 * want > G.doc_token(spark, sf).edges.count()
+
+
+def least(edges, source):
+    """Dijkstra's distances by (src, dst, w)."""
+    import heapq
+
+    out, done, heap = {}, {}, [(0, source)]
+    for s, t, w in edges:
+        out.setdefault(s, []).append((t, w))
+    while heap:
+        x, v = heapq.heappop(heap)
+        if v not in done:
+            done[v] = x
+            for t, w in out.get(v, ()):
+                heapq.heappush(heap, (x + w, t))
+    return done
+
+
+@pytest.mark.parametrize("name, weight", [("propagate_hops_whole", lambda s, t: 1), ("propagate_weighted_dist_whole", lambda s, t: 1 + (s + t) % 7)])
+def test_distances_to_the_end(spark, sf, name, weight):
+    edges = [(r["src"], r["dst"], weight(r["src"], r["dst"])) for r in G.order_part(spark, sf).edges.collect()]
+    assert {r["vid"]: r["value"] for r in QUERIES[name](spark, sf).collect()} == least(edges, 0)
+
+
+def test_labels_of_a_long_conversation(spark, tmp_path):
+    spark.sql("SELECT 1L AS conv_id, id AS turn, 'user' AS role, 'x' AS text FROM range(14)").coalesce(1).write.parquet(str(tmp_path / "conversations.parquet"))
+    assert {r["value"] for r in QUERIES["propagate_min_labels"](spark, str(tmp_path)).collect()} == {0}
