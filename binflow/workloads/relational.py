@@ -81,6 +81,12 @@ def _(spark, d):
     return e.where(F.col("event_type").isin([kind])).groupBy(F.col("user_id").alias("src"), k.alias("k")).agg(F.count("*").alias("n"))
 
 
+@query("events_json_key_graph_whole", "SELECT event_type, user_id AS src, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events GROUP BY 1, 2, 3")
+def _(spark, d):
+    k = F.from_json("props", "k long")["k"]
+    return table(spark, d, "events").groupBy("event_type", F.col("user_id").alias("src"), k.alias("k")).agg(F.count("*").alias("n"))
+
+
 @query("succession_by_day", f"SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*) AS edges FROM (SELECT ts, {RAW.removeprefix('SELECT ')}) WHERE src <> dst GROUP BY 1")
 def _(spark, d):
     w = Window.partitionBy("event_type").orderBy("ts", "event_id")

@@ -43,3 +43,9 @@ def test_distances_to_the_end(spark, sf, name, weight):
 def test_labels_of_a_long_conversation(spark, tmp_path):
     spark.sql("SELECT 1L AS conv_id, id AS turn, 'user' AS role, 'x' AS text FROM range(14)").coalesce(1).write.parquet(str(tmp_path / "conversations.parquet"))
     assert {r["value"] for r in QUERIES["propagate_min_labels"](spark, str(tmp_path)).collect()} == {0}
+
+
+def test_every_event_counts(spark, sf, duck):
+    got = QUERIES["events_json_key_graph_whole"](spark, sf).toPandas()
+    same_rows(got, duck.sql(ORACLES["events_json_key_graph_whole"]).df())
+    assert got["n"].sum() == duck.sql("SELECT count(*) FROM events").fetchall()[0][0]
