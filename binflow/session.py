@@ -20,6 +20,13 @@ def build_session(master: str = "local[8]", partitions: int = 8, **conf: str) ->
         b = b.config(k, v)
     spark = b.getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
+    return tuned(spark)
+
+
+def tuned(spark: SparkSession) -> SparkSession:
+    """Lets joins on two keys use a layout that is clustered by one of them: blocks and slots then stay where they are while
+    scores come to them. Never set behind a caller's back; results do not depend on it."""
+    spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
     return spark
 
 
@@ -41,16 +48,35 @@ def ship(spark: SparkSession) -> SparkSession:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share (``spark.checkpoint.dir``); a folder of our own only where that is unset."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
-    return (root or f"file://{tempfile.gettempdir()}/binflow-shared").rstrip("/")
+    """The folder all executors share: ``spark.checkpoint.dir``, else the context's checkpoint folder. A local session with
+    neither gets a temporary one; on a cluster that is an error, since executors would not see each other's files."""
+    sc = spark.sparkContext
+    root = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
+    if not root:
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+        sc.setCheckpointDir(f"file://{tempfile.mkdtemp(prefix='binflow-shared-')}")
+        root = sc.getCheckpointDir()
+    return root.rstrip("/")
 
 
 def cut(df: DataFrame) -> DataFrame:
     """Materialises ``df`` reliably (Parquet in the shared folder) and forgets its lineage."""
     path = f"{shared_dir(df.sparkSession)}/cut-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._cut_path = path
+    return out
+
+
+def discard(*cuts: DataFrame) -> None:
+    """Deletes the files of cuts that nothing reads any more (what was made of them has been cut itself)."""
+    for df in cuts:
+        path = getattr(df, "_cut_path", None)
+        if path:
+            spark = df.sparkSession
+            where = spark._jvm.org.apache.hadoop.fs.Path(path)
+            where.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(where, True)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
@@ -59,18 +85,31 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
     return df.select(*columns) if columns else df
 
 
+def _moved(df: DataFrame, jsession, spark: SparkSession) -> DataFrame:
+    """The same plan under another session's settings."""
+    dataset = spark._jvm.org.apache.spark.sql.classic.Dataset
+    return DataFrame(dataset.ofRows(jsession, df._jdf.logicalPlan()), spark)
+
+
 def pinned(df: DataFrame, *keys: str) -> DataFrame:
     """A layout: ``df`` clustered by ``keys`` and checkpointed reliably. The checkpoint keeps the clustering, so later joins and
-    sums on the keys need no exchange, and an executor that is lost costs no recomputation."""
+    sums on the keys need no exchange, and an executor that is lost costs no recomputation.
+
+    The rows are dealt out under a copy of the session's settings without adaptive planning, as an adaptive plan would not tell how its
+    rows are clustered; what makes them is written first, under the settings as they are.
+    """
     spark = df.sparkSession
     if not spark.sparkContext.getCheckpointDir():
         spark.sparkContext.setCheckpointDir(shared_dir(spark))
-    adaptive = spark.conf.get("spark.sql.adaptive.enabled")
-    spark.conf.set("spark.sql.adaptive.enabled", "false")  # an adaptive plan would not tell how its rows are clustered
-    try:
-        return (df.repartition(layout_partitions(spark), *keys) if keys else df).checkpoint()
-    finally:
-        spark.conf.set("spark.sql.adaptive.enabled", adaptive)
+    if not keys:
+        return df.checkpoint()
+    made = df if hasattr(df, "_cut_path") else cut(df)
+    plain = spark._jsparkSession.cloneSession()
+    plain.conf().set("spark.sql.adaptive.enabled", "false")
+    dealt = _moved(made, plain, spark).repartition(layout_partitions(spark), *keys).checkpoint()
+    if made is not df:
+        discard(made)
+    return _moved(dealt, spark._jsparkSession, spark)
 
 
 def layout_partitions(spark: SparkSession) -> int:
