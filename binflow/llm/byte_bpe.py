@@ -18,7 +18,7 @@ from functools import lru_cache
 import numpy as np
 import pyarrow as pa
 
-from .common import ragged_index
+from .common import ragged_index, resident
 
 # Letters and numbers that Unicode 16 added (both tokenizer libraries use Unicode 16).
 UNICODE16_LETTERS = [
@@ -207,7 +207,6 @@ class Vocabulary:
         return self._pairs
 
     @staticmethod
-    @lru_cache(maxsize=4)
     def ranks(path: str) -> "Vocabulary":
         """A rank file: any two tokens merge whose joined bytes are a token; its rank is the priority."""
         with open(path, "rb") as f:
@@ -221,7 +220,6 @@ class Vocabulary:
         return Vocabulary({i: b for b, i in ids.items()}, pairs, {})
 
     @staticmethod
-    @lru_cache(maxsize=4)
     def merges(path: str) -> "Vocabulary":
         """A tokenizer file with a merge list; its place in the list is the priority. Added tokens are special."""
         with open(path, encoding="utf-8") as f:
@@ -332,14 +330,16 @@ NEVER = np.int64(1) << 30
 
 
 class Encoder:
-    """A vocabulary with its cache of merged pieces. One lives in each Python worker."""
+    """A vocabulary with its cache of merged pieces and the strings proven to be one token. One lives in each Python worker."""
 
-    def __init__(self, vocabulary: Vocabulary, cache_size: int = 150_000):
-        self.v, self.limit = vocabulary, cache_size
+    def __init__(self, vocabulary: Vocabulary, cache_size: int = 150_000, cache_bytes: int = 16 << 20):
+        self.v, self.limit, self.limit_bytes = vocabulary, cache_size, cache_bytes
+        self.proven: frozenset[bytes] | None = None
         self._clear()
 
     def _clear(self):
         self.slot: dict[bytes, int] = {}
+        self.held = 0  # bytes of the pieces
         self.flat = np.zeros(0, np.int32)
         self.start = np.zeros(0, np.int64)
         self.count = np.zeros(0, np.int64)
@@ -349,10 +349,12 @@ class Encoder:
         slots = np.fromiter((get(p, -1) for p in pieces), np.int64, len(pieces))
         miss = np.flatnonzero(slots < 0)
         if len(miss):
-            if len(self.slot) + len(miss) > self.limit and self.slot:
+            new = [pieces[i] for i in miss]
+            size = sum(map(len, new))
+            if self.slot and (len(self.slot) + len(miss) > self.limit or self.held + size > self.limit_bytes):
                 self._clear()
                 return self._slots(pieces)
-            new = [pieces[i] for i in miss]
+            self.held += size
             flat, counts = self.v.merge(new)
             base = len(self.count)
             self.start = np.r_[self.start, len(self.flat) + np.cumsum(counts) - counts]
@@ -435,21 +437,21 @@ class Encoder:
         return data, np.r_[0, np.cumsum(length)][id_offsets]
 
 
-@lru_cache(maxsize=4)
 def encoder(path: str) -> Encoder:
     """The worker's encoder of a vocabulary file (rank file or merge list)."""
-    return Encoder(Vocabulary.merges(path) if path.endswith(".json") else Vocabulary.ranks(path))
+    return resident(("encoder", path), lambda: Encoder(Vocabulary.merges(path) if path.endswith(".json") else Vocabulary.ranks(path)))
 
 
-@lru_cache(maxsize=4)
 def whole_tokens(path: str) -> frozenset[bytes]:
     """Proof of the shortcut: the vocabulary strings that, merged from their bytes, come out as one token.
 
     Each string goes through the merges as a piece of its own; what comes out as one id is counted
     without merging from then on. A string that is not reachable by merges is left out.
     """
-    v = encoder(path).v
-    special = set(v.special.values())
-    words = [b for i, b in enumerate(v.bytes_of) if b and i not in special]
-    _, counts = v.merge(words)
-    return frozenset(w for w, c in zip(words, counts.tolist()) if c == 1)
+    e = encoder(path)
+    if e.proven is None:
+        special = set(e.v.special.values())
+        words = [b for i, b in enumerate(e.v.bytes_of) if b and i not in special]
+        _, counts = e.v.merge(words)
+        e.proven = frozenset(w for w, c in zip(words, counts.tolist()) if c == 1)
+    return e.proven

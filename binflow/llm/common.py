@@ -1,45 +1,16 @@
-"""Shared helpers of the training-data operators: table access, reliable cuts of lineage, Arrow byte views."""
+"""Shared helpers of the training-data operators: Arrow byte views, blocks of rows, memory of Python workers."""
 
 from __future__ import annotations
 
 import ctypes
-import tempfile
-import uuid
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..session import ship
-
-
-def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
-    """One of the given tables, pruned to ``columns``; other columns (clashing names included) never get in."""
-    df = ship(spark).read.parquet(f"{sf_dir}/{name}.parquet")
-    return df.select(*columns) if columns else df
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: ``spark.checkpoint.dir``; a folder of our own only where that is unset."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
-    if not root:
-        root = f"file://{tempfile.gettempdir()}/binflow-shared"
-    return root.rstrip("/")
-
-
-def cut(df: DataFrame) -> DataFrame:
-    """Materialise ``df`` once, reliably: written as Parquet to the shared folder and read again.
-
-    The copy survives lost executors, is compressed and pruned on reading, and carries no lineage.
-    """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/cut-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+from ..session import cut, discard, shared_dir, ship, table
 
 
 def utf8_view(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -56,8 +27,22 @@ def utf8_view(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
+_resident: dict = {}
+
+
+def resident(key, make):
+    """``make()``, kept in this worker until another key is asked for: a worker that is used again by another operator holds
+    one large table (a vocabulary with its cache, say), not one for each operator it has run."""
+    if key not in _resident:
+        _resident.clear()
+        _resident[key] = make()
+    return _resident[key]
+
+
 def tidy(batches):
-    """The same batches; memory that Arrow and the C library keep for later is given back after each."""
+    """The same batches; memory that Arrow and the C library keep for later is given back after each. Arrow takes its memory
+    from the C library, so that there is one place where free memory can pile up."""
+    pa.set_memory_pool(pa.system_memory_pool())
     try:
         trim = ctypes.CDLL(None).malloc_trim
     except (OSError, AttributeError):  # another C library
@@ -70,7 +55,7 @@ def tidy(batches):
             trim(0)
 
 
-def row_blocks(offsets: np.ndarray, limit: int = 2 << 20):
+def row_blocks(offsets: np.ndarray, limit: int = 1 << 20):
     """Runs (first, last) of rows with at most ``limit`` bytes each; a longer row stands alone."""
     i, n = 0, len(offsets) - 1
     while i < n:
@@ -113,4 +98,4 @@ def tokenizer_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-__all__ = ["F", "carried", "cut", "hash_sample", "ragged_index", "row_blocks", "shared_dir", "table", "tidy", "tokenizer_path", "utf8_view"]
+__all__ = ["F", "carried", "cut", "discard", "hash_sample", "ragged_index", "resident", "row_blocks", "shared_dir", "ship", "table", "tidy", "tokenizer_path", "utf8_view"]

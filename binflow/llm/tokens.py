@@ -14,10 +14,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from .byte_bpe import encoder, whole_tokens
-from .common import row_blocks, tidy, utf8_view
+from .common import row_blocks, ship, tidy, utf8_view
 
 
 def _two(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    ship(df.sparkSession)
     return df.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"cast(`{text_col}` as string) as text")
 
 
