@@ -5,17 +5,22 @@ element among the first n - ceil(t n) + 1 in a common total order. The order her
 that occur again within a stretch of the table, and those that a first round by hash alone finds in two texts. They
 are held in a bit table of fixed size; as that is a function of the shingle, the order stays a common one, and decides the cost only. Texts that share such an element meet in blocks:
 
-1. every text that meets another takes part once, at the home named by its first repeated shingle, where exact links are
-   found locally and joined up at once (pairs already connected need no look);
-2. in all blocks, pairs from different components are searched by an R-tree over count vectors: shingles are hashed into
-   groups, the counts per group are a point, and the sum of the smaller coordinates bounds the overlap, for two
-   tree nodes by their maxima, for two points by themselves; survivors are verified on finer counts, then on the sets.
+1. every text that meets another takes part once, at the home named by its first repeated shingle (linked texts at a
+   second one too), in groups of bounded size whose links are found there and joined up at once;
+2. blocks of texts from different components are searched on the count vectors alone, which leaves the groups of texts that
+   candidate pairs connect; the same group out of several blocks is one group. Their sets are fetched
+   and their links verified where the group is.
+
+Every search is an R-tree's (``count_tree``): shingles are hashed into groups, the counts per group are a point, and the sum of the
+smaller coordinates bounds the overlap. What leaves a search is never pairs, but memberships and at most one link fewer than
+there are members. Pairs already connected are not looked at, so the result are components, not the list of all links.
 
 Identical sets are one text throughout. Links and components are never gathered in one place.
 
 Null texts and texts without a word have the empty set: size 0, linked with nothing, their own component. Repeated rows
 of an id count as one member of the component with the same result each. A null id keeps a null component
-unless its set is shared. Columns other than the two named ones never enter the plan.
+unless its set is shared. An empty table gives an empty result. Long texts are hashed by stretches. Columns other than the two
+named ones never enter the plan.
 """
 
 from __future__ import annotations
@@ -27,17 +32,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut, ragged_index, row_blocks, tidy, utf8_view
+from ..session import cut, discard, ship
+from .common import row_blocks, tidy, utf8_view
 from .components import components
+from .count_tree import DEN, NUM, candidate_groups, count_vector, groups_for, joining_links
 
-NUM, DEN = 4, 5  # threshold 0.8
 BLANK = np.isin(np.arange(256), [0x20, 9, 10, 11, 12, 13])
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[65:91] += 32
 _rng = np.random.default_rng(20)
 BYTE_KEY = _rng.integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 STEP, JOIN = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
-COARSE = 128
+STRETCH = 1 << 20  # bytes of text hashed at once
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -47,30 +53,49 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ x >> np.uint64(31)
 
 
-def shingle_sets(data: np.ndarray, offsets: np.ndarray, words: int = 5) -> list[np.ndarray]:
-    """Sorted distinct shingle hashes of every text."""
-    docs = len(offsets) - 1
-    if not len(data):
-        return [np.zeros(0, np.uint64)] * docs
+def word_hashes(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(hash of every word, where each text's words begin)."""
     blank = BLANK[data]
     first = np.zeros(len(data) + 1, bool)
     first[offsets] = True
-    inside = ~blank
-    opens = inside.copy()
+    opens = ~blank
+    at = np.flatnonzero(opens)
     opens[1:] &= blank[:-1] | first[1:-1]
     starts = np.flatnonzero(opens)
     if not len(starts):
-        return [np.zeros(0, np.uint64)] * docs
-    word_no = np.cumsum(opens) - 1
-    at = np.flatnonzero(inside)
-    place = at - starts[word_no[at]]
+        return np.zeros(0, np.uint64), np.zeros(len(offsets), np.int64)
+    place = at - starts[(np.cumsum(opens) - 1)[at]]
     power = np.multiply.accumulate(np.r_[np.uint64(1), np.full(int(place.max()), STEP, np.uint64)])
     part = BYTE_KEY[LOWER[data[at]]] * power[place]
-    word = mixed(np.add.reduceat(part, np.searchsorted(at, starts)))
-    bounds = np.searchsorted(starts, offsets)
+    return mixed(np.add.reduceat(part, np.searchsorted(at, starts))), np.searchsorted(starts, offsets)
+
+
+def long_word_hashes(data: np.ndarray) -> np.ndarray:
+    """The same of one long text, by stretches that end at a blank."""
+    out, a = [], 0
+    while a < len(data):
+        b = min(a + STRETCH, len(data))
+        while b < len(data) and not (blank := BLANK[data[b : b + STRETCH]]).any():
+            b += len(blank)
+        b = b + int(blank.argmax()) if b < len(data) else b
+        out.append(word_hashes(data[a:b], np.array([0, b - a]))[0])
+        a = b
+    return np.concatenate(out)
+
+
+def shingle_sets(data: np.ndarray, offsets: np.ndarray, words: int = 5) -> list[np.ndarray]:
+    """Sorted distinct shingle hashes of every text."""
+    if not len(data):
+        return [np.zeros(0, np.uint64)] * (len(offsets) - 1)
+    if len(offsets) == 2 and len(data) > STRETCH:
+        word = long_word_hashes(data)
+        bounds = np.array([0, len(word)])
+    else:
+        word, bounds = word_hashes(data, offsets)
     h = np.zeros(max(len(word) - words + 1, 0), np.uint64)
     for k in range(words):
-        h = h * JOIN + word[k : k + len(h)]
+        h *= JOIN
+        h += word[k : k + len(h)]
     h = mixed(h)
     out = []
     for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist()):
@@ -95,37 +120,15 @@ def prefix_length(n: int) -> int:
     return n - -(-n * NUM // DEN) + 1
 
 
-def count_vector(s: np.ndarray, groups: int) -> np.ndarray:
-    return np.bincount((s >> np.uint64(20)).astype(np.int64) & (groups - 1), minlength=groups)
-
-
-def fine_groups(n: int) -> int:
-    """Groups of the finer counts: about half the set's size, an eighth for large sets."""
-    want = n // 2 if n <= 1024 else max(512, n // 8)
-    return max(16, 1 << max(0, want - 1).bit_length())
-
-
-def reaches(overlap, total):
-    """Does an overlap reach the threshold, given the sum of the two sizes?"""
-    return (NUM + DEN) * overlap >= NUM * total
-
-
-def fine_overlap(a: np.ndarray, b: np.ndarray) -> int:
-    """Upper bound of the overlap from two count vectors; the longer one is folded to the shorter one's groups."""
-    if len(a) > len(b):
-        a, b = b, a
-    return int(np.minimum(a, b.reshape(-1, len(a)).sum(0)).sum())
-
-
 def _sets_of(batches, words):
     """(ids, set of each text) of Arrow batches (id, text)."""
     for batch in tidy(batches):
         data, offsets = utf8_view(batch.column(1))
-        for i, j in row_blocks(offsets):
+        for i, j in row_blocks(offsets, STRETCH):
             yield batch.column(0).slice(i, j - i), shingle_sets(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], words)
 
 
-def profile(docs: DataFrame, words: int, batch_size: int = 1 << 21) -> DataFrame:
+def profile(docs: DataFrame, words: int, batch_size: int = 1 << 20) -> DataFrame:
     """Rows of two kinds: (doc_id, n, sig) of each text, and (token, n) of shingles that occur again within a stretch."""
 
     def run(batches):
@@ -165,7 +168,7 @@ def tokens_of(docs: DataFrame, repeated, words: int) -> DataFrame:
             for s in sets:
                 if not len(s) or (sig := signature(s)) in seen:
                     continue
-                if len(seen) < 200_000:  # only saves rows: repeated ones are dropped later
+                if len(seen) < 65_536:  # only saves rows: repeated ones are dropped later
                     seen.add(sig)
                 p = prefix_length(len(s))
                 if last is not None:
@@ -184,32 +187,36 @@ def tokens_of(docs: DataFrame, repeated, words: int) -> DataFrame:
 
 
 def sets_table(docs: DataFrame, wanted, repeated, bits: int, words: int) -> DataFrame:
-    """(sig, n, home, other_home, elements, fine, coarse) of the texts whose id passes the filter ``wanted``."""
+    """(sig, n, home, other_home, elements, counts) of the texts whose id passes the filter ``wanted``."""
 
     def run(batches):
-        words_of_filter, table = wanted.value, repeated.value
+        words_of_filter, table, seen = wanted.value, repeated.value, set()
         for batch in tidy(batches):
             ids = batch.column(0)
             keys = filter_slots(ids.fill_null(0).to_numpy(zero_copy_only=False), bits)
             hit = (words_of_filter[keys >> 6] >> (keys & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
             part = batch.filter(pa.array(hit))
             for _, sets in _sets_of([part], words):
-                keep = [i for i, s in enumerate(sets) if len(s)]
-                kept = [sets[i] for i in keep]
-                if keep:
+                kept, sigs = [], []
+                for s in sets:
+                    if len(s) and (sig := signature(s)) not in seen:
+                        if len(seen) < 65_536:  # only saves rows
+                            seen.add(sig)
+                        kept.append(s)
+                        sigs.append(sig)
+                if kept:
                     yield pa.record_batch(
                         [
-                            pa.array([signature(s) for s in kept], pa.int64()),
+                            pa.array(sigs, pa.int64()),
                             pa.array([len(s) for s in kept], pa.int32()),
                             *map(pa.array, np.array([homes_of(table, s) for s in kept], np.uint64).view(np.int64).T.copy()),
                             pa.array([s.tobytes() for s in kept], pa.binary()),
-                            pa.array([narrow(count_vector(s, fine_groups(len(s)))) for s in kept], pa.binary()),
-                            pa.array([narrow(count_vector(s, COARSE)) for s in kept], pa.binary()),
+                            pa.array([narrow(count_vector(s, groups_for(len(s)))) for s in kept], pa.binary()),
                         ],
-                        names=["sig", "n", "home", "other_home", "elements", "fine", "coarse"],
+                        names=["sig", "n", "home", "other_home", "elements", "counts"],
                     )
 
-    return docs.mapInArrow(run, "sig long, n int, home long, other_home long, elements binary, fine binary, coarse binary")
+    return docs.mapInArrow(run, "sig long, n int, home long, other_home long, elements binary, counts binary")
 
 
 def narrow(v: np.ndarray) -> bytes:
@@ -217,8 +224,8 @@ def narrow(v: np.ndarray) -> bytes:
     return v.astype(np.uint8).tobytes() if v.max() < 256 else b"\0" + v.astype(np.uint32).tobytes()  # odd length: wide counts
 
 
-def fine_vector(raw: bytes) -> np.ndarray:
-    return (np.frombuffer(raw, np.uint32, offset=1) if len(raw) % 2 else np.frombuffer(raw, np.uint8)).astype(np.int64)
+def widened(raw: bytes) -> np.ndarray:
+    return np.frombuffer(raw, np.uint32, offset=1) if len(raw) % 2 else np.frombuffer(raw, np.uint8)
 
 
 def filter_slots(ids: np.ndarray, bits: int) -> np.ndarray:
@@ -290,160 +297,65 @@ def first_rows(t: pa.Table, key: int) -> pa.Table:
     return t if len(at) == len(values) else t.take(pa.array(np.sort(at)))
 
 
-class Forest:
-    """Union-find over a small group."""
-
-    def __init__(self, n: int):
-        self.up = list(range(n))
-
-    def root(self, i: int) -> int:
-        while self.up[i] != i:
-            self.up[i] = self.up[self.up[i]]
-            i = self.up[i]
-        return i
-
-    def join(self, i: int, j: int) -> bool:
-        i, j = self.root(i), self.root(j)
-        self.up[max(i, j)] = min(i, j)
-        return i != j
-
-
-def overlap(a: np.ndarray, b: np.ndarray) -> int:
-    if len(a) > len(b):
-        a, b = b, a
-    at = np.minimum(np.searchsorted(b, a), len(b) - 1)
-    return int((b[at] == a).sum())
-
-
-def local_links(n: np.ndarray, comp: np.ndarray, sets: list[np.ndarray], fine: list[np.ndarray]) -> list[tuple[int, int]]:
-    """Links that join up a group: pairs in the order of their bound, exact on the sets, those already connected
-    (``comp`` says how the group stands so far) skipped."""
-    m = len(n)
-    order = np.argsort(n, kind="stable")
-    forest, out = Forest(m), []
-    for i, j in enumerate(np.unique(comp, return_index=True)[1][np.unique(comp, return_inverse=True)[1]].tolist()):
-        forest.join(i, j)
-    by_groups: dict[int, np.ndarray] = {}
-
-    def folded(groups: int) -> np.ndarray:
-        if groups not in by_groups:
-            by_groups[groups] = np.stack([v.reshape(-1, groups).sum(0) if len(v) >= groups else np.zeros(groups, np.int64) for v in fine]).astype(np.int32)
-        return by_groups[groups]
-
-    upto = np.searchsorted(n[order], n[order] * DEN // NUM, "right")
-    for x in range(m):
-        i = order[x]
-        others = order[x + 1 : upto[x]]
-        roots = np.array([forest.root(j) for j in others.tolist()], np.int64)
-        others = others[roots != forest.root(i)] if len(others) else others
-        if not len(others):
+def block_groups(batches):
+    """Of every block (token, part, sig, component, n, counts; equal (token, part) stand together) the texts that candidate
+    pairs from different components connect: rows (f, leader, sig), f naming the group by its members, leader its first."""
+    f, leader, members = [], [], []
+    names = ["f", "leader", "sig"]
+    for tables in grouped(batches, 2):
+        if sum(t.num_rows for t in tables) < 2:
             continue
-        f = folded(len(fine[i]))
-        bound = np.minimum(f[i], f[others]).sum(1)
-        good = reaches(bound, n[i] + n[others])
-        for j in others[good][np.argsort(-bound[good], kind="stable")].tolist():
-            if forest.root(i) != forest.root(j) and reaches(overlap(sets[i], sets[j]), int(n[i] + n[j])):
-                forest.join(i, j)
-                out.append((int(i), int(j)))
-    return out
-
-
-def rtree_pairs(points: np.ndarray, n: np.ndarray, leaf: int = 16):
-    """Index pairs (i, j) of points whose summed coordinate minima can reach the threshold, found from the root of
-    an R-tree (packed by size, then by the first coordinates) down."""
-    order = np.lexsort((points[:, 0], n // max(1, int(n.mean()) // 8 + 1)))
-    levels = [(points[order], n[order], n[order])]  # maxima, smallest and largest size of each node
-    while len(levels[-1][0]) > 1:
-        top, lo, hi = levels[-1]
-        at = np.arange(0, len(top), leaf)
-        levels.append((np.maximum.reduceat(top, at), np.minimum.reduceat(lo, at), np.maximum.reduceat(hi, at)))
-    a = b = np.zeros(1, np.int64)
-    for depth in range(len(levels) - 1, -1, -1):
-        top, lo, hi = levels[depth]
-        keep_a, keep_b = [], []
-        for s in range(0, len(a), 1 << 15):
-            x, y = a[s : s + (1 << 15)], b[s : s + (1 << 15)]
-            ok = (DEN * hi[y] >= NUM * lo[x]) & (DEN * hi[x] >= NUM * lo[y])
-            x, y = x[ok], y[ok]
-            ok = reaches(np.minimum(top[x], top[y]).sum(1), lo[x] + lo[y])
-            keep_a.append(x[ok])
-            keep_b.append(y[ok])
-        a, b = np.concatenate(keep_a), np.concatenate(keep_b)
-        if not depth:
-            break
-        below = len(levels[depth - 1][0])
-        first_a, size_a = a * leaf, np.minimum(leaf, below - a * leaf)
-        ia = ragged_index(first_a, size_a)
-        fb, sb = np.repeat(b * leaf, size_a), np.repeat(np.minimum(leaf, below - b * leaf), size_a)
-        a, b = np.repeat(ia, sb), ragged_index(fb, sb)
-        half = a <= b
-        a, b = a[half], b[half]
-    off = a != b
-    return order[a[off]], order[b[off]]
-
-
-def block_pairs(batches):
-    """Candidate pairs from different components within blocks. Rows: token, part, sig, component, n, coarse, side; equal
-    (token, part) stand together. Sides: 0 all with all, 1 and 2 each with the other."""
-
-    def search(tables):
-        t = pa.Table.from_batches(tables)
-        sig, comp, n, side = (t.column(k).to_numpy() for k in (2, 3, 4, 6))
-        sig, at = np.unique(sig, return_index=True)
-        comp, n, side = comp[at], n[at].astype(np.int64), side[at]
-        if len(sig) < 2 or (comp == comp[0]).all():
-            return None
-        coarse = t.column(5).combine_chunks()
-        points = np.stack([fine_vector(coarse[int(i)].as_py()) for i in at]).astype(np.int32)
-        a, b = rtree_pairs(points, n)
-        ok = (comp[a] != comp[b]) & ((side[a] != side[b]) | (side[a] == 0))
-        return np.minimum(sig[a[ok]], sig[b[ok]]), np.maximum(sig[a[ok]], sig[b[ok]])
-
-    held_a, held_b, size = [], [], 0
+        t = first_rows(pa.Table.from_batches(tables), 2)
+        sig, comp, n = t.column(2).to_numpy(), t.column(3).to_numpy(), t.column(4).to_numpy().astype(np.int64)
+        if (comp == comp[0]).all():
+            continue
+        order = np.argsort(sig, kind="stable")
+        sig, comp, n = sig[order], comp[order], n[order]
+        counts = t.column(5).to_pylist()
+        group = candidate_groups(n, [widened(counts[k]) for k in order.tolist()], comp)
+        for root in np.unique(group[group != np.arange(len(group))]).tolist():
+            mine = sig[group == root]
+            f += [signature(mine)] * len(mine)
+            leader += [int(sig[root])] * len(mine)
+            members += mine.tolist()
+        if len(f) > 1 << 15:
+            yield pa.record_batch([pa.array(f), pa.array(leader), pa.array(members)], names=names)
+            f, leader, members = [], [], []
+    if f:
+        yield pa.record_batch([pa.array(f), pa.array(leader), pa.array(members)], names=names)
+
+
+def group_links(batches, only_new: bool):
+    """Links that join up every group (two keys, sig, component, n, elements, counts; equal keys stand together). Rows: the two
+    components of each link, or else every linked text with the smallest text it is connected to."""
     for tables in grouped(batches, 2):
-        found = search(tables)
-        if found is not None and len(found[0]):
-            held_a.append(found[0])
-            held_b.append(found[1])
-            size += len(found[0])
-        if size > 1 << 16:
-            both = np.unique(np.stack([np.concatenate(held_a), np.concatenate(held_b)]), axis=1)
-            yield pa.record_batch([pa.array(both[0]), pa.array(both[1])], names=["a", "b"])
-            held_a, held_b, size = [], [], 0
-    if size:
-        both = np.unique(np.stack([np.concatenate(held_a), np.concatenate(held_b)]), axis=1)
-        yield pa.record_batch([pa.array(both[0]), pa.array(both[1])], names=["a", "b"])
-
-
-def _check(batches):
-    """Keeps pairs (a, b, n of a, value of a, n of b, value of b) whose finer counts can reach the threshold."""
-    for batch in batches:
-        na, nb = batch.column(2).to_pylist(), batch.column(4).to_pylist()
-        ok = [reaches(fine_overlap(fine_vector(x), fine_vector(y)), p + q) for p, x, q, y in zip(na, batch.column(3).to_pylist(), nb, batch.column(5).to_pylist())]
-        yield pa.record_batch([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(ok, pa.bool_()))
-
-
-def _verify(batches):
-    """Keeps pairs (a, b, n, elements, n, elements) that are links."""
-    for batch in batches:
-        ok = [reaches(overlap(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)), p + q) for p, x, q, y in zip(*(batch.column(k).to_pylist() for k in (2, 3, 4, 5)))]
-        yield pa.record_batch([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(ok, pa.bool_()))
-
-
-def _with(pairs: DataFrame, table: DataFrame, value: str) -> DataFrame:
-    x = table.select(F.col("sig").alias("a"), F.col("n").alias("na"), F.col(value).alias("va"))
-    y = table.select(F.col("sig").alias("b"), F.col("n").alias("nb"), F.col(value).alias("vb"))
-    return pairs.join(x, "a").join(y, "b").select("a", "b", "na", "va", "nb", "vb")
+        if sum(t.num_rows for t in tables) < 2:
+            continue
+        t = first_rows(pa.Table.from_batches(tables), 2)
+        sig, comp, n = t.column(2).to_numpy(), t.column(3).to_numpy(), t.column(4).to_numpy().astype(np.int64)
+        if (comp == comp[0]).all():
+            continue
+        sets = [np.frombuffer(x.as_buffer(), np.uint64) for x in t.column(5)]
+        links, label = joining_links(n, [widened(x) for x in t.column(6).to_pylist()], sets, comp)
+        if not links:
+            continue
+        i, j = np.array(links).T
+        if only_new:
+            yield pa.record_batch([pa.array(comp[i]), pa.array(comp[j])], names=["a", "b"])
+        else:  # rows are in the order of sig, so a label is the row of the smallest
+            at = np.unique(np.r_[i, j])
+            yield pa.record_batch([pa.array(sig[at]), pa.array(sig[label[at]])], names=["sig", "component"])
 
 
-def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, group: int = 512, split: int = 4096, table_bits: int = 27, filter_bits: int = 25) -> DataFrame:
+def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, group: int = 512, split: int = 2048, table_bits: int = 27, filter_bits: int = 25) -> DataFrame:
     """doc_id, n_shingles, component_id of every row.
 
-    ``group``: texts per local group; ``split``: rows of a block beyond which it is dealt out in pairs of parts;
+    ``group``: texts per local group; ``split``: weight of a block (a row counts 1 and as much again for each 512 shingles)
+    beyond which it is dealt out in pairs of parts;
     ``table_bits`` and ``filter_bits``: sizes of the bit tables of repeated shingles and of ids that are broadcast (a fuller
     table costs work, not links).
     """
-    sc = df.sparkSession.sparkContext
+    sc = ship(df.sparkSession).sparkContext
     docs = df.selectExpr(f"cast(`{id_col}` as long) as doc_id", f"cast(`{text_col}` as string) as text")
     seen = cut(profile(docs, words))
     texts = seen.where("token is null").select("doc_id", "n", "sig")
@@ -454,8 +366,8 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
     once = tokens_of(docs, None, words).select("token").groupBy("token").agg(F.count("*").alias("_n")).where("_n > 1").select("token")
     repeated = sc.broadcast(token_table(again.union(once), table_bits))
     per_token = Window.partitionBy("token")
-    shared = tokens_of(docs, repeated, words).withColumn("_lo", F.min("sig").over(per_token)).withColumn("_hi", F.max("sig").over(per_token)).withColumn("df", F.count("*").over(per_token))
-    shared = cut(shared.where("_lo < _hi").select("token", "sig", "df").distinct())
+    shared = tokens_of(docs, repeated, words).withColumn("_lo", F.min("sig").over(per_token)).withColumn("_hi", F.max("sig").over(per_token))
+    shared = cut(shared.where("_lo < _hi").select("token", "sig").distinct())
     wanted = sc.broadcast(id_filter(shared.select("sig").distinct().join(members, "sig"), "first_id", filter_bits))
     sets = cut(sets_table(docs, wanted, repeated, filter_bits, words))  # what the filter lets through besides finds no partner below
     repeated.destroy()  # what was made with them is written
@@ -467,62 +379,53 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
         crowded = cut(rows.groupBy(key).agg(F.count("*").alias("_n")).where(F.col("_n") > group))
         crowded = F.broadcast(crowded) if crowded.count() <= 100_000 else crowded
         part = F.when(F.col("_n").isNull(), F.lit(0).cast("long")).otherwise(F.pmod(F.xxhash64("sig", F.lit(salt)), F.ceil(F.col("_n") / group)).cast("long"))
-        rows = rows.join(crowded, key, "left").select(F.col(key).alias("home"), part.alias("part"), "sig", "component", "n", "elements", "fine")
+        rows = rows.join(crowded, key, "left").select(F.col(key).alias("home"), part.alias("part"), "sig", "component", "n", "elements", "counts")
         return rows.repartition("home", "part").sortWithinPartitions("home", "part", "sig")
 
-    def local(batches, only_new: bool):
-        for tables in grouped(batches, 2):
-            if sum(t.num_rows for t in tables) < 2:
-                continue
-            t = first_rows(pa.Table.from_batches(tables), 2)
-            sig, comp, n = t.column(2).to_numpy(), t.column(3).to_numpy(), t.column(4).to_numpy().astype(np.int64)
-            if (comp == comp[0]).all():
-                continue
-            links = local_links(n, comp, [np.frombuffer(x, np.uint64) for x in t.column(5).to_pylist()], [fine_vector(x) for x in t.column(6).to_pylist()])
-            if not links:
-                continue
-            i, j = np.array(links).T
-            if only_new:
-                yield pa.record_batch([pa.array(comp[i]), pa.array(comp[j])], names=["a", "b"])
-                continue
-            forest = Forest(len(sig))  # rows are in the order of sig, so a root is the smallest of its component
-            for x, y in links:
-                forest.join(x, y)
-            at = np.unique(np.r_[i, j])
-            yield pa.record_batch([pa.array(sig[at]), pa.array(sig[[forest.root(x) for x in at.tolist()]])], names=["sig", "component"])
-
-    comp = cut(dealt(sets.withColumn("component", F.col("sig")), "home", 0).mapInArrow(lambda batches: local(batches, False), "sig long, component long"))
+    comp = cut(dealt(sets.withColumn("component", F.col("sig")), "home", 0).mapInArrow(lambda batches: group_links(batches, False), "sig long, component long"))
     # linked texts once more at their other home, dealt anew, so that components of one family meet
-    rows = cut(_only(sets, comp.select("sig"), filter_bits - 2, "other_home", "fine").join(comp, "sig"))
-    met = cut(dealt(rows, "other_home", 1).mapInArrow(lambda batches: local(batches, True), "a long, b long"))
+    rows = cut(_only(sets, comp.select("sig"), filter_bits - 2, "other_home").join(comp, "sig"))
+    comp_before = comp
+    met = cut(dealt(rows, "other_home", 1).mapInArrow(lambda batches: group_links(batches, True), "a long, b long"))
     if not met.isEmpty():
         comp = cut(_merged(comp, components(met)))
-
-    # 2. pairs from different components in all blocks
-    every = shared.join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-    meet = every.groupBy("token").agg(F.min("component").alias("_lo"), F.max("component").alias("_hi")).where("_lo < _hi").select("token")
-    blocks = every.join(meet, "token").join(sets.select("sig", "n", "coarse"), "sig")
-    parts = F.ceil(F.col("df") / (split // 2)).cast("long")
-    whole = F.col("df") <= split
-    blocks = blocks.withColumn("_parts", parts).withColumn("_own", F.pmod(F.xxhash64("sig"), parts))
+        discard(comp_before)
+    discard(rows, met)
+
+    # 2. texts from different components in all blocks; blocks of the same texts are one block
+    own = sets.select("sig", "n").dropDuplicates(["sig"]).join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig"))
+    every = shared.join(own, "sig")
+    meet = every.groupBy("token").agg(
+        F.min("component").alias("_lo"), F.max("component").alias("_hi"), F.bit_xor(F.xxhash64("sig")).alias("_f"), F.bit_xor(F.xxhash64("sig", F.lit(1))).alias("_g"),
+        F.count("*").alias("_rows"), F.sum(1 + F.col("n") / 512).alias("_weight"),
+    )
+    meet = meet.where("_lo < _hi").groupBy("_f", "_g", "_rows").agg(F.min(F.struct("token", "_weight")).alias("_t")).select("_t.*")
+    parts = F.ceil(F.col("_weight") / (split // 2)).cast("long")
+    whole = F.col("_weight") <= split
+    blocks = every.join(meet, "token").withColumn("_parts", parts).withColumn("_own", F.pmod(F.xxhash64("sig"), parts))
+    blocks = blocks.join(sets.select("sig", "counts"), "sig")
     blocks = blocks.withColumn("_other", F.explode(F.when(whole, F.array(F.lit(0).cast("long"))).otherwise(F.sequence(F.lit(0).cast("long"), F.col("_parts") - 1))))
     low, high = F.least("_own", "_other"), F.greatest("_own", "_other")
-    blocks = blocks.select(
-        "token",
-        F.when(whole, F.lit(0).cast("long")).otherwise(low * F.col("_parts") + high).alias("part"),
-        "sig", "component", "n", "coarse",
-        F.when(whole | (F.col("_own") == F.col("_other")), 0).when(F.col("_own") < F.col("_other"), 1).otherwise(2).alias("side"),
-    )
-    pairs = cut(blocks.repartition("token", "part").sortWithinPartitions("token", "part", "sig").mapInArrow(block_pairs, "a long, b long").distinct())
-    near = cut(_with(pairs, sets, "fine").mapInArrow(_check, "a long, b long").distinct())
-    links = cut(_with(near, _only(sets, near.select(F.col("a").alias("sig")).union(near.select("b")), filter_bits - 2), "elements").mapInArrow(_verify, "a long, b long"))
-    ends = [links.join(comp.select(F.col("sig").alias(x), F.col("component").alias(f"c{x}")), x, "left").select(F.coalesce(f"c{x}", x).alias(f"c{x}"), "a", "b") for x in ("a", "b")]
+    blocks = blocks.select("token", F.when(whole, F.lit(0).cast("long")).otherwise(low * F.col("_parts") + high).alias("part"), "sig", "component", "n", "counts")
+    groups = cut(blocks.repartition("token", "part").sortWithinPartitions("token", "part").mapInArrow(block_groups, "f long, leader long, sig long").distinct())
+    discard(shared)
     final = members.join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig"))
-    if not links.isEmpty():
-        final = _merged(final, components(ends[0].join(ends[1], ["a", "b"]).select(F.col("ca").alias("a"), F.col("cb").alias("b"))))
+    if not groups.isEmpty():
+        # groups of one leader are mostly parts of one family: they become one group where that stays small
+        joint = groups.select("leader", "sig").distinct()
+        small = joint.groupBy("leader").agg(F.count("*").alias("_n")).where(F.col("_n") <= split // 2).select("leader")
+        alone = groups.join(small, "leader", "left_anti").select("leader", "f", "sig")
+        dealt_out = cut(joint.join(small, "leader").select("leader", F.lit(0).cast("long").alias("f"), "sig").unionByName(alone))
+        rows = dealt_out.join(_only(sets, groups.select("sig"), filter_bits - 2).join(comp, "sig", "left").withColumn("component", F.coalesce("component", "sig")), "sig")
+        rows = rows.select("leader", "f", "sig", "component", "n", "elements", "counts").repartition("leader", "f").sortWithinPartitions("leader", "f", "sig")
+        links = cut(rows.mapInArrow(lambda batches: group_links(batches, True), "a long, b long"))
+        discard(dealt_out)
+        if not links.isEmpty():
+            final = _merged(final, components(links))
 
     smallest = final.groupBy("component").agg(F.min("first_id").alias("component_id"))
     of_sig = cut(final.join(smallest, "component").select("sig", "component_id"))
+    discard(sets, comp, groups)
     linked = texts.where("sig is not null").join(of_sig, "sig").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return linked.unionByName(texts.where("sig is null").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
 
@@ -543,7 +446,7 @@ def _only(sets: DataFrame, sigs: DataFrame, bits: int, *more: str) -> DataFrame:
             slot = filter_slots(batch.column(0).to_numpy(), bits)
             yield batch.filter(pa.array((table[slot >> 6] >> (slot & 63).astype(np.uint64) & np.uint64(1)).astype(bool)))
 
-    kept = sets.select("sig", "n", "elements", *more)
+    kept = sets.select("sig", "n", "elements", "counts", *more)
     return kept.mapInArrow(run, kept.schema)
 
 
@@ -553,6 +456,7 @@ def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", filt
     The ids to go are held in a bit table. Rows it doesn't name stay where they are; only those it names are joined with the
     ids to go, which lets the few it names wrongly stay too. So texts that stay are not shuffled, and the table is scanned once for each of the two.
     """
+    ship(df.sparkSession)
     gone = cut(join(df, id_col, text_col, **options).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct())
     named = df.sparkSession.sparkContext.broadcast(id_filter(gone, "_gone", filter_bits))
 
