@@ -6,9 +6,15 @@ integer (complemented where that is negative), added by carry-save steps on whol
 bits of the attributes are left out, so a sum is known up to an interval. From the most significant slice downward the k
 highest rows are selected; rows whose interval reaches into the selection are resolved by exact inner products.
 
-Vectors that are null or hold null or non-finite components take no part, as queries or as candidates, nor do those whose length
-is not ``dim``. Ties go to the smaller id. Rows with the query's own id are not its candidates. A query gets
-fewer than k rows if there are fewer candidates. Scores must fit 63 bits.
+Every row goes to one block, whose bitmaps are made once; the queries go to every block and are read there as a stream, so a
+task holds one block. Blocks hold at most ``block`` rows on average, so queries x blocks rows move.
+
+Vectors that are null or hold null or non-finite components take no part, as queries or as candidates; nor do rows with a null id.
+Vectors of any length do, each among those of its own length. Ties go to the smaller id. Rows with the query's own id are not its
+candidates. Repeated candidate rows count as often as they occur; of a query id that occurs repeatedly, all rows' pairs are ranked
+together. A query gets fewer than k rows if there are fewer candidates; an empty table gives an empty result. Scores beyond
+62 bits are computed in unbounded integers, and a score of a result that does not fit a long raises an error. Only the
+two named columns enter the plan, so clashing names do no harm.
 """
 
 from __future__ import annotations
@@ -18,8 +24,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
-from .jaccard_join import grouped
+from .common import cut, ship, tidy
+
+SAFE = float(1 << 62)
 
 
 class SlicedBlock:
@@ -30,17 +37,19 @@ class SlicedBlock:
         self.n, self.dim = values.shape
         self.words = -(-self.n // 64)
         self.low = int(values.min()) if values.size else 0
-        self.bits = max(1, int((values.max() - self.low)).bit_length()) if values.size else 1
+        self.bits = max(1, (int(values.max()) - self.low).bit_length()) if values.size else 1
         self.drop = min(drop, self.bits - 1)
-        shifted = (values - self.low).astype(np.int64)
-        self.slices = [[self._bitmap(shifted[:, d] >> b & 1) for b in range(self.drop, self.bits)] for d in range(self.dim)]
-        self.every = self._bitmap(np.ones(self.n, np.int64))
+        shifted = values - self.low
+        self.every = self._bitmaps(np.ones((self.n, 1), np.uint8))[0]
+        by_bit = [self._bitmaps((shifted >> b & 1).astype(np.uint8)) for b in range(self.drop, self.bits)]
+        self.slices = [[rows[d] for rows in by_bit] for d in range(self.dim)]
         self.inverse = [[~s & self.every for s in d] for d in self.slices]
 
-    def _bitmap(self, flags: np.ndarray) -> np.ndarray:
-        out = np.zeros(self.words * 8, np.uint8)
-        packed = np.packbits(flags.astype(np.uint8), bitorder="little")
-        out[: len(packed)] = packed
+    def _bitmaps(self, flags: np.ndarray) -> np.ndarray:
+        """A bitmap over the rows for each column of flags."""
+        packed = np.packbits(flags, axis=0, bitorder="little")
+        out = np.zeros((flags.shape[1], self.words * 8), np.uint8)
+        out[:, : len(packed)] = packed.T
         return out.view(np.uint64)
 
     def sum_slices(self, query: np.ndarray) -> tuple[list[np.ndarray], int]:
@@ -120,37 +129,82 @@ class SlicedBlock:
         return self.ids[rows[best]], score[best]
 
 
-def top_k(df: DataFrame, every: int = 50, k: int = 5, factor: int = 256, dim: int = 64, block: int = 16384, queries: int = 128, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
+class WideBlock:
+    """Rows whose scores may pass 62 bits: unbounded integers, the k best of all rows."""
+
+    def __init__(self, values: np.ndarray, ids: np.ndarray):
+        self.values, self.ids = np.array([[int(x) for x in row] for row in values], object), ids
+
+    def top(self, query: np.ndarray, own_id: int, k: int) -> tuple[np.ndarray, np.ndarray]:
+        rows = np.flatnonzero(self.ids != own_id)
+        score = (self.values[rows] @ np.array([int(x) for x in query], object)).tolist() if len(rows) else []
+        best = sorted(range(len(rows)), key=lambda i: (-score[i], int(self.ids[rows[i]])))[:k]
+        if any(not -(1 << 63) <= score[i] < 1 << 63 for i in best):
+            raise OverflowError("a score does not fit a long")
+        return self.ids[rows[best]].astype(np.int64), np.array([score[i] for i in best], np.int64)
+
+
+class Index:
+    """A block's rows (floats that hold integers), and its bitmaps once a query needs them."""
+
+    def __init__(self, rows: list[np.ndarray], ids: list[np.ndarray]):
+        self.rows, self.ids = np.concatenate(rows), np.concatenate(ids)
+        self.largest = np.abs(self.rows).max(0)
+        self.sliced = self.wide = None
+
+    def top(self, query: np.ndarray, own_id: int, k: int) -> tuple[np.ndarray, np.ndarray]:
+        if np.abs(query) @ self.largest < SAFE and self.largest.max() < SAFE and np.abs(query).max() < SAFE:
+            if self.sliced is None:
+                self.sliced = SlicedBlock(self.rows.astype(np.int64), self.ids)
+            return self.sliced.top(query.astype(np.int64), own_id, k)
+        if self.wide is None:
+            self.wide = WideBlock(self.rows, self.ids)
+        return self.wide.top(query, own_id, k)
+
+
+def _integers(column: pa.Array, dim: int, factor: int) -> np.ndarray:
+    return np.floor(column.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(-1, dim) * factor)
+
+
+def top_k(df: DataFrame, every: int = 50, k: int = 5, factor: int = 256, block: int = 1 << 16, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
     """query_id, rank, vec_id, score for the rows whose id is divisible by ``every``, against all rows in blocks."""
-    v = F.transform(F.col(vector_col), lambda x: F.floor(x.cast("double") * factor))
-    fine = F.forall(vector_col, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf"))))
-    rows = df.where(F.coalesce((F.size(vector_col) == dim) & fine, F.lit(False)) & F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("id"), v.alias("v"))
-    rows = cut(rows)
+    cores = ship(df.sparkSession).sparkContext.defaultParallelism
+    v = F.col(vector_col) if dict(df.dtypes)[vector_col] == "array<float>" else F.col(vector_col).cast("array<double>")
+    rows = df.select(F.col(id_col).cast("long").alias("id"), v.alias("v"))
+    fine = F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf"))))
+    rows = cut(rows.where(F.col("id").isNotNull() & F.coalesce((F.size("v") > 0) & fine, F.lit(False))).withColumn("dim", F.size("v")))
     n = rows.count()
-    q = rows.where(F.col("id") % every == 0)
-    blocks, groups = max(1, -(-n // block)), max(1, -(-q.count() // queries))
-    of = lambda salt, m: F.pmod(F.xxhash64("id", F.lit(salt)), F.lit(m))
-    numbers = lambda m: F.explode(F.sequence(F.lit(0).cast("long"), F.lit(m - 1).cast("long")))
-    left = rows.withColumn("block", of(1, blocks)).withColumn("group", numbers(groups)).withColumn("is_query", F.lit(0))
-    right = q.withColumn("group", of(2, groups)).withColumn("block", numbers(blocks)).withColumn("is_query", F.lit(1))
-    both = left.select("block", "group", "is_query", "id", "v").unionByName(right.select("block", "group", "is_query", "id", "v"))
-    both = both.repartition("block", "group").sortWithinPartitions("block", "group", "is_query", "id")
+    blocks = max(1, -(-n // block), min(cores, -(-n // 8192)))
+    own = rows.withColumn("block", F.pmod(F.xxhash64("id", "v"), F.lit(blocks))).withColumn("is_query", F.lit(0))
+    asked = rows.where(F.col("id") % every == 0).withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))).withColumn("is_query", F.lit(1))
+    both = own.unionByName(asked).select("dim", "block", "is_query", "id", "v").repartition("dim", "block").sortWithinPartitions("dim", "block", "is_query")
 
     def search(batches):
-        for tables in grouped(batches, 2):
-            t = pa.Table.from_batches(tables)
-            ids, is_query = t.column(3).to_numpy(), t.column(2).to_numpy() == 1
-            values = t.column(4).combine_chunks().flatten().to_numpy(zero_copy_only=False).astype(np.int64).reshape(-1, dim)
-            if is_query.all() or not is_query.any():
-                continue
-            index = SlicedBlock(values[~is_query], ids[~is_query])
-            q_ids, v_ids, scores = [], [], []
-            for query_id, query in zip(ids[is_query].tolist(), values[is_query]):
-                a, s = index.top(query, query_id, k)
-                q_ids += [query_id] * len(a)
-                v_ids.append(a)
-                scores.append(s)
-            yield pa.record_batch([pa.array(q_ids, pa.int64()), pa.array(np.concatenate(v_ids)), pa.array(np.concatenate(scores))], names=["query_id", "vec_id", "score"])
+        held, ids, index, key = [], [], None, None
+        for batch in tidy(batches):
+            at = np.stack([batch.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in range(3)])
+            edge = np.r_[0, np.flatnonzero((at[:, 1:] != at[:, :-1]).any(0)) + 1, batch.num_rows]
+            for a, b in zip(edge[:-1].tolist(), edge[1:].tolist()):
+                if a == b:
+                    continue
+                if key != (now := tuple(at[:2, a].tolist())):
+                    held, ids, index, key = [], [], None, now
+                part = batch.slice(a, b - a)
+                values, own_ids = _integers(part.column(4), key[0], factor), part.column(3).to_numpy()
+                if not at[2, a]:
+                    held.append(values)
+                    ids.append(own_ids)
+                    continue
+                if not held:
+                    continue
+                index = index or Index(held, ids)
+                q_ids, v_ids, scores = [], [], []
+                for query_id, query in zip(own_ids.tolist(), values):
+                    found, score = index.top(query, query_id, k)
+                    q_ids += [query_id] * len(found)
+                    v_ids.append(found)
+                    scores.append(score)
+                yield pa.record_batch([pa.array(q_ids, pa.int64()), pa.array(np.concatenate(v_ids)), pa.array(np.concatenate(scores))], names=["query_id", "vec_id", "score"])
 
     found = both.mapInArrow(search, "query_id long, vec_id long, score long")
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
