@@ -8,9 +8,13 @@ no pair is missed. Within a cell, cosines are computed in double precision. A li
 the table in which it is closest and there in the cell of its middle, so that nothing has to be
 deduplicated: cells give partial counts and edges that join up their links, not pairs.
 
-Equal vectors are one vector with a weight throughout. Vectors that are null, zero, hold null or non-finite components
-or are not of length ``dim``, and those without a label, link with nothing: 0 links, their own component. Repeated
-rows of an id get the same result each (they are copies of each other and link). Empty tables give empty results.
+Only keys move at first: cells that one vector alone is entered in are found by counting keys, held in a bit table of fixed
+size, and left out; vectors are fetched for the entries that remain.
+
+Equal vectors are one vector with a weight throughout. Vectors that are null, empty, zero or hold null or non-finite components, and
+those without a label or an id, link with nothing: 0 links, their own component, kept if they have an id. Vectors of different lengths do
+not link. Repeated rows of an id get the same result each (they are copies of each other and link). Empty tables give empty results.
+Cosines are in double precision whatever the vectors' type; only the three named columns enter the plan.
 """
 
 from __future__ import annotations
@@ -22,9 +26,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, discard, ship, tidy
 from .components import components
-from .jaccard_join import grouped, mixed
+from .count_tree import joined
+from .jaccard_join import grouped, in_table, mixed, token_table
 
 
 @lru_cache(maxsize=1)
@@ -54,9 +59,9 @@ def nearest(x: np.ndarray) -> np.ndarray:
     return np.where((((x - a) ** 2).sum(1) <= ((x - b) ** 2).sum(1))[:, None], a, b)
 
 
-def cell_keys(points: np.ndarray, table: np.ndarray | int) -> np.ndarray:
-    """64-bit keys of lattice points (doubled, they are integers)."""
-    out = np.full(len(points), 1, np.uint64) + np.asarray(table, np.uint64)
+def cell_keys(points: np.ndarray, table: np.ndarray | int, group: np.ndarray | int) -> np.ndarray:
+    """64-bit keys of lattice points (doubled, they are integers) of a table, for the label and length that ``group`` stands for."""
+    out = mixed(np.asarray(group, np.int64).view(np.uint64) + np.asarray(table, np.uint64) + np.zeros(len(points), np.uint64))
     for c in np.rint(2 * points).astype(np.int64).view(np.uint64).T:
         out = mixed(out * np.uint64(0x9E3779B97F4A7C15) + c)
     return out.view(np.int64)
@@ -75,7 +80,7 @@ class Lattice:
         """rows x tables x 8, rounded so that every task computes the same."""
         return np.round(units @ self.rotation, 9).reshape(len(units), self.tables, 8)
 
-    def entries(self, units: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    def entries(self, units: np.ndarray, group: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(row, key) of every cell that a row is entered in."""
         v = lattice_offsets()
         size = np.sqrt((v * v).sum(1))
@@ -84,15 +89,13 @@ class Lattice:
         z = self.blocks(units)
         for t in range(self.tables):
             own = nearest(z[:, t])
-            rows.append(np.arange(len(units)))
-            keys.append(cell_keys(own, t))
-            for a in range(0, len(units), 4096):
-                i, k = np.nonzero((z[a : a + 4096, t] - own[a : a + 4096]) @ v.T >= need)
-                rows.append(i + a)
-                keys.append(cell_keys(own[i + a] + v[k], t))
+            i, k = np.nonzero((z[:, t] - own) @ v.T >= need)
+            i, at = np.r_[np.arange(len(units)), i], np.r_[own, own[i] + v[k]]
+            rows.append(i)
+            keys.append(cell_keys(at, t, group[i]))
         return np.concatenate(rows), np.concatenate(keys)
 
-    def links(self, units: np.ndarray, key: int, side: np.ndarray, step: int = 1024):
+    def links(self, units: np.ndarray, key: int, group: int, side: np.ndarray, step: int = 1024):
         """Index pairs linked and counted in the cell ``key``."""
         z, found = self.blocks(units), []
         for a in range(0, len(units), step):
@@ -106,80 +109,100 @@ class Lattice:
                     d = z[x] - z[y]
                     t = (d * d).sum(2).argmin(1)
                     r = np.arange(len(x))
-                    here = cell_keys(nearest((z[x, t[r]] + z[y, t[r]]) / 2), t) == key
+                    here = cell_keys(nearest((z[x, t[r]] + z[y, t[r]]) / 2), t, group) == key
                     found.append((x[here], y[here]))
         if not found:
             return np.zeros(0, np.int64), np.zeros(0, np.int64)
         return np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])
 
 
-def unit_rows(column: pa.Array, dim: int) -> np.ndarray:
-    m = column.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(-1, dim)
+def unit_rows(column: pa.Array) -> np.ndarray:
+    """Vectors of one length as unit vectors; scaled first, so that no square overflows or vanishes."""
+    m = column.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(len(column), -1)
+    m = m / np.abs(m).max(1, keepdims=True)
     return m / np.sqrt((m * m).sum(1, keepdims=True))
 
 
-def dedup(df: DataFrame, dim: int = 64, threshold: float = 0.98, scale: float = 6.0, split: int = 4096, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label") -> DataFrame:
+@lru_cache(maxsize=8)
+def lattice_of(dim: int, threshold: float, scale: float) -> Lattice:
+    return Lattice(dim, threshold, scale)
+
+
+def dedup(df: DataFrame, threshold: float = 0.98, scale: float = 6.0, split: int = 4096, table_bits: int = 27, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label") -> DataFrame:
     """vec_id, n_links, component_id, kept for every row. ``scale``: finer cells for larger tables (more
-    entries, fewer meetings); ``split``: rows of a cell beyond which it is dealt out in pairs of parts."""
-    lattice = Lattice(dim, threshold, scale)
-    rows = df.select(F.col(id_col).cast("long").alias("vec_id"), F.col(label_col).alias("label"), F.col(vector_col).cast("array<float>").alias("v"))
+    entries, fewer meetings); ``split``: rows of a cell beyond which it is dealt out in pairs of parts; ``table_bits``: size of the
+    bit table of shared cells that is broadcast (a fuller one lets more lone entries through, which find no partner)."""
+    sc = ship(df.sparkSession).sparkContext
+    v = F.col(vector_col) if dict(df.dtypes)[vector_col] == "array<float>" else F.col(vector_col).cast("array<double>")
+    rows = df.select(F.col(id_col).cast("long").alias("vec_id"), F.col(label_col).alias("label"), v.alias("v"))
+    kind = dict(rows.dtypes)["v"]
     finite = F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf"))))
-    usable = F.coalesce(F.col("label").isNotNull() & (F.size("v") == dim) & finite & F.exists("v", lambda x: x != 0), F.lit(False))
-    good = rows.where(usable)
-    reps = cut(good.groupBy("label", "v").agg(F.min("vec_id").alias("rep"), F.count("*").alias("weight")))
-
-    def enter(batches):
-        for batch in batches:
-            for a in range(0, batch.num_rows, 2048):
-                part = batch.slice(a, 2048)
-                row, key = lattice.entries(unit_rows(part.column(2), dim))
-                at = pa.array(row)
-                yield pa.record_batch([pa.array(key), *(part.column(k).take(at) for k in (0, 1, 2, 3))], names=["cell", "label", "rep", "v", "weight"])
-
-    label = dict(rows.dtypes)["label"]
-    entered = reps.select("label", "rep", "v", "weight").mapInArrow(enter, f"cell long, label {label}, rep long, v array<float>, weight long")
-    entered = entered.withColumn("group", F.xxhash64("label")).select("cell", "group", "label", "rep", "v", "weight")
-    crowded = entered.groupBy("cell", "group").agg(F.count("*").alias("_n")).where(F.col("_n") > split)
-    parts = F.ceil(F.col("_n") / (split // 2)).cast("long")
-    own = F.pmod(F.xxhash64("rep"), parts)
-    whole = F.col("_n").isNull()
-    entered = entered.join(crowded, ["cell", "group"], "left").withColumn("_parts", parts).withColumn("_own", own)
-    entered = entered.withColumn("_other", F.explode(F.when(whole, F.array(F.lit(0).cast("long"))).otherwise(F.sequence(F.lit(0).cast("long"), F.col("_parts") - 1))))
+    usable = F.coalesce(F.col("vec_id").isNotNull() & F.col("label").isNotNull() & (F.size("v") > 0) & finite & F.exists("v", lambda x: x != 0), F.lit(False))
+    # equal vectors of a label go by two hashes: 128 bits
+    good = rows.where(usable).withColumn("h", F.xxhash64("label", "v")).withColumn("i", F.xxhash64(F.lit(1), "v", "label"))
+    reps = good.groupBy("h", "i").agg(F.min("vec_id").alias("rep"), F.count("*").alias("weight"), F.first("label").alias("label"), F.first("v").alias("v"))
+    reps = cut(reps.select("h", "i", "rep", "weight", F.xxhash64("label", F.size("v")).alias("group"), "v"))
+
+    def entered(shared) -> DataFrame:
+        """(cell, rep) of every entry, or of those in cells that ``shared`` (a bit table) names."""
+
+        def run(batches):
+            table = shared.value if shared else None
+            for batch in tidy(batches):
+                size = batch.column(2).value_lengths().to_numpy(zero_copy_only=False)
+                for dim in np.unique(size).tolist():
+                    mine = batch.filter(pa.array(size == dim))
+                    for a in range(0, mine.num_rows, 512):
+                        part = mine.slice(a, 512)
+                        row, key = lattice_of(dim, threshold, scale).entries(unit_rows(part.column(2)), part.column(1).to_numpy())
+                        if table is not None:
+                            hit = in_table(table, key.view(np.uint64))
+                            row, key = row[hit], key[hit]
+                        yield pa.record_batch([pa.array(key), part.column(0).take(pa.array(row))], names=["cell", "rep"])
+
+        return reps.select("rep", "group", "v").mapInArrow(run, "cell long, rep long")
+
+    often = entered(None).groupBy("cell").agg(F.count("*").alias("_n")).where("_n > 1").select(F.col("cell").alias("token"))
+    shared = sc.broadcast(token_table(often, table_bits))
+    keys = cut(entered(shared))
+    shared.destroy()
+    cells = keys.groupBy("cell").agg(F.count("*").alias("_n")).where("_n > 1")
+    parts = F.when(F.col("_n") > split, F.ceil(F.col("_n") / (split // 2))).otherwise(1).cast("long")
+    dealt = keys.join(cells, "cell").withColumn("_parts", parts).withColumn("_own", F.pmod(F.xxhash64("rep"), F.col("_parts")))
+    dealt = dealt.withColumn("_other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("_parts") - 1)))
     low, high = F.least("_own", "_other"), F.greatest("_own", "_other")
-    entered = entered.select(
-        "cell", "group", F.when(whole, F.lit(0).cast("long")).otherwise(low * F.col("_parts") + high).alias("part"), "rep", "v", "weight",
-        F.when(whole | (F.col("_own") == F.col("_other")), 0).when(F.col("_own") < F.col("_other"), 1).otherwise(2).alias("side"),
-    )
+    side = F.when(F.col("_own") == F.col("_other"), 0).when(F.col("_own") < F.col("_other"), 1).otherwise(2).alias("side")
+    dealt = dealt.select("cell", (low * F.col("_parts") + high).alias("part"), "rep", side)
+    dealt = dealt.join(reps.select("rep", "group", "v", "weight"), "rep").select("cell", "part", "rep", "group", "v", "weight", "side")
 
     def meet(batches):
-        for tables in grouped(batches, 3):
+        for tables in grouped(batches, 2):
             if sum(t.num_rows for t in tables) < 2:
                 continue
             t = pa.Table.from_batches(tables)
-            v = t.column(4).combine_chunks()
-            rep, weight = t.column(3).to_numpy(), t.column(5).to_numpy()
-            i, j = lattice.links(unit_rows(v, dim), t.column(0)[0].as_py(), t.column(6).to_numpy())
-            if not len(i):
-                continue
-            n = len(rep)
-            links = np.bincount(i, weights=weight[j], minlength=n) + np.bincount(j, weights=weight[i], minlength=n)
-            root = np.arange(n)  # joins up the cell's links: smallest index reachable
-            while True:
-                low = root.copy()
-                np.minimum.at(low, i, root[j])
-                np.minimum.at(low, j, root[i])
-                low = low[low]
-                if (low == root).all():
-                    break
-                root = low
-            at = np.flatnonzero(links)
-            yield pa.record_batch([pa.array(rep[at]), pa.array(links[at].astype(np.int64)), pa.array(rep[root[at]])], names=["rep", "links", "other"])
-
-    met = cut(entered.repartition("cell", "group", "part").sortWithinPartitions("cell", "group", "part").mapInArrow(meet, "rep long, links long, other long"))
+            column, rep, weight = t.column(4).combine_chunks(), t.column(2).to_numpy(), t.column(5).to_numpy()
+            size, group = column.value_lengths().to_numpy(zero_copy_only=False), t.column(3).to_numpy()
+            for mark in np.unique(group).tolist():  # more than one only where keys collide
+                at = np.flatnonzero(group == mark)
+                if len(at) < 2:
+                    continue
+                lattice = lattice_of(int(size[at[0]]), threshold, scale)
+                i, j = lattice.links(unit_rows(column.take(pa.array(at))), t.column(0)[0].as_py(), mark, t.column(6).to_numpy()[at])
+                if not len(i):
+                    continue
+                mine, heavy, n = rep[at], weight[at], len(at)
+                links = np.bincount(i, weights=heavy[j], minlength=n) + np.bincount(j, weights=heavy[i], minlength=n)
+                root = np.arange(n)
+                joined(root, i, j)  # the cell's links joined up: smallest index reachable
+                some = np.flatnonzero(links)
+                yield pa.record_batch([pa.array(mine[some]), pa.array(links[some].astype(np.int64)), pa.array(mine[root[some]])], names=["rep", "links", "other"])
+
+    met = cut(dealt.repartition("cell", "part").sortWithinPartitions("cell", "part").mapInArrow(meet, "rep long, links long, other long"))
+    discard(keys)
     comp = components(met.select("rep", "other"), "rep", "other").withColumnRenamed("node", "rep")
     counts = met.groupBy("rep").agg(F.sum("links").alias("links"))
-    known = reps.select("label", "v", "rep", "weight").join(counts, "rep", "left").join(comp, "rep", "left")
-    known = known.select("label", "v", (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
-    out = good.join(known, ["label", "v"]).select("vec_id", "n_links", "component_id")
+    known = reps.select("h", "i", "rep", "weight").join(counts, "rep", "left").join(comp, "rep", "left")
+    known = known.select("h", "i", (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
+    out = good.select("vec_id", "h", "i").join(known, ["h", "i"]).select("vec_id", "n_links", "component_id")
     rest = rows.where(~usable).select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
     return out.unionByName(rest).withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(False)))
