@@ -5,10 +5,12 @@ undone, the same with Unicode escapes (so a plain key and its escaped value meet
 breaks, with compressed bytes inside; a layer is scanned and searched for further layers until none is new. Layers seen before are not taken up again, so a cycle ends.
 Every character of a layer carries the span of the original text it came from, and hits are reported there.
 
-Null and empty texts have no spans. Repeated rows give repeated rows. Spans count code points, end exclusive.
-Bytes that are no UTF-8 are kept and the rest of their layer is read. A compressed layer is scanned whole, in overlapping
+Null and empty texts have no spans. Repeated rows give repeated rows, an empty table an empty result. Spans count code points, end
+exclusive. Bytes that are no UTF-8 are kept and the rest of their layer is read. Texts are scanned whole, however long; a layer costs some
+twenty bytes of memory for each of its characters. A compressed layer is scanned whole, in overlapping
 windows; one that unfolds beyond 8 MiB lies in a mapped temporary file meanwhile. A caller may leave layers beyond
-``max_layer`` bytes closed (a guard against bombs; base spans are not concerned). Other columns than the two named ones never enter the plan.
+``max_layer`` bytes closed (a guard against bombs; base spans are not concerned). Other columns than the two named ones never
+enter the plan, so clashing names do no harm.
 """
 
 from __future__ import annotations
@@ -27,7 +29,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
-from .common import tidy
+from .common import ship, tidy
 
 KINDS = ("assign", "access", "hex")
 # The contract's base patterns.
@@ -48,7 +50,6 @@ ESCAPE = re.compile(r"\\u([0-9A-Fa-f]{4})|\\U([0-9A-Fa-f]{8})|\\x([0-9A-Fa-f]{2}
 B64 = re.compile(r"[A-Za-z0-9+/_-]{16,}={0,2}")
 B64_LINE = re.compile(r"[A-Za-z0-9+/_-]+")
 WRAPPED = re.compile(r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{4,}+(?:[ \t]*\r?\n[ \t]*[A-Za-z0-9+/_-]++)++")
-ZLIB_HEAD = re.compile(r"e[A-P]")
 
 # One pass of the buffer each; a text no gate opens for cannot hold a span or a layer.
 GATES = {
@@ -202,28 +203,23 @@ def _unescaped(text: str):
 
 
 def _base64_bodies(text: str):
-    """(characters, their places, end with padding) of each base64 run alone, and of runs joined over single line breaks.
+    """(characters, their places, end with padding) of each base64 run alone, and of runs joined over single line breaks, read in
+    each of the four alignments: what stands before the code in the run (a path, a prefix) shifts it.
 
-    A joined run may begin or end with a line that does not belong to it: it is also read from the first line of each
-    alignment on, from lines that begin like zlib, and without its last line.
+    A joined run may end with a line that does not belong to it: it is also read without its last line.
     """
     for m in B64.finditer(text):
         body = m[0].rstrip("=")
-        yield body, np.arange(m.start(), m.start() + len(body)), m.end()
+        place = np.arange(m.start(), m.start() + len(body))
+        for k in range(min(4, len(body) - 15)):
+            yield body[k:], place[k:], m.end()
     for m in WRAPPED.finditer(text):
         lines = [(x.start(), x[0]) for x in B64_LINE.finditer(text, m.start(), m.end())]
         body = "".join(x for _, x in lines)
-        if len(body) < 16:
-            continue
         place = np.concatenate([np.arange(i, i + len(x)) for i, x in lines])
-        before, alignments = 0, set()
-        for _, x in lines[:-1]:
-            if before % 4 not in alignments or ZLIB_HEAD.match(x):
-                alignments.add(before % 4)
-                for end in (len(body), len(body) - len(lines[-1][1])):
-                    if end - before >= 16:
-                        yield body[before:end], place[before:end], place[end - 1] + 1
-            before += len(x)
+        for end in (len(body), len(body) - len(lines[-1][1])):
+            for k in range(min(4, end - 15)):
+                yield body[k:end], place[k:end], place[end - 1] + 1
 
 
 def layers(text: str, max_layer: int | None):
@@ -286,6 +282,7 @@ def scan(df: DataFrame, max_layer: int | None = None, id_col: str = "doc_id", te
     """doc_id, n_assign, n_access, n_hex (of the base rules), base_sha256, spans."""
     schema = "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string"
     nothing = hashlib.sha256(b"").hexdigest()
+    ship(df.sparkSession)
 
     def run(batches):
         for batch in tidy(batches):
