@@ -5,8 +5,9 @@ in training; a word's score for a language is the log-probability of its byte tr
 buckets). Viterbi over the words of a text, with a penalty for switching, gives every word a language; runs of
 one language are the labelled spans. The prediction is the language with most letters.
 
-Null texts and texts without a letter are ``und`` with score 0. Repeated rows give repeated rows; ties go to the
-alphabetically first language. With nothing to learn from, every text is ``und``. Only the id and the text enter a
+Null texts and texts without a letter are ``und`` with score 0. Repeated rows give repeated rows, an empty table an empty result; ties
+go to the alphabetically first language. With nothing to learn from, every text is ``und``. Texts are taken whole: blocks of rows are
+bounded in bytes, a longer text is a block of its own (some hundred bytes of memory for each of its words and languages). Only the id and the text enter a
 prediction; language and id are read in training alone, other columns never.
 """
 
@@ -19,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .byte_bpe import CONT, LETTER, classes
-from .common import carried, hash_sample, ragged_index, row_blocks, tidy, utf8_view
+from .common import carried, hash_sample, ragged_index, row_blocks, ship, tidy, utf8_view
 
 BUCKETS = 1 << 15
 # First codepoint of consecutive script ranges, by name.
@@ -108,9 +109,10 @@ class Model:
         start, size = first[:-1][order], size[order]
         steps = int(size[0]) if len(size) else 0
         active = np.searchsorted(-size, -np.arange(1, steps + 1), "right") if steps else []
-        out, switch, source = np.zeros(n, np.uint8), np.zeros((n, L), bool), np.zeros(n, np.uint8)
+        kind = np.uint8 if L <= 256 else np.int32
+        out, switch, source = np.zeros(n, kind), np.zeros((n, L), bool), np.zeros(n, kind)
         best = scores[start[: active[0]]].copy() if steps else None
-        final = np.zeros(len(size), np.uint8)
+        final = np.zeros(len(size), kind)
         for t in range(1, steps):
             a = active[t]
             if a < len(best):
@@ -139,7 +141,7 @@ class Model:
         (distinct, off), script, codes, first, letters, starts = words_of(column)
         n, L = len(column), len(self.languages)
         mass = np.zeros((n, L))
-        labels = np.zeros(len(codes), np.uint8)
+        labels = np.zeros(len(codes), np.int64)
         if len(codes) and L:
             labels = self.labels(self.word_scores(distinct, off, script)[codes], first)
             text = np.repeat(np.arange(n), np.diff(first))
@@ -154,6 +156,7 @@ class Model:
 def train(df: DataFrame, sample: int = 3000, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", **options) -> Model:
     """Learns from about ``sample`` labelled rows chosen by the hash of the id, taken whole. What is gathered
     has a bounded size: languages x buckets."""
+    ship(df.sparkSession)
     rows = df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).cast("string").alias("lang"))
     rows = hash_sample(rows.where(F.col("lang").isNotNull()), sample, "id").where(F.col("text").isNotNull()).select("text", "lang")
 
@@ -183,12 +186,12 @@ def train(df: DataFrame, sample: int = 3000, id_col: str = "doc_id", text_col: s
     return Model(languages, table[:, :BUCKETS], table[:, BUCKETS:], **options)
 
 
-def identify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", spans: bool = False, keep: list[str] | None = None, block: int = 4 << 20) -> DataFrame:
+def identify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", spans: bool = False, keep: list[str] | None = None, block: int = 1 << 20) -> DataFrame:
     """doc_id, lang_pred, score; with ``spans`` also runs of one language as (start byte of the first word, language).
     Columns named in ``keep`` ride along."""
     ride, ride_schema, back = carried(df, keep or [])
     schema = "doc_id long, lang_pred string, score double" + ", spans array<struct<start:long,lang:string>>" * spans + ride_schema
-    shared = df.sparkSession.sparkContext.broadcast(model)  # languages x buckets: of fixed size
+    shared = ship(df.sparkSession).sparkContext.broadcast(model)  # languages x buckets: of fixed size
 
     def run(batches):
         m = shared.value
