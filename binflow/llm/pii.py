@@ -7,7 +7,12 @@ sequence of labels. A label other than "none" is structurally tied to a trigger
 without one decodes to "none" throughout, so it needs no run of the network. A predicted span is kept if it has the
 shape of its kind (digits, Luhn sum, parts) and overlaps no base span.
 
-Null and empty texts have no spans. Repeated rows give repeated rows. Spans count code points, end exclusive.
+Null and empty texts have no spans. Repeated rows give repeated rows, a null id stays null, an empty table gives an empty result.
+Spans count code points, end exclusive. Texts are taken whole; only windows with a trigger are run, a bounded number at a time. Columns other
+than the two named ones enter the plan only where ``keep`` names them, under names of their own.
+
+Training is bounded: about ``sample`` documents by hash of the id, and of their windows the ``windows`` first by hash. Windows are cut and
+labelled where the documents are, so what reaches the driver is two times 96 bytes for each of them, however long the texts.
 """
 
 from __future__ import annotations
@@ -21,7 +26,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import carried, hash_sample, tidy
+from .common import carried, hash_sample, ship, tidy
 
 KINDS = ("email", "ip", "card", "phone")
 # The contract's base patterns (the address is read outwards from its at sign).
@@ -312,6 +317,12 @@ def written_examples(n: int, seed: int = 11) -> list[tuple[str, list[tuple[int,
     return out
 
 
+def uncovered_form(r: np.random.Generator) -> tuple[str, int]:
+    """(text, kind) of personal data in a form that the base rules don't match."""
+    num = lambda k: "".join(map(str, r.integers(0, 10, k)))
+    return f"({r.integers(1, 10)}{num(2)}) {num(3)}-{num(4)}", 3
+
+
 def training_windows(examples: list[tuple[str, list[tuple[int, int, int]]]]) -> tuple[np.ndarray, np.ndarray]:
     codes_out, tags_out = [], []
     for text, spans in examples:
@@ -327,16 +338,64 @@ def training_windows(examples: list[tuple[str, list[tuple[int, int, int]]]]) ->
     return np.concatenate(codes_out), np.concatenate(tags_out)
 
 
-def train(df: DataFrame | None, sample: int = 1500, written: int = 500, id_col: str = "doc_id", text_col: str = "text", **fit) -> Tagger:
-    """Fits the tagger on those of about ``sample`` documents (chosen by the hash of the id) that hold a trigger, with the
-    base rules' spans as labels, and on ``written`` texts made by rule."""
-    examples = written_examples(written)
+def labelled_windows(text: str) -> tuple[np.ndarray, np.ndarray]:
+    """The windows of a text that hold a trigger, labelled by the base rules."""
+    codes = char_codes(text)
+    starts, win = windows_of(codes)
+    tags = np.zeros(len(codes) + 1, np.uint8)
+    for s, k, e in base_spans(text):
+        tags[s:e] = 2 * k + 2
+        tags[s] = 2 * k + 1
+    return win, tags[np.minimum(starts[:, None] + np.arange(WINDOW), len(codes))]
+
+
+def train(df: DataFrame | None, sample: int = 1500, windows: int = 2500, written: int = 500, id_col: str = "doc_id", text_col: str = "text", **fit) -> Tagger:
+    """Fits the tagger on at most ``windows`` windows of about ``sample`` documents (both chosen by hash) that hold a trigger, with
+    the base rules' spans as labels, and on ``written`` texts made by rule."""
+    codes, tags = training_windows(written_examples(written))
     if df is not None:
-        rows = hash_sample(df.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")), sample, "id").where(F.col("text").rlike(TRIGGER))
-        examples += [(t, base_spans(t)) for _, t in sorted((r["id"] or 0, r["text"]) for r in rows.collect())]
-    codes, tags = training_windows(examples)
-    keep = np.random.default_rng(5).permutation(len(codes))[:3000]  # bounds the work of training
-    return Tagger().fit(codes[keep], tags[keep], **fit)
+        ship(df.sparkSession)
+        rows = hash_sample(df.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")), sample, "id").where(F.col("text").rlike(TRIGGER)).select("text")
+
+        def cut_out(batches):
+            for batch in tidy(batches):
+                for text in batch.column(0):
+                    win, tag = labelled_windows(text.as_py())
+                    if len(win):
+                        both = [np.r_[a, b].tobytes() for a, b in zip(win, tag)]
+                        yield pa.record_batch([pa.array([int.from_bytes(hashlib.blake2b(x, digest_size=8).digest(), "little", signed=True) for x in both]), pa.array(both, pa.binary())], names=["key", "window"])
+
+        got = rows.mapInArrow(cut_out, "key long, window binary").orderBy("key").limit(windows).collect()
+        if got:
+            own = np.frombuffer(b"".join(r["window"] for r in got), np.uint8).reshape(-1, 2 * WINDOW)
+            codes, tags = np.r_[codes, own[:, :WINDOW]], np.r_[tags, own[:, WINDOW:]]
+    return Tagger().fit(codes, tags, **fit)
+
+
+def measure_added(df: DataFrame, tagger: Tagger, every: int = 20, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """kind, planted, found, texts, strays: for the texts whose id is divisible by ``every`` a labelled form that the base rules
+    don't cover is put at a word's end, by rule; ``found`` counts those that the network adds, ``strays`` the other spans it adds."""
+    ship(df.sparkSession)
+    params, hidden = tagger.p, tagger.h
+
+    def run(batches):
+        model = Tagger(hidden, params=params)
+        for batch in tidy(batches):
+            rows = []
+            for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                r = np.random.default_rng(key)
+                at = text.find(" ", int(r.integers(0, len(text) + 1)))
+                at = len(text) if at < 0 else at
+                form, kind = uncovered_form(r)
+                planted = f"{text[:at]} {form}{text[at:]}"
+                span = (at + 1, kind, at + 1 + len(form))
+                added = added_spans([planted], [base_spans(planted)], model)[0]
+                rows.append((KINDS[kind], 1, int(any(k == kind and s < span[2] and span[0] < e for s, k, e in added)), 1, sum(not (s < span[2] and span[0] < e) for s, k, e in added)))
+            if rows:
+                yield pa.record_batch([pa.array(c) for c in zip(*rows)], names=["kind", "planted", "found", "texts", "strays"])
+
+    texts = df.where((F.col(id_col) % every == 0) & F.col(text_col).isNotNull()).select(F.col(id_col).cast("long"), F.col(text_col).cast("string"))
+    return texts.mapInArrow(run, "kind string, planted long, found long, texts long, strays long").groupBy("kind").agg(*[F.sum(c).alias(c) for c in ("planted", "found", "texts", "strays")])
 
 
 def added_spans(texts: list[str], bases: list[list[tuple[int, int, int]]], tagger: Tagger, rows: int = 512) -> list[list[tuple[int, int, int]]]:
@@ -359,11 +418,12 @@ def added_spans(texts: list[str], bases: list[list[tuple[int, int, int]]], tagge
 
 
 def tag(df: DataFrame, tagger: Tagger, id_col: str = "doc_id", text_col: str = "text", redact: bool = False, keep: list[str] | None = None) -> DataFrame:
-    """doc_id, counts of base spans by kind, base_sha256, spans; with ``redact`` also the text with spans replaced. Columns
+    """doc_id, counts of base spans by kind, base_sha256, spans, n_spans (base and added); with ``redact`` also the text with spans replaced. Columns
     named in ``keep`` ride along."""
     ride, ride_schema, back = carried(df, keep or [])
-    schema = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string" + ", redacted string" * redact + ride_schema
-    names = ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans"] + ["redacted"] * redact
+    schema = "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_spans long" + ", redacted string" * redact + ride_schema
+    names = ["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "n_spans"] + ["redacted"] * redact
+    ship(df.sparkSession)
     nothing, params, hidden = hashlib.sha256(b"").hexdigest(), tagger.p, tagger.h
 
     def run(batches):
@@ -371,7 +431,7 @@ def tag(df: DataFrame, tagger: Tagger, id_col: str = "doc_id", text_col: str = "
         for batch in tidy(batches):
             n, column = batch.num_rows, pc.fill_null(batch.column(1), "")
             at = np.flatnonzero(np.asarray(pc.match_substring_regex(column, TRIGGER))).tolist()
-            counts, digest, spans = np.zeros((4, n), np.int64), [nothing] * n, [""] * n
+            counts, digest, spans, total = np.zeros((4, n), np.int64), [nothing] * n, [""] * n, np.zeros(n, np.int64)
             changed = {}
             for lo in range(0, len(at), 256):
                 part = at[lo : lo + 256]
@@ -383,7 +443,7 @@ def tag(df: DataFrame, tagger: Tagger, id_col: str = "doc_id", text_col: str = "
                     if base:
                         digest[i] = hashlib.sha256(joined(base).encode()).hexdigest()
                     every = sorted(base + new)
-                    spans[i] = joined(every)
+                    spans[i], total[i] = joined(every), len(every)
                     if redact and every:
                         piece, last = [], 0
                         for s, k, e in every:
@@ -391,7 +451,7 @@ def tag(df: DataFrame, tagger: Tagger, id_col: str = "doc_id", text_col: str = "
                                 piece += [t[last : max(s, last)], f"<{KINDS[k]}>"] if s >= last else []
                                 last = e
                         changed[i] = "".join([*piece, t[last:]])
-            cols = [batch.column(0), *map(pa.array, counts), pa.array(digest, pa.string()), pa.array(spans, pa.string())]
+            cols = [batch.column(0), *map(pa.array, counts), pa.array(digest, pa.string()), pa.array(spans, pa.string()), pa.array(total)]
             if redact:
                 if changed:
                     mask = np.zeros(n, bool)
