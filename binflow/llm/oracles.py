@@ -53,8 +53,10 @@ def _text(html: str) -> str:
     out = html
     for pattern, to in warc.STEPS:
         out = f"regexp_replace({out}, {_quoted(pattern)}, {_quoted(to)}, 'g')"
-    for entity, char in warc.ENTITIES:
-        out = f"replace({out}, {_quoted(entity)}, {_quoted(char)})"
+    named = " ".join(f"WHEN {_quoted(entity)} THEN {_quoted(char)}" for entity, char in warc.ENTITIES)
+    code = "coalesce(TRY_CAST(regexp_extract(p, '^&#([0-9]{1,7});$', 1) AS INTEGER), TRY_CAST('0x' || nullif(regexp_extract(p, '^&#[xX]([0-9a-fA-F]{1,6});$', 1), '') AS INTEGER))"
+    valid = f"{code} > 0 AND {code} < 1114112 AND NOT {code} BETWEEN 55296 AND 57343"
+    out = f"array_to_string(list_transform(regexp_extract_all({out}, {_quoted(warc.PARTS)}), lambda p: CASE WHEN {valid} THEN chr({code}) ELSE CASE p {named} ELSE p END END), '')"
     for pattern, to in warc.SPACE:
         out = f"regexp_replace({out}, {_quoted(pattern)}, {_quoted(to)}, 'g')"
     return f"trim({out}, ' ')"
