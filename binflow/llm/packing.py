@@ -5,7 +5,12 @@ their lengths only, so the search runs on the histogram of lengths, whose size i
 not by the corpus: a bitset subset-sum table finds the multiset of remaining lengths that fills a window
 closest to its capacity, back-tracking gives its counts, and the multiset is used as often as the histogram
 allows. Placing the pieces is then a lookup of (length, rank among equal lengths) in the plan; ranks are taken
-in salted groups whose sums are added up, so one very common length is spread over many tasks.
+in salted groups of about ``GROUP`` rows whose sums are added up, so one very common length is spread over many tasks. Pieces that
+fill a window need no rank and do not move.
+
+Null and empty texts are the closing id alone. Repeated rows are packed as often as they occur; null ids stay null; an empty table
+gives an empty result. Texts are encoded whole, blocks of rows being bounded in bytes. Columns other than the two named ones never enter
+the plan.
 """
 
 from __future__ import annotations
@@ -18,9 +23,9 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .byte_bpe import encoder
-from .common import cut, row_blocks, tidy, utf8_view
+from .common import cut, row_blocks, ship, tidy, utf8_view
 
-SALTS = 256
+GROUP = 1 << 16  # rows of one length that are ranked together
 
 
 def fill_window(counts: dict[int, int], capacity: int) -> dict[int, int]:
@@ -66,8 +71,8 @@ def plan_windows(histogram: dict[int, int], capacity: int) -> list[tuple[dict[in
     return out
 
 
-def plan_table(histogram: dict[int, int], capacity: int) -> dict[str, np.ndarray]:
-    """The plan as sorted arrays: key = length << 40 | first rank; first window, copies in a window, offset in it."""
+def plan_table(histogram: dict[int, int], capacity: int) -> tuple[dict[str, np.ndarray], int]:
+    """(the plan as sorted arrays: key = length << 40 | first rank; first window, copies in a window, offset in it; number of windows)."""
     rank, rows, window = {k: 0 for k in histogram}, [], 0
     for used, times in plan_windows(histogram, capacity):
         offset = 0
@@ -77,7 +82,7 @@ def plan_table(histogram: dict[int, int], capacity: int) -> dict[str, np.ndarray
             offset += n * length
         window += times
     rows.sort()
-    return {k: np.array([r[i] for r in rows], np.int64) for i, k in enumerate(("key", "first", "window", "copies", "offset"))}
+    return {k: np.array([r[i] for r in rows], np.int64) for i, k in enumerate(("key", "first", "window", "copies", "offset"))}, window
 
 
 def cut_pieces(df: DataFrame, path: str, capacity: int = 2048, eos: int = 1, keep_ids: bool = False, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -116,8 +121,12 @@ def cut_pieces(df: DataFrame, path: str, capacity: int = 2048, eos: int = 1, kee
 def place_pieces(pieces: DataFrame, capacity: int = 2048) -> DataFrame:
     """Adds sequence_id and offset to a materialised table of pieces (any rows with doc_id, start, length)."""
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most ``capacity`` rows
-    plan = plan_table(histogram, capacity)
-    salted = pieces.withColumn("_salt", F.pmod(F.xxhash64("doc_id", "start"), F.lit(SALTS)))
+    histogram.pop(capacity, 0)
+    plan, windows = plan_table(histogram, capacity)
+    full = pieces.where(F.col("length") == capacity).withColumn("sequence_id", F.monotonically_increasing_id() + windows)
+    full = full.withColumn("offset", F.lit(0).cast("long"))
+    salts = -(-max(histogram.values(), default=1) // GROUP)
+    salted = pieces.where(F.col("length") < capacity).withColumn("_salt", F.pmod(F.xxhash64("doc_id", "start", "ids_crc32"), F.lit(salts)))
     group = Window.partitionBy("length", "_salt").orderBy("doc_id", "start", "ids_crc32")
     before = Window.partitionBy("length").orderBy("_salt").rowsBetween(Window.unboundedPreceding, -1)
     sums = salted.groupBy("length", "_salt").agg(F.count("*").alias("_n"))
@@ -136,10 +145,10 @@ def place_pieces(pieces: DataFrame, capacity: int = 2048) -> DataFrame:
             offset = plan["offset"][at] + k % plan["copies"][at] * length
             yield pa.record_batch([*batch.columns[:-1], pa.array(window), pa.array(offset)], names=[*batch.schema.names[:-1], "sequence_id", "offset"])
 
-    return ranked.mapInArrow(run, ", ".join([*fields, "sequence_id long", "offset long"]))
+    return ranked.mapInArrow(run, ", ".join([*fields, "sequence_id long", "offset long"])).unionByName(full)
 
 
 def pack(df: DataFrame, path: str, capacity: int = 2048, eos: int = 1, keep_ids: bool = False) -> DataFrame:
-    """Packs all documents into windows of ``capacity`` ids. Repeated rows are packed as often as they occur;
-    null ids stay null; an empty table gives an empty result."""
+    """Packs all documents into windows of ``capacity`` ids."""
+    ship(df.sparkSession)
     return place_pieces(cut(cut_pieces(df, path, capacity, eos, keep_ids)), capacity)

@@ -15,33 +15,31 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from binflow.llm import jaccard_join, language_id, packing, pii
-from binflow.llm.common import cut, table, tokenizer_path
-from binflow.session import ship
+from binflow.llm.common import cut, discard, table, tokenizer_path
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    docs = ship(spark) and docs.select(*COLUMNS)
+    docs = docs.select(*COLUMNS)
     model = language_id.train(docs.where(~language_id.held_out()))
     found = language_id.identify(docs, model, keep=["text", "lang", "source", "n_chars"]).where("lang_pred <> 'und'")
     return found.withColumn("lang", F.coalesce("lang", "lang_pred")).select(*COLUMNS)
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    ship(spark)
     return jaccard_join.keep_one(docs.select(*COLUMNS))
 
 
 def pii_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    docs = ship(spark) and docs.select(*COLUMNS)
+    docs = docs.select(*COLUMNS)
     found = pii.tag(docs, pii.train(docs), redact=True, keep=["lang", "source", "n_chars"])
     changed = F.col("spans") != ""
     return found.select("doc_id", F.col("redacted").alias("text"), "lang", "source", F.when(changed, F.char_length("redacted").cast("long")).otherwise(F.col("n_chars")).alias("n_chars"))
 
 
 def packing_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return packing.pack(ship(spark) and docs.select("doc_id", "text"), tokenizer_path("byte_bpe_50k.json"))
+    return packing.pack(docs.select("doc_id", "text"), tokenizer_path("byte_bpe_50k.json"))
 
 
 STAGES = [("language_id", language_stage), ("ngram_jaccard_join", near_duplicate_stage), ("pii", pii_stage), ("packing", packing_stage)]
@@ -52,7 +50,8 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over the documents."""
     docs = table(spark, sf_dir, "documents")
     for k, (_, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
+        before, docs = docs, stage(spark, docs, sf_dir)
         if k + 1 < len(STAGES):
             docs = cut(docs)
+            discard(before)
     return docs
