@@ -81,12 +81,57 @@ def test_warc_records(spark, tmp_path):
     assert "title: T x\r\n" in meta and "source-http-headers: HTTP/1.1 200 OK; " in meta
     assert (rows["content_length"] == [len(b.encode()) for b in rows["block"]]).all()
     derived = warc.derive(warc.responses_of_pages(pages))
-    warc.write_records(derived, f"{tmp_path}/w")
-    back = warc.read_records(spark, f"{tmp_path}/w/*.gz").toPandas()
-    assert sorted(zip(back["record_id"], back["refers_to"], back["block"])) == sorted(zip(rows["record_id"], rows["refers_to"], rows["block"]))
+    for members in (True, False):
+        warc.write_records(derived, f"{tmp_path}/w{members}", members)
+        back = warc.read_records(spark, f"{tmp_path}/w{members}/*.gz").toPandas()
+        assert sorted(zip(back["record_id"], back["refers_to"], back["block"])) == sorted(zip(rows["record_id"], rows["refers_to"], rows["block"]))
+    raw = b"".join(p.read_bytes() for p in (tmp_path / "wTrue").glob("*.gz"))
+    assert sum(raw.count(m) for m in (b"\x1f\x8b\x08",)) >= 10  # a member for each record
     assert warc.derive(warc.responses_of_pages(pages.where("false"))).count() == 0
 
 
+def warc_response(uri, headers, body, date="2023-05-06T07:08:09Z"):
+    block = f"HTTP/1.1 200 OK\r\n{headers}\r\n\r\n".encode() + body
+    head = f"WARC/1.0\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:uuid:{abs(hash(uri)) % 10**9}>\r\nWARC-Target-URI: {uri}\r\nWARC-Date: {date}\r\nContent-Type: application/http;\r\n msgtype=response\r\nContent-Length: {len(block)}\r\n\r\n"
+    return head.encode() + block + b"\r\n\r\n"
+
+
+def test_real_responses_are_derived(spark, tmp_path):
+    import gzip
+
+    html = "<title>Né</title><p>a &#233; &#xE9; &amp;#39; &#0; &bogus; &copy;</p>"
+    chunked = b"".join(f"{len(c):x}\r\n".encode() + c + b"\r\n" for c in (html.encode()[:20], html.encode()[20:])) + b"0\r\n\r\n"
+    records = [
+        b"WARC/1.0\r\nWARC-Type: warcinfo\r\nWARC-Record-ID: <urn:uuid:0>\r\nContent-Length: 4\r\n\r\nWARC\r\n\r\n",
+        warc_response("http://a/", "Content-Type: text/html; charset=utf-8", html.encode()),
+        warc_response("http://b/", "Content-Type: text/html; charset=ISO-8859-1", html.encode("latin-1")),
+        warc_response("http://c/", "Content-Type: text/html\r\nTransfer-Encoding: chunked", chunked),
+        warc_response("http://d/", "Content-Type: text/html\r\nContent-Encoding: gzip", gzip.compress(html.encode())),
+        warc_response("http://e/", "Content-Type: image/png", b"\x89PNG\r\n\r\nWARC/1.0"),
+    ]
+    (tmp_path / "in").mkdir()
+    (tmp_path / "in" / "members.warc.gz").write_bytes(b"".join(map(gzip.compress, records)))
+    (tmp_path / "in" / "plain.warc").write_bytes(b"".join(records))
+    for name in ("members.warc.gz", "plain.warc"):
+        responses = warc.responses_of_warc(spark, f"{tmp_path}/in/{name}")
+        rows = warc.derive(responses, "record_id").toPandas()
+        assert len(rows) == 10 and set(rows["date"]) == {"2023-05-06T07:08:09Z"}
+        text = rows[rows["kind"] == "conversion"].set_index("target_uri")["block"]
+        assert text["http://e/"] == "" and {text[f"http://{x}/"] for x in "abcd"} == {"Né\na é é &#39; &#0; &bogus; ©"}
+        meta = rows[(rows["kind"] == "metadata") & (rows["target_uri"] == "http://b/")]["block"].iloc[0]
+        assert "title: Né\r\n" in meta and "source-http-headers: HTTP/1.1 200 OK; Content-Type: text/html; charset=ISO-8859-1; " in meta
+
+
+def test_more_than_256_languages():
+    counts = np.zeros((300, language_id.BUCKETS))
+    words = ["".join(chr(97 + (i // 26**k) % 26) for k in range(3)) * 3 for i in range(300)]
+    for i, w in enumerate(words):
+        (distinct, off), *_ = language_id.words_of(pa.array([w]))
+        counts[i] = np.bincount(language_id.trigram_buckets(distinct, off)[0], minlength=language_id.BUCKETS)
+    m = language_id.Model([f"{i:03d}" for i in range(300)], counts, np.ones((300, len(language_id.SCRIPT_NAMES))))
+    assert m.predict(pa.array([words[299], words[7], words[260] + " " + words[260]]))[0] == ["299", "007", "260"]
+
+
 def test_pipeline_against_a_plain_chain(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet").select(*corpus_pipeline.COLUMNS)
     extra = spark.createDataFrame([(90001, None, None, "s", 0), (90002, "", "en", "s", 0), (90003, "12 34 !", None, "s", 7), (90004, "write to a.b@c.de or call +1 (906) 555-7738 today please", None, "s", 55)], docs.schema)

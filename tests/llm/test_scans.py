@@ -137,6 +137,22 @@ def test_added_spans_and_clean_text(tagger):
     assert pii.added_spans([clean], [[]], tagger) == [[]]
 
 
+def test_training_is_bounded_and_repeatable(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").selectExpr("doc_id", "text", "1 AS key", "2 AS window")
+    long = docs.unionByName(spark.sql("SELECT 999999L AS doc_id, repeat('call +1 (906) 555-7738 or 12 ', 40000) AS text, 1 AS key, 2 AS window"))
+    a, b = (pii.train(x, windows=120, written=60, epochs=1) for x in (long, long.repartition(3)))
+    assert all((a.p[k] == b.p[k]).all() for k in a.p)
+    nothing = pii.train(docs.where("false"), written=60, epochs=1)
+    assert set(nothing.p) == set(a.p)
+
+
+def test_planted_forms_are_found_in_the_documents(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    got = pii.measure_added(docs, pii.train(docs), every=2).toPandas()
+    assert got["planted"].sum() == docs.where("doc_id % 2 = 0 and text is not null").count()
+    assert got["found"].sum() / got["planted"].sum() > 0.9 and got["strays"].sum() <= 0.02 * got["texts"].sum()
+
+
 def test_windows_without_a_trigger_are_not_needed(tagger):
     codes = pii.char_codes("no personal data in here at all, " * 30)
     starts, _ = pii.windows_of(codes)
@@ -229,6 +245,18 @@ def test_bytes_that_are_no_text_do_not_hide_the_rest(t):
     assert any(k == 0 for _, k, _ in secret_scan.all_spans("né " + t, []))
 
 
+@pytest.mark.parametrize("before", ["data/", "abc_", "x+", "k-9", "path/to/"])
+@pytest.mark.parametrize("pack", [lambda b: b, gzip.compress])
+def test_base64_behind_a_prefix_of_its_own_characters(before, pack):
+    t = "see " + before + base64_of(pack(b"plain words " + SECRET.encode())) + " end"
+    assert any(k == 0 and s >= 4 for s, k, _ in secret_scan.all_spans(t, []))
+
+
+def test_a_bad_byte_does_not_hide_an_escaped_key():
+    t = "x %FF%70assword%3Dabcdefghijklmn"
+    assert any(k == 0 for _, k, _ in secret_scan.all_spans(t, []))
+
+
 def test_base64_of_one_case():
     t = base64_of(b"004" * 6)
     assert t.isupper() and (0, 2, len(t)) in secret_scan.all_spans(t, [])

@@ -5,7 +5,7 @@ from collections import defaultdict
 import numpy as np
 import pytest
 
-from binflow.llm import bit_sliced, components, jaccard_join, lattice_dedup
+from binflow.llm import bit_sliced, components, count_tree, jaccard_join, lattice_dedup
 from binflow.llm.jaccard_join import shingle_sets
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -79,19 +79,57 @@ def test_one_of_each_group_stays(spark):
     assert kept == {i for i, _, c in brute_join(docs) if i == c}
 
 
-def test_tree_search_misses_no_pair():
-    r = np.random.default_rng(2)
-    points = r.integers(0, 6, (300, 16)).astype(np.int32)
-    points[100:150] = points[50:100] + (r.random((50, 16)) < 0.1)
-    n = points.sum(1)
-    a, b = jaccard_join.rtree_pairs(points, n, leaf=4)
-    got = {(min(x, y), max(x, y)) for x, y in zip(a.tolist(), b.tolist())}
-    want = {(x, y) for x in range(300) for y in range(x + 1, 300) if 9 * np.minimum(points[x], points[y]).sum() >= 4 * (n[x] + n[y]) and 5 * min(n[x], n[y]) >= 4 * max(n[x], n[y])}
-    assert got == want
+def bound(x, y):
+    if len(x) > len(y):
+        x, y = y, x
+    return int(np.minimum(x, y.reshape(-1, len(x)).sum(0)).sum())
+
+
+def near_copies(r, n, edits):
+    """Sets of which some are edited copies of others."""
+    base = [np.unique(r.integers(0, 1 << 63, int(k), dtype=np.uint64)) for k in r.integers(20, 1500, n)]
+    for s in list(base):
+        for _ in range(int(r.integers(0, 4))):
+            keep = s[r.random(len(s)) > r.random() * edits]
+            base.append(np.unique(np.r_[keep, r.integers(0, 1 << 63, len(s) - len(keep), dtype=np.uint64)]))
+    return base
+
+
+def test_tree_search_misses_no_pair_and_leaves_most_unvisited():
+    sets = near_copies(np.random.default_rng(2), 120, 0.3)
+    n, vectors = np.array([len(s) for s in sets]), [count_tree.count_vector(s, count_tree.groups_for(len(s))) for s in sets]
+    want = {(x, y) for x in range(len(sets)) for y in range(x + 1, len(sets)) if 9 * bound(vectors[x], vectors[y]) >= 4 * (n[x] + n[y]) and 5 * min(n[x], n[y]) >= 4 * max(n[x], n[y])}
+    got = [(min(p), max(p)) for i, j in count_tree.candidate_pairs(n, vectors, [], leaf=4) for p in zip(i.tolist(), j.tolist())]
+    assert len(got) == len(set(got)) and set(got) == want
+    links = {(x, y) for x, y in want if count_tree.reaches(count_tree.overlap(sets[x], sets[y]), n[x] + n[y])}
+    assert links and links <= want and len(want) < 1.5 * len(links)
+    label = np.array(list(closure(range(len(sets)), links).values()))
+    found, after = count_tree.joining_links(n, vectors, sets, np.arange(len(sets)))
+    assert (after == label).all() and set(map(tuple, map(sorted, found))) <= links and len(found) == len(sets) - len(set(label.tolist()))
+    group = count_tree.candidate_groups(n, vectors, np.arange(len(sets)))
+    assert all(group[x] == group[y] for x, y in links)
+
+
+def test_clusters_are_pruned_above_the_points():
+    r = np.random.default_rng(3)
+    clusters = [np.unique(r.integers(0, 1 << 63, 400, dtype=np.uint64)) for _ in range(40)]
+    sets = [c[r.random(len(c)) > 0.02] for c in clusters for _ in range(24)]
+    n = np.array([len(s) for s in sets])
+    points = np.stack([count_tree.count_vector(s, 256) for s in sets]).astype(np.int16)
+    tree = count_tree.CountTree(points, n)
+    pairs = sum(len(i) for i, _ in tree.pairs([]))
+    assert pairs == 40 * 24 * 23 // 2 and tree.visited < 0.25 * len(sets) * (len(sets) - 1) / 2
+
+
+@pytest.mark.parametrize("size", [3000, 5000, 12000])
+def test_large_unrelated_sets_are_no_candidates(size):
+    r = np.random.default_rng(size)
+    sets = [np.unique(r.integers(0, 1 << 63, size, dtype=np.uint64)) for _ in range(64)]
+    vectors = [count_tree.count_vector(s, count_tree.groups_for(len(s))) for s in sets]
+    assert not list(count_tree.candidate_pairs(np.array([len(s) for s in sets]), vectors, []))
 
 
 def test_bounds_never_undercut_the_overlap():
-    from binflow.llm.byte_bpe import np as _np  # noqa: F401
     from binflow.llm.common import utf8_view
     import pyarrow as pa
 
@@ -100,8 +138,29 @@ def test_bounds_never_undercut_the_overlap():
     assert [len(s) for s in sets] == [len(shingles(t)) for t in docs]
     for x, y in zip(sets[:-1], sets[1:]):
         if len(x) and len(y):
-            f = [jaccard_join.count_vector(s, jaccard_join.fine_groups(len(s))) for s in (x, y)]
-            assert jaccard_join.fine_overlap(*f) >= jaccard_join.overlap(x, y) == len(np.intersect1d(x, y))
+            assert bound(*[count_tree.count_vector(s, count_tree.groups_for(len(s))) for s in (x, y)]) >= count_tree.overlap(x, y) == len(np.intersect1d(x, y))
+
+
+def test_long_texts_are_hashed_by_stretches(monkeypatch):
+    r = random.Random(1)
+    text = " ".join(r.choice(["a", "bb", "c" * 50, "Dd\t", "é"]) + str(r.randrange(99)) for _ in range(400)).encode() + b"x" * 200
+    data, whole = np.frombuffer(text, np.uint8), shingle_sets(np.frombuffer(text, np.uint8), np.array([0, len(text)]))
+    monkeypatch.setattr(jaccard_join, "STRETCH", 64)
+    assert (shingle_sets(data, np.array([0, len(text)]))[0] == whole[0]).all()
+
+
+def test_blocks_yield_memberships_not_pairs():
+    """Near misses: all pairs are candidates, none is a link; rows stay linear."""
+    import pyarrow as pa
+
+    r = np.random.default_rng(5)
+    core = np.unique(r.integers(0, 1 << 63, 300, dtype=np.uint64))
+    sets = [np.sort(np.r_[core, np.unique(r.integers(0, 1 << 63, 45, dtype=np.uint64))]) for _ in range(60)]
+    counts = [jaccard_join.narrow(count_tree.count_vector(s, count_tree.groups_for(len(s)))) for s in sets]
+    sig = list(range(100, 160))
+    block = pa.record_batch([pa.array([1] * 60), pa.array([0] * 60), pa.array(sig), pa.array(sig), pa.array([len(s) for s in sets], pa.int32()), pa.array(counts, pa.binary())], names=["token", "part", "sig", "component", "n", "counts"])
+    rows = sum(b.num_rows for b in jaccard_join.block_groups([block]))
+    assert 0 < rows <= 60
 
 
 def test_components_of_paths_and_hubs(spark):
@@ -147,6 +206,37 @@ def test_lattice_links_are_exact(spark, seed, split):
     assert sorted(map(tuple, lattice_dedup.dedup(df, split=split).collect())) == brute_vectors(rows)
 
 
+def test_lattice_links_of_any_length_and_doubles(spark):
+    r = np.random.default_rng(9)
+    rows = []
+    for d in (3, 32, 128):
+        for k in range(40):
+            v = r.standard_normal(d) * r.choice([1e-200, 1.0, 1e250])
+            rows += [(len(rows) + j, (v * (1 + j) + (r.standard_normal(d) * abs(v).max() * s)).tolist(), k % 2) for j, s in enumerate((0, 0.03, 0.1))]
+    rows += [(9000, [1e300] * 128, 7), (9001, [1e300] * 128, 7), (9002, [1e300] * 64, 7), (9003, [], 7), (9004, [0.0, -0.0, 1.0], 8), (9005, [-0.0, 0.0, 2.0], 8)]
+
+    def unit(v):
+        v = np.array(v) / np.abs(v).max()
+        return v / np.sqrt(v @ v)
+
+    u = {i: unit(v) for i, v, _ in rows if v}
+    label, ids, links = {i: x for i, _, x in rows}, sorted(u), []
+    for x, a in enumerate(ids):
+        links += [(a, b) for b in ids[x + 1 :] if label[a] == label[b] and len(u[a]) == len(u[b]) and u[a] @ u[b] >= 0.98]
+    comp, n = closure([i for i, _, _ in rows], links), defaultdict(int)
+    for a, b in links:
+        n[a] += 1
+        n[b] += 1
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
+    assert sorted(map(tuple, lattice_dedup.dedup(df).collect())) == sorted((i, n[i], comp[i], comp[i] == i) for i, _, _ in rows)
+
+
+def test_vectors_without_an_id_link_with_nothing(spark):
+    df = spark.createDataFrame([(None, [1.0, 2.0], "a"), (1, [1.0, 2.0], "a"), (2, [2.0, 4.0], "a"), (3, [1.0, 2.0], None)], "vec_id long, embedding array<double>, label string")
+    got = sorted(map(repr, map(tuple, lattice_dedup.dedup(df).collect())))
+    assert got == sorted(map(repr, [(None, 0, None, False), (1, 1, 1, True), (2, 1, 1, False), (3, 0, 3, True)]))
+
+
 def test_lattice_points(spark):
     v = lattice_dedup.lattice_offsets()
     assert len(v) == 2400 and sorted(set(np.round((v * v).sum(1)).astype(int).tolist())) == [2, 4]
@@ -168,14 +258,47 @@ def brute_top(rows, every, k):
     return sorted(out)
 
 
-@pytest.mark.parametrize("block,queries", [(16384, 128), (50, 7)])
-def test_top_k_is_exact(spark, block, queries):
+@pytest.mark.parametrize("block", [1 << 16, 50])
+def test_top_k_is_exact(spark, block):
     rows = vectors(3)
-    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").selectExpr("*", "1 AS id", "2 AS v", "3 AS rank")
-    got = sorted(map(tuple, bit_sliced.top_k(df, every=5, block=block, queries=queries).collect()))
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").selectExpr("*", "1 AS id", "2 AS v", "3 AS rank", "4 AS dim", "5 AS block")
+    got = sorted(map(tuple, bit_sliced.top_k(df, every=5, block=block).collect()))
     assert got == brute_top(rows, 5, 5)
 
 
+def test_top_k_of_any_length_and_doubles(spark):
+    r = np.random.default_rng(8)
+    rows = [(i, r.standard_normal(d).tolist()) for i, d in enumerate([32] * 40 + [128] * 50 + [3] * 30)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    v = {i: np.floor(np.array(e) * 256).astype(np.int64) for i, e in rows}
+    want = []
+    for q in v:
+        if q % 5 == 0:
+            best = sorted((-int(v[q] @ v[c]), c) for c in v if c != q and len(v[c]) == len(v[q]))[:5]
+            want += [(q, k + 1, c, -s) for k, (s, c) in enumerate(best)]
+    assert sorted(map(tuple, bit_sliced.top_k(df, every=5, block=30).collect())) == sorted(want)
+
+
+def test_top_k_of_wide_scores(spark):
+    rows = [(0, [1e7, 3.0]), (1, [1e7, 1.0]), (2, [-1e7, 2.0]), (5, [2.0, 1.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    v = {i: [int(np.floor(x * 256)) for x in e] for i, e in rows}
+    dot = {c: sum(a * b for a, b in zip(v[0], v[c])) for c in (1, 2, 5)}
+    want = [(0, k + 1, c, dot[c]) for k, c in enumerate(sorted(dot, key=lambda c: -dot[c]))]
+    assert sorted(map(tuple, bit_sliced.top_k(df).where("query_id = 0").collect())) == want
+    huge = spark.createDataFrame([(0, [1e12, 1.0]), (1, [1e12, 1.0])], "vec_id long, embedding array<double>")
+    with pytest.raises(Exception, match="does not fit a long"):
+        bit_sliced.top_k(huge).collect()
+    near = spark.createDataFrame([(0, [2e16, 0.0]), (1, [1 / 256, 0.0])], "vec_id long, embedding array<double>")  # one factor is wide, the score is not
+    assert [r["score"] for r in bit_sliced.top_k(near).collect()] == [2 * 10**16 * 256]
+
+
+def test_top_k_of_repeated_query_ids(spark):
+    rows = [(0, [1.0, 0.0]), (0, [0.0, 1.0]), (1, [2.0, 1.0]), (2, [1.0, 3.0])]
+    got = [tuple(r) for r in bit_sliced.top_k(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).orderBy("rank").collect()]
+    assert [(v, s) for _, _, v, s in got] == [(2, 3 << 16), (1, 2 << 16), (1, 1 << 16), (2, 1 << 16)]
+
+
 def test_top_k_of_few_and_none(spark):
     schema = "vec_id long, embedding array<float>"
     few = [(0, [0.5] * 64), (1, [0.25] * 64), (2, None)]
