@@ -43,21 +43,24 @@ def land_dense(payload: DataFrame, landing: DataFrame, width: int) -> DataFrame:
     return payload.groupBy("bin_id").cogroup(own.groupBy("bin_id")).applyInArrow(slice_sums, "dst long, total double")
 
 
-def fill_packed(messages: DataFrame, width: int, batch: int = 4096) -> DataFrame:
+def fill_packed(messages: DataFrame, width: int, batch: int = 4096, value: str = "double") -> DataFrame:
     """(bin_id, dsts, contribs): many messages in one row, flushed in bulk as a write buffer would be."""
+    kind = pa.int64() if value == "long" else pa.float64()
 
     def run(batches):
         for b in batches:
             dst, c = b.column("dst").to_numpy(), b.column("contrib").to_numpy()
             key = dst >> shift_of(width)
             order = np.argsort(key, kind="stable")
-            cuts = np.flatnonzero(np.r_[True, np.diff(key[order]) != 0])
-            for s, e in zip(cuts, np.r_[cuts[1:], len(order)]):
-                for i in range(s, e, batch):
-                    at = order[i : min(i + batch, e)]
-                    yield pa.record_batch([pa.array([int(key[at[0]])]), pa.array([dst[at].tolist()]), pa.array([c[at].tolist()])], names=["bin_id", "dsts", "contribs"])
-
-    return messages.select("dst", "contrib").mapInArrow(run, "bin_id long, dsts array<long>, contribs array<double>")
+            key = key[order]
+            start = np.flatnonzero(np.r_[len(key) > 0, key[1:] != key[:-1]])
+            size = np.diff(np.r_[start, len(key)])
+            rows = -(-size // batch)  # buffers of each bin
+            at = np.repeat(start, rows) + batch * (np.arange(rows.sum()) - np.repeat(np.cumsum(rows) - rows, rows))
+            bounds = pa.array(np.r_[at, len(key)].astype(np.int32))
+            yield pa.record_batch([pa.array(key[at]), pa.ListArray.from_arrays(bounds, pa.array(dst[order])), pa.ListArray.from_arrays(bounds, pa.array(c[order], kind))], names=["bin_id", "dsts", "contribs"])
+
+    return messages.select("dst", "contrib").mapInArrow(run, f"bin_id long, dsts array<long>, contribs array<{value}>")
 
 
 @F.pandas_udf(DoubleType())

@@ -16,13 +16,18 @@ def degrees(g: Graph) -> DataFrame:
     return g.vertices().join(o, "vid", "left").join(i, "vid", "left").select("vid", F.coalesce("outdeg", F.lit(0)).alias("outdeg"), F.coalesce("indeg", F.lit(0)).alias("indeg"))
 
 
-def running_sum(df: DataFrame, key: str, value: str, width: int) -> DataFrame:
-    """Adds ``before``: the sum of ``value`` over all smaller keys, in two levels (within ranges of keys, then of ranges)."""
+def running_sum(df: DataFrame, key: str, value: str, n: int, width: int = 4096) -> DataFrame:
+    """Adds ``before``: the sum of ``value`` over all smaller keys (0 .. n - 1): within ranges of keys, then of ranges, in as many levels
+    as it takes for the last one to have at most ``width`` rows."""
     ranged = df.withColumn("_range", bin_of(key, width))
     within = Window.partitionBy("_range").orderBy(key).rowsBetween(Window.unboundedPreceding, -1)
     sums = ranged.groupBy("_range").agg(F.sum(value).alias("_s"))
-    over = Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)  # one row for each range
-    sums = sums.select("_range", F.coalesce(F.sum("_s").over(over), F.lit(0)).alias("_b"))
+    ranges = -(-n // width)
+    if ranges > width:
+        sums = running_sum(sums.withColumnsRenamed({"_range": "_key"}), "_key", "_s", ranges, width).select(F.col("_key").alias("_range"), F.col("before").alias("_b"))
+    else:
+        over = Window.orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)  # at most ``width`` rows
+        sums = sums.select("_range", F.coalesce(F.sum("_s").over(over), F.lit(0)).alias("_b"))
     out = ranged.withColumn("_w", F.coalesce(F.sum(value).over(within), F.lit(0))).join(sums, "_range")
     return out.withColumn("before", F.col("_w") + F.col("_b")).drop("_range", "_w", "_b")
 
@@ -31,7 +36,7 @@ def edge_balanced_chunks(g: Graph, workers: int, width: int = 4096) -> DataFrame
     """(vid, chunk_id): consecutive sources, about m / workers edges in each chunk, known before any message moves."""
     d = g.vertices().join(g.out_degrees().withColumnRenamed("src", "vid"), "vid", "left").select("vid", F.coalesce("outdeg", F.lit(0)).alias("outdeg"))
     m = g.edges.count()
-    return running_sum(d, "vid", "outdeg", width).select("vid", F.least(F.expr(f"(before * {workers}) div {max(m, 1)}"), F.lit(workers - 1)).alias("chunk_id"))
+    return running_sum(d, "vid", "outdeg", g.n, width).select("vid", F.least(F.expr(f"(before * {workers}) div {max(m, 1)}"), F.lit(workers - 1)).alias("chunk_id"))
 
 
 def chunk_bounds(g: Graph, workers: int) -> DataFrame:
@@ -56,7 +61,7 @@ def from_adjacency(adj: DataFrame) -> DataFrame:
 
 def csr_offsets(g: Graph, width: int = 4096) -> DataFrame:
     """(vid, first): where a vertex's neighbours begin in one long adjacency array."""
-    return running_sum(degrees(g).select("vid", "outdeg"), "vid", "outdeg", width).select("vid", F.col("before").alias("first"))
+    return running_sum(degrees(g).select("vid", "outdeg"), "vid", "outdeg", g.n, width).select("vid", F.col("before").alias("first"))
 
 
 def diagonal_spread(g: Graph) -> DataFrame:

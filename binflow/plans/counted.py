@@ -18,21 +18,41 @@ def line(ids: str, b: int):
     return F.shiftright(ids, shift_of(b))
 
 
+RANGES = 1024  # stretches of the access order that are simulated apart
+
+
+def _stretch(column: str, largest: int | None):
+    """A stretch of accesses: equal values of a coarse first key, or ranges of ids."""
+    if largest is None:
+        return F.col(column)
+    width = 1 << max(0, (max(1, largest) - 1).bit_length() - RANGES.bit_length() + 1)
+    return bin_of(column, width)
+
+
+def replayed(e: DataFrame, sets, order: list[str], line_of, largest: int | None) -> DataFrame:
+    """One row: accesses and misses of a direct-mapped cache. An access misses if the one before it in its set was to another
+    line. Stretches of the access order are replayed side by side; of each stretch and set the first and last
+    line are kept, and a second pass over them finds whether a stretch's first access was a hit. ``largest``: how many
+    values the first column of ``order`` can have (None if it is coarse itself)."""
+    e = e.withColumn("_line", line_of).withColumn("_set", F.pmod("_line", F.lit(sets))).withColumn("_stretch", _stretch(order[0], largest))
+    before = F.lag("_line").over(Window.partitionBy("_stretch", "_set").orderBy(*order))
+    e = e.withColumn("_before", before).withColumn("_at", F.struct(*order))
+    parts = e.groupBy("_stretch", "_set").agg(
+        F.count("*").alias("n"), F.sum((F.col("_before") != F.col("_line")).cast("long")).alias("inner"), F.min_by("_line", "_at").alias("first"), F.max_by("_line", "_at").alias("last")
+    )
+    last = F.lag("last").over(Window.partitionBy("_set").orderBy("_stretch"))
+    parts = parts.withColumn("_last", last).withColumn("outer", (F.col("_last").isNull() | (F.col("_last") != F.col("first"))).cast("long"))
+    return parts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("accesses"), F.coalesce(F.sum(F.coalesce("inner", F.lit(0)) + F.col("outer")), F.lit(0)).alias("misses"))
+
+
 def direct_mapped(g: Graph, c: int, b: int = 16, order: tuple[str, ...] = ("dst", "src"), value: str = "src") -> DataFrame:
-    """One row: accesses and misses of the value stream in a direct-mapped cache of ``c`` words. An access misses if the one
-    before it in its set was to another line; sets are independent, so there is no global order."""
-    sets = c // b
-    e = g.edges.select(*{*order, value, "src", "dst"}).withColumn("_line", line(value, b)).withColumn("_set", F.pmod(F.col("_line"), F.lit(sets)))
-    before = F.lag("_line").over(Window.partitionBy("_set").orderBy(*[F.col(o) if isinstance(o, str) else o for o in order]))
-    miss = before.isNull() | (before != F.col("_line"))
-    return e.withColumn("_miss", miss.cast("long")).agg(F.count("*").alias("accesses"), F.coalesce(F.sum("_miss"), F.lit(0)).alias("misses"))
+    """One row: accesses and misses of the value stream in a direct-mapped cache of ``c`` words."""
+    return replayed(g.edges.select("src", "dst"), c // b, list(order), line(value, b), g.n)
 
 
 def direct_mapped_keyed(e: DataFrame, c: int, b: int, order: list[str], value: str) -> DataFrame:
-    """The same for any access table with columns to order by."""
-    e = e.withColumn("_line", line(value, b)).withColumn("_set", F.pmod(F.col("_line"), F.lit(c // b)))
-    before = F.lag("_line").over(Window.partitionBy("_set").orderBy(*order))
-    return e.withColumn("_miss", (before.isNull() | (before != F.col("_line"))).cast("long")).agg(F.count("*").alias("accesses"), F.coalesce(F.sum("_miss"), F.lit(0)).alias("misses"))
+    """The same for any access table with columns to order by, the first one coarse (a block)."""
+    return replayed(e, c // b, order, line(value, b), None)
 
 
 def blocked_accesses(g: Graph, width: int) -> DataFrame:
@@ -40,28 +60,83 @@ def blocked_accesses(g: Graph, width: int) -> DataFrame:
     return g.edges.select(bin_of("dst", width).alias("block_id"), "src", "dst")
 
 
-def lru(g: Graph, c: int, b: int = 16, ways: int = 8, order: tuple[str, str] = ("dst", "src"), value: str = "src") -> DataFrame:
-    """One row: accesses and misses in a set-associative cache with least-recently-used replacement, replayed set by set."""
+def _stacks(sets: np.ndarray, lines: np.ndarray, ways: int):
+    """Replays sequences side by side (``sets``: which one an access belongs to, equal ones together, from 0). Of each: misses
+    for sure, its first lines before the stack was full (in order, -1 beyond), its final stack (latest first)."""
+    size = np.bincount(sets)
+    start, order = np.cumsum(size) - size, np.argsort(-size, kind="stable")
+    stack, cold = (np.full((len(size), ways), -1, np.int64) for _ in range(2))
+    seen, misses, way = np.zeros(len(size), np.int64), np.zeros(len(size), np.int64), np.arange(ways)
+    active = np.searchsorted(-size[order], -np.arange(size.max(initial=0)), "left")
+    for t, a in enumerate(active.tolist()):
+        at = order[:a]
+        x, old = lines[start[at] + t], stack[at]
+        same = old == x[:, None]
+        hit = same.any(1)
+        new = ~hit & (seen[at] < ways)  # whether it was held depends on what came before the sequence
+        cold[at[new], seen[at[new]]] = x[new]
+        seen[at[new]] += 1
+        misses[at[~hit & ~new]] += 1
+        depth = np.where(hit, same.argmax(1), ways - 1)
+        moved = np.where(way[None] <= depth[:, None], np.roll(old, 1, 1), old)
+        moved[:, 0] = x
+        stack[at] = moved
+    return misses, cold, stack
+
+
+def lru(g: Graph, c: int, b: int = 16, ways: int = 8, order: tuple[str, str] = ("dst", "src"), value: str = "src", rows: int = 1 << 20) -> DataFrame:
+    """One row: accesses and misses in a set-associative cache with least-recently-used replacement.
+
+    Stretches of the access order are replayed apart, all sets of a stretch side by side. What a stretch
+    can't know is whether its first lines were held: at most ``ways`` lines a set, which a second pass decides from the stack that the
+    stretches before left.
+    """
     sets = c // b // ways
-    e = g.edges.select(F.pmod(line(value, b), F.lit(sets)).alias("_set"), line(value, b).alias("_line"), *[F.col(o).alias(f"_o{i}") for i, o in enumerate(order)])
-    e = e.repartition(F.col("_set")).sortWithinPartitions("_set", "_o0", "_o1")
-
-    def replay(batches):
-        held: dict[int, list[int]] = {}
+    e = g.edges.select(_stretch(order[0], g.n).alias("_stretch"), F.pmod(line(value, b), F.lit(sets)).alias("_set"), line(value, b).alias("_line"), *[F.col(o).alias(f"_o{i}") for i, o in enumerate(order)])
+    e = e.repartition("_stretch", "_set").sortWithinPartitions("_stretch", "_set", "_o0", "_o1").select("_stretch", "_set", "_line")
+    names = ["_stretch", "_set", "n", "misses", "cold", "stack"]
+
+    def first_pass(batches):
+        def done(part: np.ndarray):
+            edge = np.r_[True, (part[:2, 1:] != part[:2, :-1]).any(0)]
+            at = np.flatnonzero(edge)
+            misses, cold, stack = _stacks(np.cumsum(edge) - 1, part[2], ways)
+            lists = [pa.FixedSizeListArray.from_arrays(pa.array(v.ravel()), ways).cast(pa.list_(pa.int64())) for v in (cold, stack)]
+            return pa.record_batch([pa.array(part[0, at]), pa.array(part[1, at]), pa.array(np.diff(np.r_[at, part.shape[1]])), pa.array(misses), *lists], names=names)
+
+        held = np.zeros((3, 0), np.int64)
+        for batch in batches:
+            held = np.c_[held, np.stack([batch.column(k).to_numpy(zero_copy_only=False).astype(np.int64) for k in range(3)])]
+            if held.shape[1] >= rows:  # all but the last group, which may go on
+                cut_at = int(np.flatnonzero((held[:2] != held[:2, -1:]).any(0)).max(initial=-1)) + 1
+                if cut_at:
+                    yield done(held[:, :cut_at])
+                    held = held[:, cut_at:]
+        if held.shape[1]:
+            yield done(held)
+
+    def second_pass(batches):
+        now, stack = None, []
         for batch in batches:
             misses = 0
-            for s, x in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                stack = held.setdefault(s, [])
-                if x in stack:
-                    stack.remove(x)
-                else:
-                    misses += 1
-                    if len(stack) == ways:
-                        stack.pop(0)
-                stack.append(x)
-            yield pa.record_batch([pa.array([batch.num_rows]), pa.array([misses])], names=["accesses", "misses"])
-
-    return e.mapInArrow(replay, "accesses long, misses long").agg(F.coalesce(F.sum("accesses"), F.lit(0)).alias("accesses"), F.coalesce(F.sum("misses"), F.lit(0)).alias("misses"))
+            for s, m, cold, after in zip(*(batch.column(k).to_pylist() for k in (1, 3, 4, 5))):
+                if s != now:
+                    now, stack = s, []
+                misses += m
+                before: list[int] = []
+                for x in cold:
+                    if x < 0:
+                        break
+                    above = stack[: stack.index(x)] if x in stack else None
+                    misses += above is None or len({*before, *above}) >= ways
+                    before.append(x)
+                after = [x for x in after if x >= 0]
+                stack = (after + [x for x in stack if x not in after])[:ways]
+            yield pa.record_batch([pa.array([sum(batch.column(2).to_pylist())]), pa.array([misses])], names=["accesses", "misses"])
+
+    parts = e.mapInArrow(first_pass, "_stretch long, _set long, n long, misses long, cold array<long>, stack array<long>")
+    both = parts.repartition("_set").sortWithinPartitions("_set", "_stretch").mapInArrow(second_pass, "accesses long, misses long")
+    return both.agg(F.coalesce(F.sum("accesses"), F.lit(0)).alias("accesses"), F.coalesce(F.sum("misses"), F.lit(0)).alias("misses"))
 
 
 def compulsory(g: Graph, width: int, b: int = 16) -> DataFrame:
@@ -77,6 +152,16 @@ def compulsory(g: Graph, width: int, b: int = 16) -> DataFrame:
     return one.join(F.broadcast(src))
 
 
+def compulsory_sweep(g: Graph, widths: list[int], b: int = 16) -> DataFrame:
+    """``compulsory`` for many widths in one pass: width, cb_source, cb_sum, m, blocks, bins, pb_source."""
+    e = g.edges.select(F.explode(F.array(*[F.lit(shift_of(w)) for w in widths])).alias("shift"), "dst", line("src", b).alias("s"), line("dst", b).alias("d"))
+    e = e.select("shift", F.expr("shiftright(dst, shift)").alias("block"), "s", "d")
+    cb = e.groupBy("shift", "block").agg(F.count_distinct("s").alias("s"), F.count_distinct("d").alias("d"), F.count("*").alias("m"))
+    one = cb.groupBy("shift").agg(F.sum("s").alias("cb_source"), F.sum("d").alias("cb_sum"), F.sum("m").alias("m"), F.count("*").alias("blocks"), F.sum(F.expr(f"(m + {b - 1}) div {b}")).alias("bins"))
+    src = g.edges.select(line("src", b).alias("s")).agg(F.count_distinct("s").alias("pb_source"))  # one row
+    return one.join(F.broadcast(src)).select(F.expr("shiftleft(1, shift)").alias("width"), "cb_source", "cb_sum", "m", "blocks", "bins", "pb_source")
+
+
 def compulsory_approx(g: Graph, width: int, b: int = 16) -> DataFrame:
     """cb_source by sketches, for graphs on which distinct counts cost too much."""
     e = g.edges.select(bin_of("dst", width).alias("block"), line("src", b).alias("s"))
@@ -96,9 +181,23 @@ def insertion_misses(g: Graph, width: int, c_l1: int, b: int = 16) -> DataFrame:
     first = g.edges.groupBy(bin_of("dst", width).alias("bin_id")).agg(F.count("*").alias("_n"))
     lines_before = F.coalesce(F.sum(F.expr(f"(_n + {b - 1}) div {b}")).over(Window.orderBy("bin_id").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     base = first.select("bin_id", lines_before.alias("_base"))  # one row for each bin
-    e = e.join(base, "bin_id").withColumn("_line", F.col("_base") + F.expr(f"_at div {b}")).withColumn("_set", F.pmod(F.col("_line"), F.lit(c_l1 // b)))
-    before = F.lag("_line").over(Window.partitionBy("_set").orderBy("src", "dst"))
-    return e.withColumn("_miss", (before.isNull() | (before != F.col("_line"))).cast("long")).agg(F.lit(width).alias("width"), F.count("*").alias("writes"), F.coalesce(F.sum("_miss"), F.lit(0)).alias("misses"))
+    e = e.join(base, "bin_id")
+    return replayed(e, c_l1 // b, ["src", "dst"], F.col("_base") + F.expr(f"_at div {b}"), g.n).select(F.lit(width).alias("width"), F.col("accesses").alias("writes"), "misses")
+
+
+def numpy_lru(lines_touched: np.ndarray, sets: int, ways: int) -> int:
+    """Reference replay for tests."""
+    held: dict[int, list[int]] = {}
+    misses = 0
+    for x in lines_touched.tolist():
+        stack = held.setdefault(x % sets, [])
+        if x in stack:
+            stack.remove(x)
+        else:
+            misses += 1
+            del stack[ways - 1 :]
+        stack.insert(0, x)
+    return misses
 
 
 def numpy_direct_mapped(lines_touched: np.ndarray, sets: int) -> int:

@@ -65,19 +65,39 @@ def comm(spark: SparkSession, log: str) -> DataFrame:
     )
 
 
-def shuffle_bytes(log: str) -> dict[str, int]:
-    """Shuffle bytes written by job group, read on the driver (for the bench: logs of one local run)."""
+def moved(log: str) -> dict[str, dict[str, float]]:
+    """By job group of one local run's log, read on the driver: shuffle bytes, rows (read, shuffled: what an engine of rows has in
+    place of instructions) and executor CPU seconds."""
     stage_group: dict[int, str] = {}
-    out: dict[str, int] = defaultdict(int)
+    out: dict[str, dict[str, float]] = defaultdict(lambda: {"shuffle_bytes": 0, "rows": 0, "cpu_s": 0.0})
     for line in Path(log).open():
         e = json.loads(line)
         if e["Event"] == "SparkListenerJobStart" and (g := (e.get("Properties") or {}).get("spark.jobGroup.id")):
             stage_group |= {s: g for s in e["Stage IDs"]}
         elif e["Event"] == "SparkListenerTaskEnd" and (g := stage_group.get(e["Stage ID"])):
-            out[g] += (e.get("Task Metrics") or {}).get("Shuffle Write Metrics", {}).get("Shuffle Bytes Written", 0)
+            m = e.get("Task Metrics") or {}
+            write, read, scan = (m.get(k, {}) for k in ("Shuffle Write Metrics", "Shuffle Read Metrics", "Input Metrics"))
+            out[g]["shuffle_bytes"] += write.get("Shuffle Bytes Written", 0)
+            out[g]["rows"] += write.get("Shuffle Records Written", 0) + read.get("Total Records Read", 0) + scan.get("Records Read", 0)
+            out[g]["cpu_s"] += m.get("Executor CPU Time", 0) / 1e9
     return dict(out)
 
 
+def shuffle_bytes(log: str) -> dict[str, int]:
+    """Shuffle bytes written by job group."""
+    return {k: int(v["shuffle_bytes"]) for k, v in moved(log).items()}
+
+
+def scan_rate(spark: SparkSession, rows: int = 1 << 23) -> float:
+    """Bytes a second of adding up a written column of longs: the peak that rates are compared with."""
+    from ..session import cut, discard
+
+    table = cut(spark.range(rows).select(F.xxhash64("id").alias("x")))  # does not compress
+    seconds = trials(lambda: table.agg(F.bit_xor("x")), 2)
+    discard(table)
+    return rows * 8 / seconds
+
+
 def live_exchanges(df: DataFrame) -> int:
     """Exchanges in a frame's plan that really run: those of an adaptive plan's text, reused ones left out."""
     text = df._jdf.queryExecution().executedPlan().toString()

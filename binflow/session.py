@@ -91,19 +91,20 @@ def _moved(df: DataFrame, jsession, spark: SparkSession) -> DataFrame:
     return DataFrame(dataset.ofRows(jsession, df._jdf.logicalPlan()), spark)
 
 
-def pinned(df: DataFrame, *keys: str) -> DataFrame:
+def pinned(df: DataFrame, *keys: str, ready: bool = False) -> DataFrame:
     """A layout: ``df`` clustered by ``keys`` and checkpointed reliably. The checkpoint keeps the clustering, so later joins and
     sums on the keys need no exchange, and an executor that is lost costs no recomputation.
 
     The rows are dealt out under a copy of the session's settings without adaptive planning, as an adaptive plan would not tell how its
-    rows are clustered; what makes them is written first, under the settings as they are.
+    rows are clustered; what makes them is written first, under the settings as they are, unless it is ``ready`` (a scan of a
+    cut with columns added or dropped).
     """
     spark = df.sparkSession
     if not spark.sparkContext.getCheckpointDir():
         spark.sparkContext.setCheckpointDir(shared_dir(spark))
     if not keys:
         return df.checkpoint()
-    made = df if hasattr(df, "_cut_path") else cut(df)
+    made = df if ready or hasattr(df, "_cut_path") else cut(df)
     plain = spark._jsparkSession.cloneSession()
     plain.conf().set("spark.sql.adaptive.enabled", "false")
     dealt = _moved(made, plain, spark).repartition(layout_partitions(spark), *keys).checkpoint()

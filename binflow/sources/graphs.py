@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -62,12 +64,29 @@ def order_part(spark: SparkSession, d: str) -> Graph:
     return Graph("order_part", both_ways(pairs), orders + parts, True)
 
 
+def followed(df: DataFrame, by: str, order: list[str], value: str) -> DataFrame:
+    """Adds ``next``: ``value`` of the following row in the order of ``order`` among rows of one ``by``. Rows are dealt into ranges of
+    the whole order; within a range a window finds the next row, and a range's last row takes the first one of the next
+    range that has any, so a few values of ``by`` do not mean a few tasks."""
+    ranged = cut(df.repartitionByRange(by, *order).withColumn("_range", F.spark_partition_id()))
+    w = Window.partitionBy("_range", by).orderBy(*order)
+    rows = ranged.withColumn("_next", F.lead(value).over(w)).withColumn("_ends", F.lead(F.lit(1)).over(w).isNull())
+    first = ranged.groupBy("_range", by).agg(F.min_by(value, F.struct(*order)).alias("_first"))  # one row for each range and value of by
+    border = first.withColumn("_after", F.lead("_first").over(Window.partitionBy(by).orderBy("_range"))).drop("_first")
+    out = rows.join(border, ["_range", by]).withColumn("next", F.when(F.col("_ends"), F.col("_after")).otherwise(F.col("_next")))
+    return out.drop("_range", "_next", "_ends", "_after")
+
+
+def succession(spark: SparkSession, d: str) -> DataFrame:
+    """(ts, src, dst): every event's user and the user of the next event of its type."""
+    e = table(spark, d, "events").select("event_type", "ts", "event_id", "user_id")
+    return followed(e, "event_type", ["ts", "event_id"], "user_id").select("ts", F.col("user_id").alias("src"), F.col("next").alias("dst"))
+
+
 def user_succession(spark: SparkSession, d: str) -> Graph:
     """User to the next user within an event type."""
-    w = Window.partitionBy("event_type").orderBy("ts", "event_id")
-    e = table(spark, d, "events").select(F.col("user_id").alias("src"), F.lead("user_id").over(w).alias("dst"))
     n = table(spark, d, "events").agg(F.max("user_id")).first()[0]
-    return Graph("user_succession", clean(e), (n if n is not None else -1) + 1, False)
+    return Graph("user_succession", clean(succession(spark, d).select("src", "dst")), (n if n is not None else -1) + 1, False)
 
 
 def order_history(spark: SparkSession, d: str, back: int = 3) -> Graph:
@@ -87,6 +106,22 @@ def random_labels(vertices: DataFrame) -> DataFrame:
     return dense_labels(vertices.withColumn("_m", mixed(F.col("vid"))), "_m", "vid").select("vid", F.col("label").alias("new_vid"))
 
 
+def degree_labels(g: Graph) -> DataFrame:
+    """(vid, new_vid): hubs first, ties by id."""
+    out = g.vertices().join(g.out_degrees().withColumnRenamed("src", "vid"), "vid", "left").select("vid", (-F.coalesce("outdeg", F.lit(0))).alias("_d"))
+    return dense_labels(out, "_d", "vid").select("vid", F.col("label").alias("new_vid"))
+
+
+def group_labels(g: Graph) -> DataFrame:
+    """(vid, new_vid): vertices that share their smallest neighbour lie together, those without neighbours last."""
+    least = g.edges.groupBy(F.col("src").alias("vid")).agg(F.min("dst").alias("_g"))
+    out = g.vertices().join(least, "vid", "left").select("vid", F.coalesce("_g", F.lit(g.n)).alias("_g"))
+    return dense_labels(out, "_g", "vid").select("vid", F.col("label").alias("new_vid"))
+
+
+LABELLINGS = {"random": lambda g: random_labels(g.vertices()), "degree": degree_labels, "group": group_labels}
+
+
 def relabel(g: Graph, labels: DataFrame, name: str) -> Graph:
     """The same graph under a permutation (vid, new_vid): two joins."""
     a = labels.select(F.col("vid").alias("src"), F.col("new_vid").alias("_s"))
@@ -118,31 +153,18 @@ def co_supplier(spark: SparkSession, d: str) -> Graph:
 
 
 def doc_tokens(spark: SparkSession, d: str) -> DataFrame:
-    """Distinct (doc_id, token) of the shorter documents."""
-    return _tokens(table(spark, d, "documents").where("n_chars < 3000"))
-
-
-def _tokens(documents: DataFrame) -> DataFrame:
-    t = documents.select("doc_id", F.explode(F.split("text", " ")).alias("token"))
+    """Distinct (doc_id, token) of all documents."""
+    t = table(spark, d, "documents").select("doc_id", F.explode(F.split("text", " ")).alias("token"))
     return t.where("token <> ''").distinct()
 
 
 def doc_token(spark: SparkSession, d: str) -> Graph:
-    """The shorter documents and their tokens, both ways; tokens are numbered past the documents in their order."""
-    return _doc_token(spark, d, doc_tokens(spark, d), "doc_token")
-
-
-def doc_token_whole(spark: SparkSession, d: str) -> Graph:
-    """The same of all documents."""
-    return _doc_token(spark, d, _tokens(table(spark, d, "documents")), "doc_token_whole")
-
-
-def _doc_token(spark: SparkSession, d: str, pairs: DataFrame, name: str) -> Graph:
+    """Documents and their tokens, both ways; tokens are numbered past the documents in their order."""
     docs = table(spark, d, "documents").count()
-    names = dense_labels(pairs.select("token").distinct(), "token")
-    n = docs + pairs.agg(F.count_distinct("token")).first()[0]
+    pairs = cut(doc_tokens(spark, d))
+    names = cut(dense_labels(pairs.select("token").distinct(), "token"))
     e = pairs.join(names, "token").select(F.col("doc_id").alias("a"), (F.col("label") + docs).alias("b"))
-    return Graph(name, both_ways(e), n, True)
+    return Graph("doc_token", both_ways(e), docs + names.count(), True)
 
 
 def page_tokens(spark: SparkSession, d: str) -> DataFrame:
@@ -168,16 +190,43 @@ def turn_chain(spark: SparkSession, d: str) -> Graph:
     return Graph("turn_chain", e, table(spark, d, "conversations").count(), False)
 
 
-def vector_neighbours(spark: SparkSession, d: str, k: int = 16, block: int = 1024) -> DataFrame:
-    """(src, dst, cos): each vector's k most similar ones, ties to the smaller id. Vectors meet in pairs of blocks."""
-    v = table(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: x.cast("double")).alias("e"))
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    v = cut(v.withColumn("s", dot("e", "e")))  # each vector's own product once
-    blocks = max(1, -(-v.count() // block))
-    at = F.pmod(F.col("vec_id"), F.lit(blocks))
-    left = v.select(F.col("vec_id").alias("src"), F.col("e").alias("a"), F.col("s").alias("aa"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))).alias("_b"))
-    right = v.select(F.col("vec_id").alias("dst"), F.col("e").alias("b"), F.col("s").alias("bb"), at.alias("_b"))
-    near = left.join(right, "_b").where("src <> dst").select("src", "dst", F.round(dot("a", "b") / F.sqrt(F.col("aa") * F.col("bb")), 9).alias("cos"))
+def vector_neighbours(spark: SparkSession, d: str, k: int = 16, block: int = 1 << 15) -> DataFrame:
+    """(src, dst, cos): each vector's k most similar ones, ties to the smaller id. A block of vectors is held as one matrix; all
+    vectors pass by it in batches, and only the k best of a block (and ties) leave it."""
+    v = cut(table(spark, d, "embeddings", "vec_id", "embedding"))
+    blocks = max(1, -(-v.count() // block), spark.sparkContext.defaultParallelism)
+    own = v.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks))).withColumn("asks", F.lit(0))
+    asking = v.withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))).withColumn("asks", F.lit(1))
+    both = own.unionByName(asking).select("block", "asks", "vec_id", "embedding").repartition(2 * blocks, "block").sortWithinPartitions("block", "asks")
+
+    def search(batches):
+        at, held = None, []
+        for batch in batches:
+            key = np.stack([batch.column(c).to_numpy().astype(np.int64) for c in (0, 1)])
+            edge = np.r_[0, np.flatnonzero((key[:, 1:] != key[:, :-1]).any(0)) + 1, batch.num_rows]
+            for a, b in zip(edge[:-1].tolist(), edge[1:].tolist()):
+                if a == b:
+                    continue
+                if key[0, a] != at:
+                    at, held, matrix = int(key[0, a]), [], None
+                ids, x = batch.column(2).slice(a, b - a).to_numpy(), batch.column(3).slice(a, b - a).flatten().to_numpy().astype(np.float64).reshape(b - a, -1)
+                if not key[1, a]:
+                    held.append((ids, x))
+                    continue
+                if not held:
+                    continue
+                if matrix is None:
+                    there, matrix = (np.concatenate([h[i] for h in held]) for i in (0, 1))
+                    square = (matrix * matrix).sum(1)
+                for s in range(0, len(ids), 256):
+                    q = x[s : s + 256]
+                    cos = np.round(q @ matrix.T / np.sqrt((q * q).sum(1)[:, None] * square), 9)
+                    cos[ids[s : s + 256, None] == there] = -2
+                    least = np.partition(cos, -k, 1)[:, -k] if len(there) > k else np.full(len(q), -1.5)
+                    i, j = np.nonzero(cos >= np.maximum(least, -1.5)[:, None])
+                    yield pa.record_batch([pa.array(ids[s + i]), pa.array(there[j]), pa.array(cos[i, j])], names=["src", "dst", "cos"])
+
+    near = both.mapInArrow(search, "src long, dst long, cos double")
     best = Window.partitionBy("src").orderBy(F.desc("cos"), "dst")
     return near.withColumn("_r", F.row_number().over(best)).where(F.col("_r") <= k).drop("_r")
 

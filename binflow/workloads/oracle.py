@@ -19,7 +19,7 @@ def together(key: str) -> str:
 
 GRAPHS: dict[str, tuple[str, str]] = {  # name -> (common tables ending in edges, number of vertices)
     "order_part": ("pairs AS (SELECT DISTINCT l_orderkey AS a, l_partkey + (SELECT count(*) FROM orders) AS b FROM lineitem), " + BOTH, "(SELECT count(*) FROM orders) + (SELECT count(*) FROM part)"),
-    "doc_token": ("dt AS MATERIALIZED (SELECT DISTINCT doc_id, token FROM (SELECT doc_id, unnest(string_split(text, ' ')) AS token FROM documents WHERE n_chars < 3000) WHERE token <> ''), names AS (SELECT token, row_number() OVER (ORDER BY token) - 1 AS label FROM (SELECT DISTINCT token FROM dt)), pairs AS (SELECT doc_id AS a, label + (SELECT count(*) FROM documents) AS b FROM dt JOIN names USING (token)), " + BOTH, "(SELECT count(*) FROM documents) + (SELECT count(DISTINCT token) FROM dt)"),
+    "doc_token": ("dt AS MATERIALIZED (SELECT DISTINCT doc_id, token FROM (SELECT doc_id, unnest(string_split(text, ' ')) AS token FROM documents) WHERE token <> ''), names AS (SELECT token, row_number() OVER (ORDER BY token) - 1 AS label FROM (SELECT DISTINCT token FROM dt)), pairs AS (SELECT doc_id AS a, label + (SELECT count(*) FROM documents) AS b FROM dt JOIN names USING (token)), " + BOTH, "(SELECT count(*) FROM documents) + (SELECT count(DISTINCT token) FROM dt)"),
     "user_succession": ("edges AS MATERIALIZED (SELECT DISTINCT src, dst FROM (SELECT user_id AS src, lead(user_id) OVER (PARTITION BY event_type ORDER BY ts, event_id) AS dst FROM events) WHERE src <> dst)", "(SELECT max(user_id) + 1 FROM events)"),
     "vector_similarity": ("ev AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings), near AS (SELECT x.vec_id AS src, y.vec_id AS dst, round(list_inner_product(x.e, y.e) / sqrt(list_inner_product(x.e, x.e) * list_inner_product(y.e, y.e)), 9) AS cos FROM ev x JOIN ev y ON x.vec_id <> y.vec_id), nn AS MATERIALIZED (SELECT src AS a, dst AS b, cos FROM near QUALIFY row_number() OVER (PARTITION BY src ORDER BY cos DESC, dst) <= 16), edges AS MATERIALIZED (SELECT a AS src, b AS dst FROM nn UNION SELECT b, a FROM nn)", "(SELECT count(*) FROM embeddings)"),
     "order_history": (HISTORY + ", edges AS (SELECT * FROM hist_edges)", "(SELECT count(*) FROM orders)"),
@@ -31,9 +31,6 @@ GRAPHS: dict[str, tuple[str, str]] = {  # name -> (common tables ending in edges
     "turn_chain": ("labelled AS (SELECT conv_id, turn, row_number() OVER (ORDER BY conv_id, turn) - 1 AS label FROM conversations), edges AS MATERIALIZED (SELECT * FROM (SELECT label AS src, lead(label) OVER (PARTITION BY conv_id ORDER BY turn) AS dst FROM labelled) WHERE dst IS NOT NULL)", "(SELECT count(*) FROM conversations)"),
 }
 
-DOC_TOKEN_WHOLE = (GRAPHS["doc_token"][0].replace(" WHERE n_chars < 3000", ""), GRAPHS["doc_token"][1])
-
-
 def uniform_graph(n: int, k: int, seed: int = 0) -> tuple[str, str]:
     a, b = (f"{mixed_sql(f'2 * range + {j}', add=11 + seed)} % {n}" for j in (0, 1))
     return f"pairs AS (SELECT {a} AS a, {b} AS b FROM range({n * k // 2})), " + BOTH, str(n)

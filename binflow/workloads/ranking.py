@@ -9,8 +9,9 @@ from ..functions import bins
 from ..operators import layout, propagate, rank, spmv
 from ..session import table
 from ..sources import graphs as G
-from .oracle import DOC_TOKEN_WHOLE, rank_sql, rounds, with_graph
+from .oracle import rank_sql, rounds, with_graph
 from .registry import query
+from .timing import baselines
 
 ROUNDS, WIDTH = 3, 2048
 SHORT = {"g2b": "doc_token", "g3": "user_succession", "g5": "order_history", "g6": "co_part", "g7": "order_history_nat", "g9": "page_links"}
@@ -25,8 +26,6 @@ for _s in rank.STRATEGIES:
 for _s in ("pull", "pb", "dpb"):
     for _k, _g in SHORT.items():
         query(f"rank_{_s}__{_k}", rank_sql(_g, ROUNDS))(_rank(_s, _g))
-for _s in ("pull", "pb", "dpb"):
-    query(f"rank_{_s}__g2b_whole", rank_sql(DOC_TOKEN_WHOLE, ROUNDS))(lambda spark, d, s=_s: rank.STRATEGIES[s](G.doc_token_whole(spark, d), WIDTH, iterations=ROUNDS, arith="fixed"))
 query("rank_one_step", rank_sql("order_part", 1))(lambda spark, d: rank.one_step(G.order_part(spark, d), "fixed"))
 
 
@@ -50,14 +49,34 @@ def _(spark, d):
     return rank.push(G.order_part(spark, d), ROUNDS, arith="fixed", combine=False)
 
 
+@query("rank_pb_salted", rank_sql("order_part", ROUNDS))
+def _(spark, d):
+    return rank.binned(G.order_part(spark, d), WIDTH, ROUNDS, arith="fixed", hub=5000)
+
+
+@query("rank_pb_packed", rank_sql("order_part", ROUNDS))
+def _(spark, d):
+    return rank.binned(G.order_part(spark, d), WIDTH, ROUNDS, arith="fixed", packed=True)
+
+
+@query("rank_cb_auto_storage", rank_sql("co_part", ROUNDS))
+def _(spark, d):
+    return rank.blocked(G.co_part(spark, d), 256, ROUNDS, storage="auto", arith="fixed")
+
+
+@query("rank_auto", rank_sql("order_history_rnd", ROUNDS))
+def _(spark, d):
+    return rank.auto(G.order_history_rnd(spark, d), 512, ROUNDS, arith="fixed")
+
+
 @query("rank_dpb_captured", rank_sql("order_part", ROUNDS))
 def _(spark, d):
     return rank.binned_fixed(G.order_part(spark, d), WIDTH, ROUNDS, arith="fixed", capture=True)
 
 
-@query("rank_dpb_single_precision_wire")
+@query("rank_dpb_single_precision_wire", with_graph("order_part", f"SELECT vid, round(score, 9) AS score FROM s{ROUNDS}", rounds(ROUNDS, "float").replace("sum(score / k)", "sum(CAST(CAST(score / k AS FLOAT) AS DOUBLE))")))
 def _(spark, d):
-    return rank.binned_fixed(G.order_part(spark, d), WIDTH, ROUNDS, wire="float")
+    return rank.binned_fixed(G.order_part(spark, d), WIDTH, ROUNDS, wire="float").select("vid", F.round("score", 9).alias("score"))
 
 
 @query("rank_cb_in_turn", with_graph("order_part", "SELECT dst, CAST(t AS BIGINT) AS total FROM (SELECT dst, sum(score // k) AS t FROM edges JOIN s0 ON vid = src JOIN deg USING (src) GROUP BY dst)", rounds(0)))
@@ -66,6 +85,22 @@ def _(spark, d):
     return rank.blocked_in_turn(g, 4096, rank.start(g, "fixed"), "fixed")
 
 
+LOST = "(SELECT CAST(sum(score) AS BIGINT) FROM s{i} ANTI JOIN deg ON vid = src)"
+
+
+def _spread(iterations: int) -> str:
+    """Rounds in which the score of vertices without out-edges is spread over all, in scaled integers."""
+    out = rounds(0)
+    for i in range(iterations):
+        out += f", s{i + 1} AS MATERIALIZED (SELECT vid, CAST({3 * rank.SCALE} // (20 * n) + 17 * {LOST.format(i=i)} // (20 * n) + 17 * coalesce(t, 0) // 20 AS BIGINT) AS score FROM vs CROSS JOIN gn LEFT JOIN (SELECT dst, CAST(sum(score // k) AS BIGINT) AS t FROM edges JOIN s{i} ON vid = src JOIN deg USING (src) GROUP BY dst) ON dst = vid)"
+    return out
+
+
+@query("rank_dpb_dangling_uniform", with_graph("order_history", f"SELECT vid, score FROM s{ROUNDS}", _spread(ROUNDS)))
+def _(spark, d):
+    return rank.binned_fixed(G.order_history(spark, d), WIDTH, ROUNDS, arith="fixed", dangling="uniform")
+
+
 @query("rank_pull_dangling_uniform", with_graph("order_history", """SELECT vid, round(0.15e0 / n + 0.85e0 * coalesce(t, 0) + 0.85e0 * (SELECT sum(score) FROM s0 ANTI JOIN deg ON vid = src) / n, 12) AS score
  FROM vs CROSS JOIN gn LEFT JOIN (SELECT dst, sum(score / k) AS t FROM edges JOIN s0 ON vid = src JOIN deg USING (src) GROUP BY dst) ON dst = vid""", rounds(0, "float")))
 def _(spark, d):
@@ -99,10 +134,22 @@ def _(spark, d):
     return out
 
 
-@query("rank_converged")
+MOST, TOLERANCE = 30, 1e-4
+
+
+def _converged() -> str:
+    """All rounds that may be needed, the change of each, and the scores of the first one within the tolerance."""
+    change = " UNION ALL ".join(f"SELECT {i} AS i, sum(abs(x.score - y.score)) AS c FROM s{i} x JOIN s{i - 1} y USING (vid)" for i in range(1, MOST + 1))
+    scores = " UNION ALL ".join(f"SELECT {i} AS i, vid, score FROM s{i}" for i in range(1, MOST + 1))
+    more = f"changes AS MATERIALIZED ({change}), stop AS (SELECT coalesce(min(i) FILTER (c <= {TOLERANCE!r}), {MOST}) AS i FROM changes)"
+    body = f"SELECT vid, round(score, 12) AS score, CAST(i AS INTEGER) AS rounds, round(c, 9) AS change FROM ({scores}) JOIN stop USING (i) JOIN changes USING (i)"
+    return with_graph("user_succession", body, rounds(MOST, "float") + ", " + more)
+
+
+@query("rank_converged", _converged())
 def _(spark, d):
-    scores, i, change = rank.until(G.user_succession(spark, d), 1e-4, 30)
-    return scores.withColumn("rounds", F.lit(i)).withColumn("change", F.lit(change))
+    scores, i, change = rank.until(G.user_succession(spark, d), TOLERANCE, MOST)
+    return scores.select("vid", F.round("score", 12).alias("score"), F.lit(i).alias("rounds"), F.round(F.lit(change), 9).alias("change"))
 
 
 @query("pb_bins", with_graph("order_part", f"SELECT dst >> 11 AS bin_id, count(*) AS messages, CAST(sum(score // k) AS BIGINT) AS contrib FROM edges JOIN s0 ON vid = src JOIN deg USING (src) GROUP BY 1", rounds(0)))
@@ -123,7 +170,9 @@ def _(spark, d):
 @query("pb_accumulate_salted", _SUMS)
 def _(spark, d):
     g = G.order_part(spark, d)
-    return rank.drain_salted(rank.fill(g.edges, rank.start(g, "fixed"), WIDTH, "fixed"), 4)
+    e, _ = rank.bin_parts(rank.with_degrees(g), WIDTH, 5000)
+    messages = rank.along(e, rank.State(None, rank.first_share(g.n, "fixed")), "fixed")
+    return rank.drain(messages.repartition(F.col("bin_id"), F.col("part")), "part")
 
 
 CHUNKS = "d AS (SELECT range AS vid, coalesce(k, 0) AS k FROM range((SELECT n FROM gn)) LEFT JOIN (SELECT src, count(*) AS k FROM edges GROUP BY src) ON src = range), p AS (SELECT vid, CAST(coalesce(sum(k) OVER (ORDER BY vid ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS before, k FROM d), ch AS MATERIALIZED (SELECT vid, least(before * 8 // (SELECT count(*) FROM edges), 7) AS chunk_id FROM p)"
@@ -171,7 +220,7 @@ def _(spark, d):
 
 @query("dpb_plan_capture", with_graph("order_part", PLAN))
 def _(spark, d):
-    return _plan_sums(rank.captured_plan(G.order_part(spark, d), WIDTH))
+    return _plan_sums(rank.captured_plan(G.order_part(spark, d), WIDTH)[0])
 
 
 @query("dpb_slots", with_graph("order_history", "SELECT src, dst, row_number() OVER (PARTITION BY src >> 11, dst >> 11 ORDER BY src, dst) - 1 AS slot FROM edges"))
@@ -231,6 +280,22 @@ def _(spark, d):
     return g.edges.join(c, "src").groupBy(bins.bin_of("dst", WIDTH).alias("bin_id"), "dst").agg(F.sum("contrib").alias("total"))
 
 
+# --- stand-ins of compared code bases: the sums of one iteration
+
+
+def _stand_in(name):
+    def run(spark, d):
+        g = G.order_part(spark, d)
+        sums = baselines(g, WIDTH)[name](rank.start(g))
+        return sums.toDF("dst", "total").select("dst", F.round("total", 12).alias("total"))
+
+    return run
+
+
+for _b in ("tiled_spmv", "no_layout", "generic_program", "frontier_of_all"):
+    query(f"baseline_{_b}", with_graph("order_part", "SELECT dst, round(sum(score / k), 12) AS total FROM edges JOIN s0 ON vid = src JOIN deg USING (src) GROUP BY 1", rounds(0, "float")))(_stand_in(_b))
+
+
 # --- frontier
 
 
@@ -271,23 +336,20 @@ def _(spark, d):
     return propagate.min_labels(both, None)
 
 
-@query("propagate_hops", _walk("SELECT CAST(0 AS BIGINT) AS vid, CAST(0 AS BIGINT) AS value", "value + 1", "order_part").replace("FROM ed JOIN", "FROM edges JOIN"))
-def _(spark, d):
-    return propagate.hops(G.order_part(spark, d), 0, 4)
-
-
-@query("propagate_weighted_dist", _walk("SELECT CAST(0 AS BIGINT) AS vid, CAST(0 AS BIGINT) AS value", "value + 1 + (src + dst) % 7", "order_part").replace("FROM ed JOIN", "FROM edges JOIN"))
-def _(spark, d):
-    g = G.order_part(spark, d)
-    return propagate.distances(g, g.edges.withColumn("w", 1 + (F.col("src") + F.col("dst")) % 7), 0, 4)
+def _least(step: str) -> str:
+    """Least values from vertex 0 until nothing changes."""
+    graph = with_graph("order_part", "").removeprefix("WITH ")
+    return f"""WITH RECURSIVE {graph}, w(vid, value) USING KEY (vid) AS (SELECT CAST(0 AS BIGINT), CAST(0 AS BIGINT) UNION
+ SELECT dst, CAST(min(w.value + {step}) AS BIGINT) FROM w JOIN edges ON w.vid = src LEFT JOIN recurring.w AS old ON old.vid = dst
+ WHERE old.vid IS NULL OR w.value + {step} < old.value GROUP BY dst) SELECT vid, value FROM w"""
 
 
-@query("propagate_hops_whole")
+@query("propagate_hops", _least("1"))
 def _(spark, d):
     return propagate.hops(G.order_part(spark, d), 0, None)
 
 
-@query("propagate_weighted_dist_whole")
+@query("propagate_weighted_dist", _least("1 + (src + dst) % 7"))
 def _(spark, d):
     g = G.order_part(spark, d)
     return propagate.distances(g, g.edges.withColumn("w", 1 + (F.col("src") + F.col("dst")) % 7), 0, None)

@@ -9,7 +9,7 @@ from ..operators import layout, rank
 from ..session import table
 from ..sources import graphs as G
 from ..streaming import edges as S
-from .oracle import DOC_TOKEN_WHOLE, rounds, with_graph
+from .oracle import rounds, with_graph
 from .registry import query
 
 
@@ -22,8 +22,7 @@ RAW = "SELECT user_id AS src, lead(user_id) OVER (PARTITION BY event_type ORDER
 
 
 def _raw(spark, d):
-    w = Window.partitionBy("event_type").orderBy("ts", "event_id")
-    return table(spark, d, "events").select(F.col("user_id").alias("src"), F.lead("user_id").over(w).alias("dst"))
+    return G.succession(spark, d).select("src", "dst")
 
 
 @query("edges_clean", f"SELECT DISTINCT src, dst FROM ({RAW}) WHERE src <> dst")
@@ -70,18 +69,7 @@ for _n in ("co_part", "doc_token", "page_links", "vector_similarity", "order_his
     query(f"{_n}_edges", with_graph(_n, "SELECT src, dst FROM edges"))(lambda spark, d, n=_n: G.SUITE[n](spark, d).edges)
 
 
-query("doc_token_edges_whole", with_graph(DOC_TOKEN_WHOLE, "SELECT src, dst FROM edges"))(lambda spark, d: G.doc_token_whole(spark, d).edges)
-
-
-@query("events_json_key_graph", "SELECT user_id AS src, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events WHERE event_type IN (SELECT min(event_type) FROM events) GROUP BY 1, 2")
-def _(spark, d):
-    e = table(spark, d, "events")
-    kind = e.agg(F.min("event_type")).first()[0]
-    k = F.from_json("props", "k long")["k"]
-    return e.where(F.col("event_type").isin([kind])).groupBy(F.col("user_id").alias("src"), k.alias("k")).agg(F.count("*").alias("n"))
-
-
-@query("events_json_key_graph_whole", "SELECT event_type, user_id AS src, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events GROUP BY 1, 2, 3")
+@query("events_json_key_graph", "SELECT event_type, user_id AS src, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events GROUP BY 1, 2, 3")
 def _(spark, d):
     k = F.from_json("props", "k long")["k"]
     return table(spark, d, "events").groupBy("event_type", F.col("user_id").alias("src"), k.alias("k")).agg(F.count("*").alias("n"))
@@ -89,9 +77,7 @@ def _(spark, d):
 
 @query("succession_by_day", f"SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*) AS edges FROM (SELECT ts, {RAW.removeprefix('SELECT ')}) WHERE src <> dst GROUP BY 1")
 def _(spark, d):
-    w = Window.partitionBy("event_type").orderBy("ts", "event_id")
-    e = table(spark, d, "events").select("ts", F.col("user_id").alias("src"), F.lead("user_id").over(w).alias("dst"))
-    return e.where("src <> dst").groupBy(F.date_format(F.date_trunc("day", "ts"), "yyyy-MM-dd").alias("day")).agg(F.count("*").alias("edges"))
+    return G.succession(spark, d).where("src <> dst").groupBy(F.date_format(F.date_trunc("day", "ts"), "yyyy-MM-dd").alias("day")).agg(F.count("*").alias("edges"))
 
 
 @query("interval_succession", "SELECT a.event_id AS first_id, b.event_id AS next_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 6 HOUR")

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from ..functions.bins import bin_of
 from ..operators import propagate, rank, spmv
 from ..plans import meter
-from ..session import build_session, cut, pinned
+from ..session import build_session, cut, discard, pinned
 from ..sources import graphs as G
 
 
@@ -33,23 +33,32 @@ def baselines(g: G.Graph, width: int) -> dict[str, Callable[[DataFrame], DataFra
     }
 
 
-def one_iteration(g: G.Graph, width: int, strategies=("pull", "push", "cb", "pb", "dpb"), times: int = 3) -> dict[str, dict[str, float]]:
-    """Seconds of an iteration and of preparing its layout, for each strategy; speed-up over pull."""
-    scores, out = cut(rank.start(g)), {}
+def one_iteration(g: G.Graph, width: int, strategies=("pull", "push", "cb", "pb", "dpb"), times: int = 3, stand_ins: bool = True) -> dict[str, dict[str, float]]:
+    """Seconds of an iteration and of preparing its layout, for each strategy; speed-up over the first one. One more run of each is
+    started under the group ``<graph>.<strategy>``, for the event log."""
+    state, out = rank.full_state(g), {}
     for s in strategies:
         sums, prep = meter.preparation(lambda s=s: rank.SUMS[s](g, width))
-        out[s] = {"iteration": meter.trials(lambda f=sums: f(scores), times), "preparation": prep}
-    for s, f in baselines(g, width).items():
-        out[s] = {"iteration": meter.trials(lambda f=f: f(scores), times), "preparation": 0.0}
+        out[s] = {"iteration": meter.trials(lambda f=sums: f(state), times), "preparation": prep}
+        with meter.group(g.spark, f"{g.name}.{s}"):
+            sums(state).write.format("noop").mode("overwrite").save()
+    if stand_ins:
+        scores = cut(rank.start(g))
+        for s, f in baselines(g, width).items():
+            out[s] = {"iteration": meter.trials(lambda f=f: f(scores), times), "preparation": 0.0}
+            with meter.group(g.spark, f"{g.name}.{s}"):
+                f(scores).write.format("noop").mode("overwrite").save()
+        discard(scores)
+    first = out[strategies[0]]["iteration"]
     for r in out.values():
-        r["speedup"] = out["pull"]["iteration"] / r["iteration"]
+        r["speedup"] = first / r["iteration"]
     return out
 
 
 def width_sweep(g: G.Graph, widths=(1 << 8, 1 << 11, 1 << 14, 1 << 17), times: int = 2) -> dict[int, dict[str, float]]:
     """Seconds of an iteration by bin width, binning and fixed slots."""
-    scores = cut(rank.start(g))
-    return {w: {s: meter.trials(lambda f=rank.SUMS[s](g, w): f(scores), times) for s in ("pb", "dpb")} for w in widths}
+    state = rank.full_state(g)
+    return {w: {s: meter.trials(lambda f=rank.SUMS[s](g, w): f(state), times) for s in ("pb", "dpb")} for w in widths}
 
 
 def phases(g: G.Graph, widths=(1 << 8, 1 << 11, 1 << 14), times: int = 2) -> dict[int, dict[str, float]]:
@@ -66,7 +75,20 @@ def preparation(g: G.Graph, width: int) -> dict[str, float]:
     """Seconds of building what each strategy needs once, and of relabelling."""
     out = {s: meter.preparation(lambda s=s: rank.SUMS[s](g, width))[1] for s in ("pull", "cb", "pb", "dpb")}
     out["sizes_of_bins"] = meter.preparation(lambda: g.edges.groupBy(bin_of("dst", width)).count().collect())[1]
-    out["relabel"] = meter.preparation(lambda: cut(G.relabel(g, G.random_labels(g.vertices()), "r").edges))[1]
+    for how, labels in G.LABELLINGS.items():
+        out[f"relabel_{how}"] = meter.preparation(lambda f=labels, h=how: discard(cut(G.relabel(g, f(g), h).edges)))[1]
+    return out
+
+
+def size_sweep(spark, exponents=(14, 17, 20), k: int = 16, strategies=("pull_delivered", "cb", "pb", "dpb"), times: int = 1) -> dict[int, dict[str, float]]:
+    """Seconds of an iteration on uniform graphs of growing size, scores never broadcast."""
+    out = {}
+    for e in exponents:
+        made = G.uniform(spark, 1 << e, k)
+        g = G.Graph(f"uniform_{e}", cut(made.edges), made.n, True)
+        got = one_iteration(g, max(1 << 8, 1 << e >> 5), strategies, times, stand_ins=False)
+        out[e] = {s: r["iteration"] for s, r in got.items()}
+        discard(g.edges)
     return out
 
 
@@ -77,9 +99,9 @@ def threads(d: str, counts=(1, 2, 4), widths=(1 << 11, 1 << 14)) -> dict[str, fl
         spark = build_session(f"local[{n}]", n)
         g = G.order_part(spark, d)
         g = G.Graph(g.name, cut(g.edges), g.n, True)
-        scores = cut(rank.start(g))
+        state = rank.full_state(g)
         for w in widths:
-            out[f"{n} threads, width {w}"] = meter.trials(lambda f=rank.SUMS["pb"](g, w): f(scores), 2)
+            out[f"{n} threads, width {w}"] = meter.trials(lambda f=rank.SUMS["pb"](g, w): f(state), 2)
         spark.stop()
     return out
 
@@ -88,7 +110,7 @@ def main(d: str) -> dict:
     spark = build_session()
     made = G.order_part(spark, d)
     g = G.Graph(made.name, cut(made.edges), made.n, True)
-    out = {"one_iteration": one_iteration(g, 1 << 14), "width_sweep": width_sweep(g), "phases": phases(g), "preparation": preparation(g, 1 << 14)}
+    out = {"one_iteration": one_iteration(g, 1 << 14), "width_sweep": width_sweep(g), "phases": phases(g), "preparation": preparation(g, 1 << 14), "size_sweep": size_sweep(spark)}
     spark.stop()
     return out | {"threads": threads(d)}
 

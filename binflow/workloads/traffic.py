@@ -8,8 +8,9 @@ from pyspark.sql import functions as F
 from ..functions import bins
 from ..operators import layout, rank
 from ..plans import counted, model, published
+from ..session import cut
 from ..sources import graphs as G
-from .oracle import DOC_TOKEN_WHOLE, GRAPHS, kronecker_graph, misses_sql, uniform_graph, with_graph
+from .oracle import GRAPHS, kronecker_graph, misses_sql, uniform_graph, with_graph
 from .registry import query
 
 # Model points: name, n, k, b, c, r (the first is the blueprint's check point).
@@ -186,16 +187,27 @@ def _(spark, d):
     return _union(counted.direct_mapped_keyed(e, c, 16, ["bin_id", "src", "dst"], "dst").select(F.lit(c).alias("c"), "*") for c in CACHES)
 
 
-@query("cache_lru_one_way", _dm_sql("dst, src", "src", "user_succession"))
+@query("cache_lru_one_way", _dm_sql("dst, src", "src"))
 def _(spark, d):
-    g = G.user_succession(spark, d)
+    g = G.order_part(spark, d)
     return _union(counted.lru(g, c, ways=1).select(F.lit(c).alias("c"), "*") for c in CACHES)
 
 
+# two ways: without repeats, an access hits if its line is that of the access before or of the one before that
+TWO_WAYS = """SELECT {c} AS c, (SELECT count(*) FROM edges) AS accesses, count(*) FILTER (p2 IS NULL OR p2 <> l) AS misses FROM (SELECT l, lag(l, 2) OVER (PARTITION BY l % {s} ORDER BY dst, src) AS p2 FROM (
+ SELECT src, dst, l, lag(l) OVER (PARTITION BY l % {s} ORDER BY dst, src) AS p1 FROM (SELECT *, src >> 4 AS l FROM edges)) WHERE p1 IS NULL OR p1 <> l)"""
+
+
+@query("cache_lru_two_ways", with_graph("order_part", " UNION ALL ".join(TWO_WAYS.format(c=c, s=c // 32) for c in CACHES)))
+def _(spark, d):
+    g = G.order_part(spark, d)
+    return _union(counted.lru(g, c, ways=2).select(F.lit(c).alias("c"), "*") for c in CACHES)
+
+
 @query("cache_lru_pull")
 def _(spark, d):
-    g = G.user_succession(spark, d)
-    return _union(counted.lru(g, c, ways=8).select(F.lit(c).alias("c"), "*") for c in (512, 2048))
+    g = G.order_part(spark, d)
+    return _union(counted.lru(g, c, ways=8).select(F.lit(c).alias("c"), "*") for c in CACHES)
 
 
 L1 = """SELECT {w} AS width, count(*) AS writes, CAST(sum(CASE WHEN p IS NULL OR p <> l THEN 1 ELSE 0 END) AS BIGINT) AS misses FROM (SELECT l, lag(l) OVER (PARTITION BY l % 32 ORDER BY src, dst) AS p FROM (
@@ -219,10 +231,13 @@ for _name, _g in (("traffic_cb_counted", "order_part"), ("traffic_pb_counted", "
     query(_name, with_graph(_g, " UNION ALL ".join(f"SELECT * FROM ({_compulsory_sql(w)})" for w in WIDTHS)))(lambda spark, d, g=_g: (lambda x: _union(counted.compulsory(x, w).select(F.lit(w).alias("width"), "*") for w in WIDTHS))(G.SUITE[g](spark, d)))
 
 
-@query("sweep_binwidth_traffic", with_graph("order_history_rnd", " UNION ALL ".join(f"SELECT * FROM ({_compulsory_sql(w)})" for w in (16, 256, 4096))))
+ALL_WIDTHS = [1 << e for e in range(4, 16)]
+SWEPT = {"order_part": "order_part", "order_history_nat": "order_history_nat", "kron_gen": kronecker_graph(12)}
+
+
+@query("sweep_binwidth_traffic", " UNION ALL ".join(f"SELECT '{n}' AS graph, * FROM ({with_graph(g, ' UNION ALL '.join(f'SELECT * FROM ({_compulsory_sql(w)})' for w in ALL_WIDTHS))})" for n, g in SWEPT.items()))
 def _(spark, d):
-    g = G.order_history_rnd(spark, d)
-    return _union(counted.compulsory(g, w).select(F.lit(w).alias("width"), "*") for w in (16, 256, 4096))
+    return _union(counted.compulsory_sweep(_graph(spark, d, n), ALL_WIDTHS).select(F.lit(n).alias("graph"), "*") for n in SWEPT)
 
 
 @query("combine_ratio", with_graph("order_part", " UNION ALL ".join(f"SELECT {w} AS width, m, left_over, round(left_over / m, 6) AS ratio FROM (SELECT (SELECT count(*) FROM edges) AS m, (SELECT count(*) FROM (SELECT DISTINCT src >> {w.bit_length() - 1}, dst FROM edges)) AS left_over)" for w in WIDTHS)))
@@ -233,42 +248,58 @@ def _(spark, d):
 
 # --- the suite: one row of traffic for each graph, pull simulated, the blocked strategies by the ledger with counted touches
 
-SUITE = ("order_part", "user_succession", "order_history", "co_part", "order_history_nat", "order_history_rnd", "page_links")
+GENERATED = {"uniform_gen": (uniform_graph(4096, 16), lambda spark: G.uniform(spark, 4096, 16)), "kron_gen": (kronecker_graph(12), lambda spark: G.kronecker(spark, 12))}
+SUITE = (*G.SUITE, *GENERATED)
 C, W = 512, 256
-_ROW = f"""SELECT '{{g}}' AS graph, n, m, misses, cb_source, pb_source,
+
+
+def _graph(spark, d, name):
+    return GENERATED[name][1](spark) if name in GENERATED else G.SUITE[name](spark, d)
+
+
+def _row(name: str, c: int = C, w: int = W) -> str:
+    """A graph's row of traffic, and the share of edges whose ends lie within the cache."""
+    return f"""SELECT '{name}' AS graph, n, m, misses, cb_source, pb_source, near,
  round(m / 16e0 + 2e0 * n / 16 + misses + n / 16e0 + n / 16e0, 3) AS pull_lines,
  round(2e0 * m / 16 + cb_source + n / 16e0 + n / 16e0, 3) AS cb_lines,
  round(m / 16e0 + 2e0 * n / 16 + pb_source + 4e0 * m / 16 + n / 16e0, 3) AS pb_lines,
  round(m / 16e0 + 2e0 * n / 16 + pb_source + 3e0 * m / 16 + n / 16e0, 3) AS dpb_lines
- FROM (SELECT (SELECT n FROM gn) AS n, (SELECT count(*) FROM edges) AS m, (SELECT misses FROM ({misses_sql('dst, src', 'src', C)})) AS misses,
- (SELECT count(*) FROM (SELECT DISTINCT dst >> {W.bit_length() - 1}, src >> 4 FROM edges)) AS cb_source, (SELECT count(DISTINCT src >> 4) FROM edges) AS pb_source)"""
+ FROM (SELECT (SELECT n FROM gn) AS n, (SELECT count(*) FROM edges) AS m, (SELECT misses FROM ({misses_sql('dst, src', 'src', c)})) AS misses,
+ (SELECT count(*) FROM (SELECT DISTINCT dst >> {w.bit_length() - 1}, src >> 4 FROM edges)) AS cb_source, (SELECT count(DISTINCT src >> 4) FROM edges) AS pb_source,
+ (SELECT count(*) FROM edges WHERE abs(src - dst) < {c}) AS near)"""
 
 
-def suite_sql(body: str, suite=SUITE) -> str:
+def suite_sql(body: str, suite=SUITE, c: int = C, w: int = W) -> str:
     """``body`` over t: one row for each graph."""
-    one = " UNION ALL ".join(f"SELECT * FROM ({with_graph(g, _ROW.format(g=g))})" for g in suite)
+    one = " UNION ALL ".join(f"SELECT * FROM ({with_graph(GENERATED[g][0] if g in GENERATED else g, _row(g, c, w))})" for g in suite)
     return body.replace("FROM t", f"FROM ({one}) t")
 
 
 def graph_traffic(g: G.Graph, c: int = C, width: int = W, b: int = 16):
     """One row: the graph's lines per iteration under each strategy, the value streams as touched or simulated."""
-    e = g.edges
     sim = counted.direct_mapped(g, c, b).select(F.col("accesses").alias("m"), "misses")
     t = counted.compulsory(g, width, b).select("cb_source", "pb_source")
-    one = sim.join(F.broadcast(t)).withColumn("n", F.lit(g.n).cast("long"))
+    near = g.edges.agg(F.count_if(F.abs(F.col("src") - F.col("dst")) < c).alias("near"))
+    one = sim.join(F.broadcast(t)).join(F.broadcast(near)).withColumn("n", F.lit(g.n).cast("long"))  # one row each
     x = lambda s: F.round(F.expr(s), 3)
     return one.select(
-        F.lit(g.name).alias("graph"), "n", "m", "misses", "cb_source", "pb_source",
+        F.lit(g.name).alias("graph"), "n", "m", "misses", "cb_source", "pb_source", "near",
         x("m / 16e0 + 2e0 * n / 16 + misses + n / 16e0 + n / 16e0").alias("pull_lines"), x("2e0 * m / 16 + cb_source + n / 16e0 + n / 16e0").alias("cb_lines"),
         x("m / 16e0 + 2e0 * n / 16 + pb_source + 4e0 * m / 16 + n / 16e0").alias("pb_lines"), x("m / 16e0 + 2e0 * n / 16 + pb_source + 3e0 * m / 16 + n / 16e0").alias("dpb_lines"),
     )
 
 
+def suite_graphs(spark, d, suite=SUITE):
+    """The graphs, their edges written once."""
+    made = [_graph(spark, d, name) for name in suite]
+    return [G.Graph(g.name, cut(g.edges), g.n, g.symmetric) for g in made]
+
+
 def suite_traffic(spark, d, suite=SUITE):
-    return _union(graph_traffic(G.SUITE[g](spark, d)) for g in suite)
+    return _union(graph_traffic(g) for g in suite_graphs(spark, d, suite))
 
 
-query("suite_traffic", suite_sql("SELECT * FROM t"))(lambda spark, d: suite_traffic(spark, d))
+query("suite_traffic", suite_sql("SELECT * EXCLUDE near FROM t"))(lambda spark, d: suite_traffic(spark, d).drop("near"))
 query("comm_reduction", suite_sql("SELECT graph, round(pull_lines / cb_lines, 6) AS cb, round(pull_lines / pb_lines, 6) AS pb, round(pull_lines / dpb_lines, 6) AS dpb FROM t"))(
     lambda spark, d: suite_traffic(spark, d).select("graph", *[F.round(F.col("pull_lines") / F.col(f"{s}_lines"), 6).alias(s) for s in ("cb", "pb", "dpb")])
 )
@@ -278,33 +309,63 @@ query("requests_per_edge", suite_sql("SELECT graph, round(pull_lines / m, 6) AS
 query("vertex_traffic_share", suite_sql("SELECT graph, round(1 - (m / 16e0 + 2e0 * n / 16) / pull_lines, 6) AS share FROM t"))(
     lambda spark, d: suite_traffic(spark, d).select("graph", F.round(F.expr("1 - (m / 16e0 + 2e0 * n / 16) / pull_lines"), 6).alias("share"))
 )
-query("model_vs_counted", suite_sql(f"SELECT graph, round(m * greatest(0e0, 1e0 - {C}e0 / n), 3) AS model_misses, misses, round(CASE WHEN misses > 0 THEN m * greatest(0e0, 1e0 - {C}e0 / n) / misses - 1 END, 6) AS error FROM t"))(
-    lambda spark, d: suite_traffic(spark, d).select("graph", F.round(F.expr(f"m * greatest(0e0, 1e0 - {C}e0 / n)"), 3).alias("model_misses"), "misses", F.round(F.expr(f"CASE WHEN misses > 0 THEN m * greatest(0e0, 1e0 - {C}e0 / n) / misses - 1 END"), 6).alias("error"))
+_ERROR = f"CASE WHEN misses > 0 THEN m * greatest(0e0, 1e0 - {C}e0 / n) / misses - 1 END"
+query("model_vs_counted", suite_sql(f"SELECT graph, round(m * greatest(0e0, 1e0 - {C}e0 / n), 3) AS model_misses, misses, round({_ERROR}, 6) AS error FROM t"))(
+    lambda spark, d: suite_traffic(spark, d).select("graph", F.round(F.expr(f"m * greatest(0e0, 1e0 - {C}e0 / n)"), 3).alias("model_misses"), "misses", F.round(F.expr(_ERROR), 6).alias("error"))
 )
-_BEST = "CASE WHEN pull_lines <= least(cb_lines, dpb_lines) THEN 'pull' WHEN dpb_lines <= cb_lines THEN 'dpb' ELSE 'cb' END"
-_PICK = f"CASE WHEN m / 16e0 + 4e0 * n / 16 + m * (misses * 1e0 / m) <= least(2e0 * m / 16 + ceil(n / {W}e0) * n / 16 + 2e0 * n / 16, 4e0 * m / 16 + 4e0 * n / 16) THEN 'pull' WHEN 4e0 * m / 16 + 4e0 * n / 16 <= 2e0 * m / 16 + ceil(n / {W}e0) * n / 16 + 2e0 * n / 16 THEN 'dpb' ELSE 'cb' END"
-query("advise_all_graphs", suite_sql(f"SELECT graph, {_PICK} AS advice, {_BEST} AS counted_best FROM t"))(lambda spark, d: suite_traffic(spark, d).select("graph", F.expr(_PICK).alias("advice"), F.expr(_BEST).alias("counted_best")))
+
+# reads and writes by strategy, as streams of a row of traffic
+_WRITES = {"pull": "n / 16e0", "cb": "n / 16e0", "pb": "2e0 * m / 16 + n / 16e0", "dpb": "m / 16e0 + n / 16e0"}
+
+
+_DETAIL = ", ".join(f"{{'strategy': '{s}', 'reads': round({s}_lines - ({w}), 3), 'writes': round({w}, 3)}}" for s, w in _WRITES.items())
+
+
+@query("suite_detail", f"SELECT graph, x.strategy AS strategy, x.reads AS reads, x.writes AS writes, messages FROM ({suite_sql(f'SELECT graph, m AS messages, unnest([{_DETAIL}]) AS x FROM t')})")
+def _(spark, d):
+    per = [F.struct(F.lit(s).alias("strategy"), F.round(F.expr(f"{s}_lines - ({w})"), 3).alias("reads"), F.round(F.expr(w), 3).alias("writes")) for s, w in _WRITES.items()]
+    return suite_traffic(spark, d).select("graph", F.col("m").alias("messages"), F.explode(F.array(*per)).alias("x")).select("graph", "x.*", "messages")
+
+
+# the advisor: from n, k and a hint that one scan gives; how much more traffic its choice has than the counted best
+ADVISED = (512, 2048, 8192)
+_ADVICE_SQL = """SELECT graph, {c} AS c, advice, best, round(CASE advice WHEN 'pull' THEN pull_lines WHEN 'dpb' THEN dpb_lines ELSE cb_lines END / least(pull_lines, cb_lines, dpb_lines) - 1, 6) AS excess FROM (
+ SELECT *, CASE WHEN pull_lines <= least(cb_lines, dpb_lines) THEN 'pull' WHEN dpb_lines <= cb_lines THEN 'dpb' ELSE 'cb' END AS best,
+  CASE WHEN pu <= dp AND pu <= least(ce, cc) THEN 'pull' WHEN dp <= least(ce, cc) THEN 'dpb' WHEN ce <= cc THEN 'cb_edgelist' ELSE 'cb_csr' END AS advice FROM (
+ SELECT *, 16 * k * (1 - near / m) * greatest(0e0, 1e0 - {c}e0 / n) + k + 4 AS pu, 4 * k + 4 AS dp, 2 * k + r + 2 AS ce, k + 3 * r + 2 AS cc FROM (SELECT *, m / n AS k, ceil(n / {w}e0) AS r FROM t)))"""
+
+
+def _advised(graphs, c):
+    t = _union(graph_traffic(g, c, c // 2) for g in graphs)
+    p = t.select("*", F.expr("m / n").alias("k"), F.lit(16.0).alias("b"), F.lit(float(c)).alias("c"), F.ceil(F.col("n") / (c // 2)).alias("r"), F.expr(f"(1 - near / m) * greatest(0e0, 1e0 - {c}e0 / n)").alias("miss"))
+    a = model.advise_with_locality(p, "miss").drop("c")
+    best = F.expr("CASE WHEN pull_lines <= least(cb_lines, dpb_lines) THEN 'pull' WHEN dpb_lines <= cb_lines THEN 'dpb' ELSE 'cb' END")
+    chosen = F.expr("CASE advice WHEN 'pull' THEN pull_lines WHEN 'dpb' THEN dpb_lines ELSE cb_lines END / least(pull_lines, cb_lines, dpb_lines) - 1")
+    return a.select("graph", F.lit(c).alias("c"), "advice", best.alias("best"), F.round(chosen, 6).alias("excess"))
+
+
+query("advise_all_graphs", " UNION ALL ".join(suite_sql(_ADVICE_SQL.format(c=c, w=c // 2), c=c, w=c // 2) for c in ADVISED))(lambda spark, d: (lambda graphs: _union(_advised(graphs, c) for c in ADVISED))(suite_graphs(spark, d)))
 query("labelling_effect", suite_sql("SELECT graph, misses, pull_lines, dpb_lines FROM t", ("order_history_nat", "order_history_rnd")))(lambda spark, d: suite_traffic(spark, d, ("order_history_nat", "order_history_rnd")).select("graph", "misses", "pull_lines", "dpb_lines"))
 
 
-@query("skew_effect", " UNION ALL ".join(f"SELECT * FROM ({with_graph(g, _ROW.format(g=n))})" for n, g in (("uniform_gen", uniform_graph(4096, 16)), ("kron_gen", kronecker_graph(12)))))
+@query("skew_effect", " UNION ALL ".join(f"SELECT * EXCLUDE near FROM ({with_graph(g, _row(n))})" for n, (g, _) in GENERATED.items()))
 def _(spark, d):
-    return _union(graph_traffic(g) for g in (G.uniform(spark, 4096, 16), G.kronecker(spark, 12)))
+    return suite_traffic(spark, d, tuple(GENERATED)).drop("near")
 
 
-SIZES, DEGREES, DENSE_N = (256, 1024, 4096, 16384), (2, 8, 16, 24, 36, 64), 1 << 14  # 64 blocks: the model's break-even is k = 31
+SIZES, DEGREES, DENSE_N = (256, 1024, 4096, 16384, 65536), (2, 8, 16, 24, 36, 64), 1 << 14  # 64 blocks: the model's break-even is k = 31
 
 
-def _sweep_sql(points):
-    return " UNION ALL ".join(f"SELECT n, {k} AS k, round(pull_lines / m, 6) AS pull, round(cb_lines / m, 6) AS cb, round(dpb_lines / m, 6) AS dpb FROM ({with_graph(uniform_graph(n, k), _ROW.format(g='uniform_gen'))})" for n, k in points)
+def _sweep_sql(points, c: int = C, w: int = W):
+    return " UNION ALL ".join(f"SELECT n, {k} AS k, round(pull_lines / m, 6) AS pull, round(cb_lines / m, 6) AS cb, round(dpb_lines / m, 6) AS dpb FROM ({with_graph(uniform_graph(n, k), _row('uniform_gen', c, w))})" for n, k in points)
 
 
-def _sweep(spark, points):
-    rows = (graph_traffic(G.uniform(spark, n, k)).select("n", F.lit(k).alias("k"), *[F.round(F.col(f"{s}_lines") / F.col("m"), 6).alias(s) for s in ("pull", "cb", "dpb")]) for n, k in points)
+def _sweep(spark, points, c: int = C, w: int = W):
+    rows = (graph_traffic(G.uniform(spark, n, k), c, w).select("n", F.lit(k).alias("k"), *[F.round(F.col(f"{s}_lines") / F.col("m"), 6).alias(s) for s in ("pull", "cb", "dpb")]) for n, k in points)
     return _union(rows)
 
 
-query("sweep_vertices", _sweep_sql([(n, 16) for n in SIZES]))(lambda spark, d: _sweep(spark, [(n, 16) for n in SIZES]))
+query("sweep_vertices", _sweep_sql([(n, 16) for n in SIZES], 2048, 1024))(lambda spark, d: _sweep(spark, [(n, 16) for n in SIZES], 2048, 1024))
 query("sweep_degree", _sweep_sql([(DENSE_N, k) for k in DEGREES]))(lambda spark, d: _sweep(spark, [(DENSE_N, k) for k in DEGREES]))
 query("degree_cutoff", f"SELECT max(k) AS cutoff FROM ({_sweep_sql([(DENSE_N, k) for k in DEGREES])}) WHERE dpb < cb")(lambda spark, d: _sweep(spark, [(DENSE_N, k) for k in DEGREES]).where("dpb < cb").agg(F.max("k").alias("cutoff")))
 
@@ -318,8 +379,8 @@ def _(spark, d):
     return g.edges.agg(F.count("*").alias("m"), F.count_distinct("src").alias("touched")).select(F.lit(g.n).cast("long").alias("n"), "m", F.round(F.col("m") / g.n, 6).alias("k"), "touched")
 
 
-def _stats_sql(g, of=None):
-    return with_graph(of or g, f"SELECT '{g}' AS graph, n, (SELECT count(*) FROM edges) AS m, n - (SELECT count(DISTINCT src) FROM edges) AS dangling, (SELECT max(c) FROM (SELECT count(*) AS c FROM edges GROUP BY src)) AS max_outdeg FROM gn")
+def _stats_sql(g):
+    return with_graph(g, f"SELECT '{g}' AS graph, n, (SELECT count(*) FROM edges) AS m, n - (SELECT count(DISTINCT src) FROM edges) AS dangling, (SELECT max(c) FROM (SELECT count(*) AS c FROM edges GROUP BY src)) AS max_outdeg FROM gn")
 
 
 def _suite_stats(spark, d, suite):
@@ -332,8 +393,6 @@ def _suite_stats(spark, d, suite):
 
 
 query("suite_stats", " UNION ALL ".join(f"SELECT * FROM ({_stats_sql(g)})" for g in GRAPHS))(lambda spark, d: _suite_stats(spark, d, G.SUITE))
-query("suite_stats_whole", " UNION ALL ".join(f"SELECT * FROM ({_stats_sql(g, DOC_TOKEN_WHOLE if g == 'doc_token' else None)})" for g in GRAPHS))(lambda spark, d: _suite_stats(spark, d, G.SUITE | {"doc_token": G.doc_token_whole}))
-
 
 @query("degrees", with_graph("order_history", "SELECT range AS vid, coalesce(o, 0) AS outdeg, coalesce(i, 0) AS indeg FROM range((SELECT n FROM gn)) LEFT JOIN (SELECT src, count(*) AS o FROM edges GROUP BY 1) ON src = range LEFT JOIN (SELECT dst, count(*) AS i FROM edges GROUP BY 1) ON dst = range"))
 def _(spark, d):
@@ -345,11 +404,6 @@ def _(spark, d):
     return G.doc_token(spark, d).out_degrees().groupBy(F.floor(F.log2("outdeg")).alias("bucket")).agg(F.count("*").alias("vertices"))
 
 
-@query("degree_histogram_whole", with_graph(DOC_TOKEN_WHOLE, "SELECT CAST(floor(log2(c)) AS BIGINT) AS bucket, count(*) AS vertices FROM (SELECT count(*) AS c FROM edges GROUP BY src) GROUP BY 1"))
-def _(spark, d):
-    return G.doc_token_whole(spark, d).out_degrees().groupBy(F.floor(F.log2("outdeg")).alias("bucket")).agg(F.count("*").alias("vertices"))
-
-
 @query("diagonal_spread", " UNION ALL ".join(f"SELECT * FROM ({with_graph(g, f'''SELECT '{g}' AS graph, count(*) AS m, round(avg(abs(src - dst)), 6) AS mean_distance, max(abs(src - dst)) AS max_distance, CAST(sum(CASE WHEN abs(src - dst) < 16 THEN 1 ELSE 0 END) AS BIGINT) AS within_line FROM edges''')})" for g in ("order_history", "order_history_nat", "order_history_rnd")))
 def _(spark, d):
     return _union(layout.diagonal_spread(G.SUITE[g](spark, d)).select(F.lit(g).alias("graph"), "*") for g in ("order_history", "order_history_nat", "order_history_rnd"))
@@ -365,6 +419,18 @@ def _(spark, d):
     return G.order_history_rnd(spark, d).edges
 
 
+@query("relabel_degree", with_graph("order_history", "SELECT x.l AS src, y.l AS dst FROM edges JOIN lab x ON x.vid = src JOIN lab y ON y.vid = dst", "lab AS MATERIALIZED (SELECT range AS vid, row_number() OVER (ORDER BY coalesce(k, 0) DESC, range) - 1 AS l FROM range((SELECT n FROM gn)) LEFT JOIN (SELECT src, count(*) AS k FROM edges GROUP BY src) ON src = range)"))
+def _(spark, d):
+    g = G.order_history(spark, d)
+    return G.relabel(g, G.LABELLINGS["degree"](g), "by_degree").edges
+
+
+@query("relabel_group", with_graph("order_history", "SELECT x.l AS src, y.l AS dst FROM edges JOIN lab x ON x.vid = src JOIN lab y ON y.vid = dst", "lab AS MATERIALIZED (SELECT range AS vid, row_number() OVER (ORDER BY coalesce(f, (SELECT n FROM gn)), range) - 1 AS l FROM range((SELECT n FROM gn)) LEFT JOIN (SELECT src, min(dst) AS f FROM edges GROUP BY src) ON src = range)"))
+def _(spark, d):
+    g = G.order_history(spark, d)
+    return G.relabel(g, G.LABELLINGS["group"](g), "by_group").edges
+
+
 @query("gen_uniform", with_graph(uniform_graph(4096, 16), "SELECT src, dst FROM edges"))
 def _(spark, d):
     return G.uniform(spark, 4096, 16).edges

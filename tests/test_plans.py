@@ -42,14 +42,32 @@ def test_cache_probe(spark, c, misses):
     assert (r["accesses"], r["misses"]) == (119890, misses)
 
 
-def test_one_way_lru_is_direct_mapped_and_a_large_cache_misses_only_once(spark, sf):
+def test_caches_against_replays(spark, sf, monkeypatch):
+    """Stretches of the accesses are replayed apart; the sums are those of one replay."""
+    g = G.order_part(spark, sf)
+    e = g.edges.orderBy("dst", "src").toPandas()
+    lines = e["src"].to_numpy() // 16
+    for stretches in (4, 1024):
+        monkeypatch.setattr(counted, "RANGES", stretches)
+        for c in (64, 512):
+            assert counted.direct_mapped(g, c).first()["misses"] == counted.numpy_direct_mapped(lines, c // 16)
+        for c, ways in ((64, 2), (256, 4), (512, 8), (2048, 8)):
+            r = counted.lru(g, c, ways=ways, rows=500).first()
+            assert (r["accesses"], r["misses"]) == (len(lines), counted.numpy_lru(lines, c // 16 // ways, ways)), (c, ways)
+
+
+def test_a_large_cache_misses_only_once(spark, sf):
     g = G.user_succession(spark, sf)
-    for c in (64, 256):
-        assert counted.lru(g, c, ways=1).first()["misses"] == counted.direct_mapped(g, c).first()["misses"]
     lines = g.edges.selectExpr("src div 16 AS l").distinct().count()
     assert counted.lru(g, 1 << 14, ways=4).first()["misses"] == lines
 
 
+def test_running_sums_in_many_levels(spark):
+    df = spark.range(1000).selectExpr("id AS k", "id % 7 AS v")
+    got = {r["k"]: r["before"] for r in layout.running_sum(df, "k", "v", 1000, 4).collect()}
+    assert got == {k: sum(i % 7 for i in range(k)) for k in range(1000)}
+
+
 def test_good_labels_cost_less_than_poor_ones(spark):
     def ring(stride):
         return Graph("ring", spark.range(4096).selectExpr("id AS src", f"(id + {stride}) % 4096 AS dst"), 4096, False)

@@ -5,7 +5,7 @@ from binflow.workloads import ORACLES, QUERIES
 
 from .conftest import same_rows
 
-CHOSEN = ["rank_pull", "rank_pb", "rank_dpb", "rank_cb_2d", "pb_bins", "dpb_plan", "edge_balanced_chunks", "frontier_traffic", "propagate_hops", "spmv_rect", "cache_dm_push", "l1_insertion_misses", "traffic_cb_counted", "labelling_effect", "degree_cutoff", "suite_stats", "page_url_parts", "interval_succession", "asof_rank_at_event", "stream_session_users", "ledger_cube", "rank_topk_per_group", "block_pruning"]
+CHOSEN = ["rank_pull", "rank_pb", "rank_dpb", "rank_cb_2d", "pb_bins", "dpb_plan", "edge_balanced_chunks", "frontier_traffic", "propagate_hops", "spmv_rect", "cache_dm_push", "l1_insertion_misses", "traffic_cb_counted", "labelling_effect", "degree_cutoff", "suite_stats", "page_url_parts", "interval_succession", "asof_rank_at_event", "stream_session_users", "ledger_cube", "advise_all_graphs", "suite_detail", "sweep_vertices", "rank_topk_per_group", "block_pruning"]
 
 
 @pytest.mark.parametrize("name", CHOSEN)

@@ -62,7 +62,7 @@ def test_bins_hold_every_message_once(spark):
 
 def test_fixed_slots_match(spark):
     g = Graph("r", both_ways(spark.range(500).select((F.col("id") * 7 % 101).alias("a"), (F.col("id") * 13 % 89).alias("b"))), 128, True)
-    for plan in (rank.slot_plan(g, 32), rank.captured_plan(g, 32)):
+    for plan in (rank.slot_plan(g, 32), rank.captured_plan(g, 32)[0]):
         rows = plan.collect()
         assert sum(len(r["src_off"]) for r in rows) == 1000 and all(len(r["src_off"]) == len(r["dst_off"]) for r in rows)
 
@@ -100,8 +100,71 @@ def test_a_pinned_layout_needs_no_exchange(spark):
     assert joined.count("Exchange hashpartitioning") == 1
 
 
-def test_salted_drain_equals_plain(spark):
+def test_bins_of_hubs_are_split_and_sums_stay_the_same(spark):
     g = graph(spark, [(i, 0) for i in range(1, 64)] + [(0, i) for i in range(1, 64)], 64)
-    bins = rank.fill(g.edges, rank.start(g, "fixed"), 8, "fixed")
-    a = {(r["dst"], r["total"]) for r in rank.drain(bins).collect()}
-    assert a == {(r["dst"], r["total"]) for r in rank.drain_salted(bins, 5).collect()}
+    e, split = rank.bin_parts(rank.with_degrees(g), 8, 20)
+    assert split and {r["part"] for r in e.where("bin_id = 0").collect()} == {0, 1, 2, 3} and {r["part"] for r in e.where("bin_id = 5").collect()} == {0}
+    want = values(rank.pull(g, 3, arith="fixed"))
+    assert values(rank.binned(g, 8, 3, arith="fixed", hub=20)) == values(rank.binned(g, 8, 3, arith="fixed", packed=True)) == want
+
+
+@pytest.mark.parametrize("strategy", sorted(set(rank.SUMS) - {"dpb_single"}))
+def test_plans_grow_by_the_same_exchanges_each_round(spark, strategy):
+    g = graph(spark, [(i, (i * 7 + j) % 96) for i in range(96) for j in range(1, 5)], 96)
+    sums = rank.SUMS[strategy](g, 16, arith="fixed")
+
+    def exchanges(rounds):
+        text = rank.iterate(g, sums, rounds, "fixed", truncate=99)._jdf.queryExecution().executedPlan().toString()
+        return text.count("Exchange hashpartitioning")
+
+    two, four, eight = (exchanges(r) for r in (2, 4, 8))
+    assert eight - four == 2 * (four - two), (two, four, eight)
+    assert four - two <= 2 * (3 if strategy in ("cb_pull", "cb_2d") else 2)
+
+
+def test_layouts_stay_where_they_are(spark):
+    """Per round: scores to the senders or blocks, and what they send to the bins; never the edges, routes or landing."""
+    g = graph(spark, [(i, (i * 7 + j) % 96) for i in range(96) for j in range(1, 5)], 96)
+    state = rank.full_state(g)
+    for strategy in ("pull_delivered", "cb", "pb", "dpb"):
+        text = rank.SUMS[strategy](g, 16)(state)._jdf.queryExecution().executedPlan().toString()
+        assert text.count("Exchange hashpartitioning") == 2, (strategy, text)
+
+
+def test_dangling_score_is_spread_in_integers_too(spark):
+    g = graph(spark, [(0, 1), (1, 2)], 3)
+    want = [rank.first_share(3, "fixed")] * 3
+    for _ in range(3):
+        lost = 17 * want[2] // 60
+        want = [3 * rank.SCALE // 60 + lost + 17 * x // 20 for x in (0, want[0], want[1])]
+    for s in ("pull", "dpb"):
+        assert values(rank.STRATEGIES[s](g, 2, iterations=3, arith="fixed", dangling="uniform")) == want
+
+
+@pytest.mark.parametrize("strategy", ["pull", "cb", "pb", "dpb"])
+def test_until_under_any_strategy(spark, strategy):
+    g = graph(spark, T0, 4)
+    scores, rounds, _ = rank.until(g, 0.02, 60, strategy=strategy, width=2)
+    assert values(scores) == pytest.approx(brute(T0, 4, rounds).tolist(), abs=1e-9)
+
+
+def test_strategy_is_chosen_by_size_density_and_locality(spark):
+    def ring(stride, k=4, n=4096):
+        e = spark.range(n).selectExpr("id AS src", f"explode(sequence(1, {k})) AS j").selectExpr("src", f"(src + j * {stride}) % {n} AS dst")
+        return Graph("ring", e, n, False)
+
+    assert rank.choose(ring(1), 8192)[0] == "pull"  # all values stay cached
+    assert rank.choose(ring(1), 512)[0] == "pull"  # neighbours lie close
+    assert rank.choose(ring(617), 256)[0] == "dpb"  # sparse, far apart
+    assert rank.choose(ring(617, 200), 1024)[0].startswith("cb")  # dense
+    g = ring(617)
+    assert values(rank.auto(g, 256, 2, arith="fixed")) == values(rank.pull(g, 2, arith="fixed"))
+
+
+def test_stand_ins_give_the_same_sums(spark):
+    from binflow.workloads import timing
+
+    g = graph(spark, [(i, (i * 7 + j) % 96) for i in range(96) for j in range(1, 5)], 96)
+    want = {r["dst"]: r["total"] for r in rank.pull_sums(g)(rank.full_state(g)).collect()}
+    for name, f in timing.baselines(g, 16).items():
+        assert {r[0]: r[1] for r in f(rank.start(g)).collect()} == pytest.approx(want), name

@@ -87,3 +87,15 @@ def test_vertex_programs(spark):
 def test_graphs_of_empty_and_dirty_tables(spark):
     dirty = spark.createDataFrame([(1, 1), (1, 2), (1, 2), (None, 2), (2, None)], "src long, dst long")
     assert [tuple(r) for r in G.clean(dirty).collect()] == [(1, 2)]
+
+
+def test_cuts_live_in_the_shared_folder_until_discarded(spark):
+    from pathlib import Path
+
+    from binflow.session import cut, discard, shared_dir
+
+    df = cut(spark.range(5))
+    where = Path(df._cut_path.removeprefix("file:"))
+    assert df._cut_path.startswith(shared_dir(spark)) and where.exists() and df.count() == 5
+    discard(df, spark.range(3))
+    assert not where.exists()
