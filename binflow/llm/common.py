@@ -65,6 +65,19 @@ def row_blocks(offsets: np.ndarray, limit: int = 1 << 20):
         i = j
 
 
+def in_blocks(batches, text: int, limit: int = 1 << 20):
+    """The batches in slices of at most ``limit`` bytes of the text column number ``text``; a longer row stands alone. What is made of
+    a slice is as small, so neither side of the exchange with the engine holds a whole batch's results."""
+    for batch in tidy(batches):
+        kind = batch.column(text).type
+        if not (pa.types.is_string(kind) or pa.types.is_large_string(kind)):
+            yield batch
+            continue
+        _, offsets = utf8_view(batch.column(text))
+        for i, j in row_blocks(offsets, limit):
+            yield batch.slice(i, j - i)
+
+
 def ragged_index(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     """Positions start, start+1, ... of every (start, length), one after another."""
     total = int(lengths.sum())
@@ -98,4 +111,4 @@ def tokenizer_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-__all__ = ["F", "carried", "cut", "discard", "hash_sample", "ragged_index", "resident", "row_blocks", "shared_dir", "ship", "table", "tidy", "tokenizer_path", "utf8_view"]
+__all__ = ["F", "carried", "cut", "discard", "hash_sample", "in_blocks", "ragged_index", "resident", "row_blocks", "shared_dir", "ship", "table", "tidy", "tokenizer_path", "utf8_view"]

@@ -26,7 +26,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import carried, hash_sample, ship, tidy
+from .common import carried, hash_sample, in_blocks, ship, tidy
 
 KINDS = ("email", "ip", "card", "phone")
 # The contract's base patterns (the address is read outwards from its at sign).
@@ -428,7 +428,7 @@ def tag(df: DataFrame, tagger: Tagger, id_col: str = "doc_id", text_col: str = "
 
     def run(batches):
         model = Tagger(hidden, params=params)
-        for batch in tidy(batches):
+        for batch in in_blocks(batches, 1):
             n, column = batch.num_rows, pc.fill_null(batch.column(1), "")
             at = np.flatnonzero(np.asarray(pc.match_substring_regex(column, TRIGGER))).tolist()
             counts, digest, spans, total = np.zeros((4, n), np.int64), [nothing] * n, [""] * n, np.zeros(n, np.int64)
