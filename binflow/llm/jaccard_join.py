@@ -29,11 +29,11 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..session import cut, discard, ship
-from .common import row_blocks, tidy, utf8_view
+from .common import in_blocks, row_blocks, tidy, utf8_view
 from .components import components
 from .count_tree import DEN, NUM, candidate_groups, count_vector, groups_for, joining_links
 
@@ -157,12 +157,13 @@ def profile(docs: DataFrame, words: int, batch_size: int = 1 << 20) -> DataFrame
     return docs.mapInArrow(run, "doc_id long, n long, sig long, token long")
 
 
-def tokens_of(docs: DataFrame, repeated, words: int) -> DataFrame:
+def tokens_of(docs: DataFrame, repeated, words: int, named=None) -> DataFrame:
     """(token, sig): the first elements of every distinct set, in the order of (repeated, hash); ``repeated`` is a bit table
-    or None. Copies within a task give their rows once."""
+    or None. With ``named``, another one, only the elements that it names. Copies within a task give their rows once."""
 
     def run(batches):
         last, seen = repeated.value if repeated else None, set()
+        wanted = named.value if named else None
         for _, sets in _sets_of(batches, words):
             tokens, sigs = [], []
             for s in sets:
@@ -177,6 +178,8 @@ def tokens_of(docs: DataFrame, repeated, words: int) -> DataFrame:
                     t = cold[:p] if len(cold) >= p else np.r_[cold, s[late][: p - len(cold)]]
                 else:
                     t = s[:p]
+                if wanted is not None:
+                    t = t[in_table(wanted, t)]
                 tokens.append(t)
                 sigs.append(sig)
             if tokens:
@@ -365,9 +368,12 @@ def join(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: i
     again = seen.where("token is not null").select("token")
     once = tokens_of(docs, None, words).select("token").groupBy("token").agg(F.count("*").alias("_n")).where("_n > 1").select("token")
     repeated = sc.broadcast(token_table(again.union(once), table_bits))
-    per_token = Window.partitionBy("token")
-    shared = tokens_of(docs, repeated, words).withColumn("_lo", F.min("sig").over(per_token)).withColumn("_hi", F.max("sig").over(per_token))
-    shared = cut(shared.where("_lo < _hi").select("token", "sig").distinct())
+    often = tokens_of(docs, repeated, words).groupBy("token").agg(F.min("sig").alias("_lo"), F.max("sig").alias("_hi"))
+    often = cut(often.where("_lo < _hi").select("token"))
+    named = sc.broadcast(token_table(often, table_bits))
+    shared = cut(tokens_of(docs, repeated, words, named).join(often, "token", "left_semi").distinct())
+    named.destroy()
+    discard(often)
     wanted = sc.broadcast(id_filter(shared.select("sig").distinct().join(members, "sig"), "first_id", filter_bits))
     sets = cut(sets_table(docs, wanted, repeated, filter_bits, words))  # what the filter lets through besides finds no partner below
     repeated.destroy()  # what was made with them is written
@@ -461,8 +467,8 @@ def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", filt
     named = df.sparkSession.sparkContext.broadcast(id_filter(gone, "_gone", filter_bits))
 
     def split(batches):
-        table = named.value
-        for batch in tidy(batches):
+        table, text = named.value, df.columns.index(text_col)
+        for batch in in_blocks(batches, text):
             ids = batch.column(batch.schema.get_field_index(id_col))
             slot = filter_slots(ids.fill_null(0).to_numpy(zero_copy_only=False), filter_bits)
             hit = (table[slot >> 6] >> (slot & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
