@@ -186,7 +186,7 @@ def train(df: DataFrame, sample: int = 3000, id_col: str = "doc_id", text_col: s
     return Model(languages, table[:, :BUCKETS], table[:, BUCKETS:], **options)
 
 
-def identify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", spans: bool = False, keep: list[str] | None = None, block: int = 1 << 20) -> DataFrame:
+def identify(df: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", spans: bool = False, keep: list[str] | None = None, block: int = 2 << 20) -> DataFrame:
     """doc_id, lang_pred, score; with ``spans`` also runs of one language as (start byte of the first word, language).
     Columns named in ``keep`` ride along."""
     ride, ride_schema, back = carried(df, keep or [])
