@@ -26,10 +26,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, discard, ship, tidy
+from .common import cut, discard, ragged_index, ship, tidy
 from .components import components
 from .count_tree import joined
-from .jaccard_join import grouped, in_table, mixed, token_table
+from .jaccard_join import in_table, mixed, token_table
 
 
 @lru_cache(maxsize=1)
@@ -95,27 +95,53 @@ class Lattice:
             keys.append(cell_keys(at, t, group[i]))
         return np.concatenate(rows), np.concatenate(keys)
 
-    def links(self, units: np.ndarray, key: int, group: int, side: np.ndarray, step: int = 1024):
-        """Index pairs linked and counted in the cell ``key``."""
-        z, found = self.blocks(units), []
-        for a in range(0, len(units), step):
-            for b in range(a, len(units), step):
-                i, j = np.nonzero(units[a : a + step] @ units[b : b + step].T >= self.threshold)
-                i, j = i + a, j + b
-                ok = (i < j) & ((side[i] != side[j]) | (side[i] == 0))
-                i, j = i[ok], j[ok]
-                for s in range(0, len(i), 1 << 15):
-                    x, y = i[s : s + (1 << 15)], j[s : s + (1 << 15)]
-                    d = z[x] - z[y]
-                    t = (d * d).sum(2).argmin(1)
-                    r = np.arange(len(x))
-                    here = cell_keys(nearest((z[x, t[r]] + z[y, t[r]]) / 2), t, group) == key
-                    found.append((x[here], y[here]))
+    def pairs_of(self, units: np.ndarray, start: np.ndarray, key: np.ndarray, group: np.ndarray, side: np.ndarray, step: int = 1 << 15):
+        """Index pairs linked and counted in their cell. Rows of a cell stand together: ``start`` says where each row's cell
+        ends; ``key``, ``group`` and ``side`` are by row."""
+        n = len(units)
+        later = start - 1 - np.arange(n)  # rows of the cell that follow
+        upto, found, a = np.cumsum(later), [], 0
+        while a < n:
+            b = max(a + 1, int(np.searchsorted(upto, (upto[a - 1] if a else 0) + step, "right")))
+            i = np.repeat(np.arange(a, b), later[a:b])
+            j = ragged_index(np.arange(a, b) + 1, later[a:b])
+            ok = (group[i] == group[j]) & ((side[i] != side[j]) | (side[i] == 0))
+            i, j = i[ok], j[ok]
+            near = np.einsum("ij,ij->i", units[i], units[j]) >= self.threshold
+            i, j = i[near], j[near]
+            if len(i):
+                x, y = self.blocks(units[i]), self.blocks(units[j])
+                d = x - y
+                t = (d * d).sum(2).argmin(1)
+                r = np.arange(len(i))
+                here = cell_keys(nearest((x[r, t] + y[r, t]) / 2), t, group[i]) == key[i]
+                found.append((i[here], j[here]))
+            a = b
         if not found:
             return np.zeros(0, np.int64), np.zeros(0, np.int64)
         return np.concatenate([f[0] for f in found]), np.concatenate([f[1] for f in found])
 
 
+def whole_groups(batches, keys: int, rows: int):
+    """Record batches of about ``rows`` rows or more that hold whole groups: equal first ``keys`` columns stand together."""
+    held: list[pa.RecordBatch] = []
+    for batch in tidy(batches):
+        if not batch.num_rows:
+            continue
+        held.append(batch)
+        if sum(b.num_rows for b in held) < rows:
+            continue
+        t = pa.concat_batches(held)
+        cols = [t.column(k).to_numpy() for k in range(keys)]
+        other = np.flatnonzero(np.any([c != c[-1] for c in cols], 0))
+        whole = int(other[-1]) + 1 if len(other) else 0  # the last group may go on
+        if whole:
+            yield t.slice(0, whole)
+        held = [t.slice(whole)]
+    if held:
+        yield pa.concat_batches(held)
+
+
 def unit_rows(column: pa.Array) -> np.ndarray:
     """Vectors of one length as unit vectors; scaled first, so that no square overflows or vanishes."""
     m = column.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(len(column), -1)
@@ -176,26 +202,22 @@ def dedup(df: DataFrame, threshold: float = 0.98, scale: float = 6.0, split: int
     dealt = dealt.join(reps.select("rep", "group", "v", "weight"), "rep").select("cell", "part", "rep", "group", "v", "weight", "side")
 
     def meet(batches):
-        for tables in grouped(batches, 2):
-            if sum(t.num_rows for t in tables) < 2:
-                continue
-            t = pa.Table.from_batches(tables)
-            column, rep, weight = t.column(4).combine_chunks(), t.column(2).to_numpy(), t.column(5).to_numpy()
-            size, group = column.value_lengths().to_numpy(zero_copy_only=False), t.column(3).to_numpy()
-            for mark in np.unique(group).tolist():  # more than one only where keys collide
-                at = np.flatnonzero(group == mark)
-                if len(at) < 2:
-                    continue
-                lattice = lattice_of(int(size[at[0]]), threshold, scale)
-                i, j = lattice.links(unit_rows(column.take(pa.array(at))), t.column(0)[0].as_py(), mark, t.column(6).to_numpy()[at])
+        """Cells (with their part) are worked on many at a time, those of one vector length together."""
+        for t in whole_groups(batches, 2, 8192):
+            size = t.column(4).value_lengths().to_numpy(zero_copy_only=False)
+            for dim in np.unique(size).tolist():
+                mine = t.filter(pa.array(size == dim))
+                cell, part, rep, group, weight, side = (mine.column(c).to_numpy(zero_copy_only=False) for c in (0, 1, 2, 3, 5, 6))
+                opens = np.flatnonzero(np.r_[True, (cell[1:] != cell[:-1]) | (part[1:] != part[:-1])])
+                ends = np.repeat(np.r_[opens[1:], len(cell)], np.diff(np.r_[opens, len(cell)]))
+                i, j = lattice_of(dim, threshold, scale).pairs_of(unit_rows(mine.column(4)), ends, cell, group, side)
                 if not len(i):
                     continue
-                mine, heavy, n = rep[at], weight[at], len(at)
-                links = np.bincount(i, weights=heavy[j], minlength=n) + np.bincount(j, weights=heavy[i], minlength=n)
-                root = np.arange(n)
-                joined(root, i, j)  # the cell's links joined up: smallest index reachable
+                n, root = len(cell), np.arange(len(cell))
+                links = np.bincount(i, weights=weight[j], minlength=n) + np.bincount(j, weights=weight[i], minlength=n)
+                joined(root, i, j)  # each cell's links joined up: smallest index reachable
                 some = np.flatnonzero(links)
-                yield pa.record_batch([pa.array(mine[some]), pa.array(links[some].astype(np.int64)), pa.array(mine[root[some]])], names=["rep", "links", "other"])
+                yield pa.record_batch([pa.array(rep[some]), pa.array(links[some].astype(np.int64)), pa.array(rep[root[some]])], names=["rep", "links", "other"])
 
     met = cut(dealt.repartition("cell", "part").sortWithinPartitions("cell", "part").mapInArrow(meet, "rep long, links long, other long"))
     discard(keys)
