@@ -465,9 +465,10 @@ def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", filt
     ship(df.sparkSession)
     gone = cut(join(df, id_col, text_col, **options).where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct())
     named = df.sparkSession.sparkContext.broadcast(id_filter(gone, "_gone", filter_bits))
+    text = df.columns.index(text_col)  # no table may be named in what the workers get
 
     def split(batches):
-        table, text = named.value, df.columns.index(text_col)
+        table = named.value
         for batch in in_blocks(batches, text):
             ids = batch.column(batch.schema.get_field_index(id_col))
             slot = filter_slots(ids.fill_null(0).to_numpy(zero_copy_only=False), filter_bits)

@@ -79,6 +79,13 @@ def test_one_of_each_group_stays(spark):
     assert kept == {i for i, _, c in brute_join(docs) if i == c}
 
 
+def test_rows_that_stay_keep_every_column(spark):
+    rows = [(7, "en", "a b c d e f g h"), (3, None, "a b c d e f g h"), (5, "de", None), (6, "fr", "")]
+    kept = jaccard_join.keep_one(spark.createDataFrame(rows, "doc_id long, lang string, text string"), filter_bits=8)
+    assert kept.columns == ["doc_id", "lang", "text"]
+    assert sorted(map(tuple, kept.collect())) == [rows[1], rows[2], rows[3]]
+
+
 def bound(x, y):
     if len(x) > len(y):
         x, y = y, x
