@@ -452,12 +452,13 @@ def tag(df: DataFrame, tagger: Tagger, id_col: str = "doc_id", text_col: str = "
                                 last = e
                         changed[i] = "".join([*piece, t[last:]])
             cols = [batch.column(0), *map(pa.array, counts), pa.array(digest, pa.string()), pa.array(spans, pa.string()), pa.array(total)]
-            if redact:
+            if redact:  # nulls stay null: nothing is found in them
+                column = batch.column(1).cast(pa.string())
                 if changed:
                     mask = np.zeros(n, bool)
                     mask[list(changed)] = True
-                    column = pc.replace_with_mask(column.cast(pa.string()), pa.array(mask), pa.array([changed[i] for i in sorted(changed)], pa.string()))
-                cols.append(pc.if_else(pc.is_valid(batch.column(1)), column.cast(pa.string()), pa.scalar(None, pa.string())))
+                    column = pc.replace_with_mask(column, pa.array(mask), pa.array([changed[i] for i in sorted(changed)], pa.string()))
+                cols.append(column)
             yield pa.record_batch([*cols, *batch.columns[2:]], names=names + batch.schema.names[2:])
 
     out = df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *ride).mapInArrow(run, schema)

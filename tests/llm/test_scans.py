@@ -162,6 +162,12 @@ def test_windows_without_a_trigger_are_not_needed(tagger):
     assert 0 < len(starts) <= 4 and win.shape[1] == pii.WINDOW
 
 
+def test_slices_of_clean_texts_come_back_whole(spark, tagger):
+    texts = {i: f"{'abcdefg'[i]} word " * 60_000 for i in range(7)}  # several slices of a batch, in none of which anything is replaced
+    rows = pii.tag(spark.createDataFrame(list(texts.items()), "doc_id long, text string").coalesce(1), tagger, redact=True).collect()
+    assert {r["doc_id"]: r["redacted"] for r in rows} == texts
+
+
 def test_pii_rows_and_redaction(spark, tagger):
     odd = [(1, None), (2, ""), (3, "a.b@c.de, +1 (906) 555-7738"), (3, "a.b@c.de, +1 (906) 555-7738"), (None, "1.2.3.4"), (5, "z " * 60_000 + "x@y.org"), (6, "clean")]
     df = spark.createDataFrame(odd, "doc_id long, text string").selectExpr("*", "'k' AS redacted2", "5 AS n_email")
