@@ -168,3 +168,15 @@ def test_stand_ins_give_the_same_sums(spark):
     want = {r["dst"]: r["total"] for r in rank.pull_sums(g)(rank.full_state(g)).collect()}
     for name, f in timing.baselines(g, 16).items():
         assert {r[0]: r[1] for r in f(rank.start(g)).collect()} == pytest.approx(want), name
+
+
+@pytest.mark.parametrize("arith", ["fixed", "float"])
+def test_blocks_in_turn_read_the_edges_once(spark, arith):
+    g = graph(spark, [(i, (i * 7 + j) % 960) for i in range(960) for j in range(1, 5)], 960)
+    got = rank.blocked_in_turn(g, 16, rank.start(g, arith), arith)  # 60 blocks
+    assert got._jdf.queryExecution().executedPlan().toString().count("MapInArrow") == 1
+    want = {i: 0 for i in range(960)}
+    for i in range(960):
+        for j in range(1, 5):
+            want[(i * 7 + j) % 960] += rank.SCALE // 960 // 4 if arith == "fixed" else 1 / 960 / 4
+    assert {r["dst"]: round(r["total"], 12) for r in got.collect()} == {k: round(v, 12) for k, v in want.items() if v}
