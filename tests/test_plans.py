@@ -118,3 +118,31 @@ def test_sketches_are_close(spark, sf):
     g = G.order_part(spark, sf)
     a, b = counted.compulsory_approx(g, 256).first()["cb_source"], counted.compulsory(g, 256).first()["cb_source"]
     assert abs(a - b) <= 0.05 * b
+
+
+def test_one_pass_counts_what_single_ones_do(spark):
+    from binflow.plans import counted
+    from binflow.sources import graphs as G
+
+    hub = spark.range(3000).selectExpr("id % 700 AS src", "CASE WHEN id % 3 = 0 THEN 5 ELSE (id * 37) % 700 END AS dst")
+    for g in (G.Graph("hub", hub, 700, False), G.Graph("none", hub.where("false"), 700, False), G.kronecker(spark, 7)):
+        points = [(64, 16), (512, 256)]
+        got = {r["point"]: r for r in counted.in_one_pass(g, points).collect()}
+        for k, (c, w) in enumerate(points):
+            a, b = counted.direct_mapped(g, c).first(), counted.compulsory(g, w).first()
+            near = g.edges.where(f"abs(src - dst) < {c}").count()
+            assert (got[k]["m"], got[k]["misses"], got[k]["cb_source"], got[k]["near"]) == (a["accesses"], a["misses"], b["cb_source"], near), (g.name, c)
+
+
+def test_edges_of_the_suite_do_not_stay_on_disk(spark, sf):
+    from pathlib import Path
+
+    from binflow.session import shared_dir
+    from binflow.workloads import traffic
+
+    def wide():
+        return {p for p in Path(shared_dir(spark).removeprefix("file:")).glob("cut-*") if sum(spark.read.parquet(str(p)).columns == c for c in (["src", "dst"],))}
+
+    before = wide()
+    assert traffic.suite_traffics(spark, sf, [(512, 256), (2048, 1024)], ("order_part", "order_history")).count() == 4
+    assert wide() == before
