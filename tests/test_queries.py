@@ -35,3 +35,10 @@ def test_meter_reads_the_event_log(spark, tmp_path):
     r = meter.comm(spark, str(log)).first()
     assert (r["group_id"], r["shuffle_write_bytes"], r["shuffle_write_rows"], r["shuffle_read_bytes"], r["input_bytes"], r["run_ms"]) == ("g", 7, 2, 3, 9, 5)
     assert meter.shuffle_bytes(str(log)) == {"g": 7}
+
+
+@pytest.mark.parametrize("name", ["advise_model_points", "best_strategy", "bin_memory", "bin_width_rule", "block_storage_choice", "break_even_all", "break_even_cb", "break_even_pull", "degree_cutoff", "gen_kron", "gen_uniform", "ledger_as_map"])
+def test_made_of_a_given_table(spark, sf, duck, tmp_path, name):
+    same_rows(QUERIES[name](spark, sf).toPandas(), duck.sql(ORACLES[name]).df(), 9)
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        QUERIES[name](spark, str(tmp_path)).collect()
