@@ -49,20 +49,22 @@ def _decoded(part: Column) -> Column:
     """A part of a text: the character that an entity stands for, or the part itself."""
     decimal, sixteen = F.regexp_extract(part, r"^&#([0-9]{1,7});$", 1), F.regexp_extract(part, r"^&#[xX]([0-9a-fA-F]{1,6});$", 1)
     code = F.when(decimal != "", decimal.cast("int")).when(sixteen != "", F.conv(sixteen, 16, 10).cast("int"))
-    valid = (code > 0) & (code < 0x110000) & ~code.between(0xD800, 0xDFFF)
+    valid = F.startswith(part, F.lit("&#")) & (code > 0) & (code < 0x110000) & ~code.between(0xD800, 0xDFFF)
     named = F.create_map(*[F.lit(x) for pair in ENTITIES for x in pair])
     return F.when(~F.startswith(part, F.lit("&")), part).when(valid, F.decode(F.unhex(F.lpad(F.hex(code), 8, "0")), "UTF-32")).otherwise(F.coalesce(F.try_element_at(named, part), part))
 
 
 def plain_text(html: Column) -> Column:
-    """Text of an HTML page, one line for each block element."""
+    """Text of an HTML page, one line for each block element. Each step names the one before it once, as the engine works out
+    an expression again wherever it stands."""
     out = F.coalesce(html, F.lit(""))
     for pattern, to in STEPS:
         out = F.regexp_replace(out, pattern, to)
-    out = F.when(F.contains(out, F.lit("&")), F.array_join(F.transform(F.regexp_extract_all(out, F.lit(PARTS), F.lit(0)), _decoded), "")).otherwise(out)
-    for pattern, to in SPACE:
+    out = F.array_join(F.transform(F.regexp_extract_all(out, F.lit(PARTS), F.lit(0)), _decoded), "")
+    for pattern, to in SPACE[:2]:
         out = F.regexp_replace(out, pattern, to)
-    return F.trim(out)
+    # the last of SPACE from both ends inwards: its ``$`` would try every place, and hold before a final line separator too
+    return F.trim(F.regexp_extract(out, r"(?s)\A\n*+(.*[^\n])", 1))
 
 
 def record_id(*parts: Column) -> Column:

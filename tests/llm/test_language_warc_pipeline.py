@@ -90,6 +90,21 @@ def test_warc_records(spark, tmp_path):
     assert warc.derive(warc.responses_of_pages(pages.where("false"))).count() == 0
 
 
+def test_each_step_of_a_page_is_worked_out_once(spark, sf):
+    plan = QUERIES["op7_warc_derivatives"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert [plan.count(f", {pattern}, ") for pattern, _ in warc.STEPS] == [1] * len(warc.STEPS)
+
+
+def test_ends_and_entities_of_odd_pages_against_sql(spark):
+    import duckdb
+
+    htmls = ["", "\n", "\n \n", "a", "&", "&&amp;&lt", "a&amp;lt;b&#38;lt;", "&#x1F600;", "x\U0001f600", "<p>\U0001f600<p>", "a<p>\u2028", "a<p>\u0085", "a<p>\u2028<p>", "&#10;a&#10;", "<p> a <p> b <p>", "&nbsp;<br>a<br>&nbsp;", "&#0;&#xD800;&#1114112;&#9999999;&bogus;", "a\nb\u2029"]
+    pages = spark.createDataFrame([(i, f"u{i}", h) for i, h in enumerate(htmls)], "page_id long, url string, html string")
+    duck = duckdb.connect()
+    duck.register("pages", pages.toPandas())
+    same_rows(warc.derive(warc.responses_of_pages(pages)).toPandas(), duck.sql(ORACLES["op7_warc_derivatives"]).df(), 9)
+
+
 def warc_response(uri, headers, body, date="2023-05-06T07:08:09Z"):
     block = f"HTTP/1.1 200 OK\r\n{headers}\r\n\r\n".encode() + body
     head = f"WARC/1.0\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:uuid:{abs(hash(uri)) % 10**9}>\r\nWARC-Target-URI: {uri}\r\nWARC-Date: {date}\r\nContent-Type: application/http;\r\n msgtype=response\r\nContent-Length: {len(block)}\r\n\r\n"
